@@ -24,7 +24,11 @@ from .common import cut, shared_dir, text_or_empty
 
 #: Rows of one group that one slice compares.
 SLICE = 256
-PROVIDER = "org.apache.spark.sql.execution.streaming.state.RocksDBStateStoreProvider"
+#: The embedded store; without room set aside in advance, which would cost megabytes a partition however few its keys.
+STORE = {
+    "spark.sql.streaming.stateStore.providerClass": "org.apache.spark.sql.execution.streaming.state.RocksDBStateStoreProvider",
+    "spark.sql.streaming.stateStore.rocksdb.allowFAllocate": "false",
+}
 
 
 def _is_dir(spark: SparkSession, path: str) -> bool:
@@ -50,14 +54,15 @@ def absorb(spark: SparkSession, path: str, state_dir: str, digest_chars: int = 6
         _located(rows, digest_chars)
         .groupBy("digest").agg(F.count(F.lit(1)).alias("n"), F.max(F.struct("doc_id", "file", "row")).alias("keeper"))
     )
-    key = "spark.sql.streaming.stateStore.providerClass"
-    before = spark.conf.get(key, None)
-    spark.conf.set(key, PROVIDER)
+    before = {k: spark.conf.get(k, None) for k in STORE}
+    for k, v in STORE.items():
+        spark.conf.set(k, v)
     try:
         query = keyed.writeStream.format("noop").outputMode("update").option("checkpointLocation", state_dir).trigger(availableNow=True).start()
         query.awaitTermination()
     finally:
-        spark.conf.set(key, before) if before else spark.conf.unset(key)
+        for k, v in before.items():
+            spark.conf.unset(k) if v is None else spark.conf.set(k, v)
     state = spark.read.format("statestore").load(state_dir)
     count, keeper = state.schema["value"].dataType.names[:2]
     return state.select(F.col("key.digest").alias("digest"), F.col(f"value.`{count}`").alias("n"), F.col(f"value.`{keeper}`").alias("keeper"))
