@@ -25,10 +25,12 @@ def flood(g: PropertyGraph, column: str = "value", largest: bool = True, **optio
     def compute(ctx: Ctx):
         if ctx.round == 0:
             return {"send": F.lit(True)}
-        news = F.col("got") & better(F.col("msg"), F.col("best"))
+        news = F.col("got") & (F.col("best").isNull() | better(F.col("msg"), F.col("best")))
         return {"best": F.when(news, F.col("msg")).otherwise(F.col("best")), "send": news}
 
-    return run(g, VertexProgram(lambda ctx: {"best": F.col(column)}, compute, lambda ctx: F.col("best"), "max" if largest else "min"), **options)
+    kind = dict(g.vertices.dtypes)[column]
+    p = VertexProgram(lambda ctx: {"best": F.col(column)}, compute, lambda ctx: F.col("best"), "max" if largest else "min", default=lambda ctx: {"best": F.lit(None).cast(kind)})
+    return run(g, p, **options)
 
 
 def max_value(g: PropertyGraph, column: str = "value", **options) -> DataFrame:

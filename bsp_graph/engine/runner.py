@@ -2,9 +2,9 @@
 
 A round is one plan with one shuffle, that of the messages: the state of the last round joins its co-located edges, the
 messages are combined before and after the exchange, and the new state is the old one left-joined with its inbox. The
-state stays cached by id; every few rounds it is written to the shared folder, so a lost executor costs few rounds.
-Totals of a round (awake, sending, messages, aggregates) come from one aggregate over the new state, the same job that
-makes it.
+state is written to the shared folder each round, placed by id: plans stay as small as the first one, and a lost
+executor costs no more than the round under way. Totals of a round (awake, sending, messages, aggregates) are observed
+in the same job.
 """
 
 from __future__ import annotations
@@ -14,7 +14,7 @@ from functools import reduce
 from time import perf_counter
 
 from pyspark import StorageLevel
-from pyspark.sql import DataFrame
+from pyspark.sql import DataFrame, Observation
 from pyspark.sql import functions as F
 
 from ..model import PropertyGraph
@@ -58,7 +58,7 @@ def combined(sent: DataFrame, program: VertexProgram, num_parts: int, at_sender:
     return rows.groupBy(F.col("dst").alias("id")).agg(gather(program.combine)(F.col("m")).alias("msg"), F.count(F.lit(1)).alias("n"))
 
 
-def run(g: PropertyGraph, program: VertexProgram, *, max_rounds: int = 100_000, at_sender: bool = True, on_missing: str = "drop", checkpoint_every: int = 10, store=None, resume: bool = False, stop_after: int | None = None) -> RunResult:
+def run(g: PropertyGraph, program: VertexProgram, *, max_rounds: int = 100_000, at_sender: bool = True, on_missing: str = "drop", store=None, resume: bool = False, stop_after: int | None = None) -> RunResult:
     """Runs to quiescence (all asleep, nothing in flight), to `max_rounds`, or to the program's own stop.
 
     on_missing: what becomes of messages to ids without a vertex: "drop", "create", "prune_edge" or "fail".
@@ -76,15 +76,17 @@ def run(g: PropertyGraph, program: VertexProgram, *, max_rounds: int = 100_000,
         aggregates: list[dict] = []
         sticky: dict = {}
 
-        def settle(new: DataFrame, ran) -> dict:
-            """Materialises the state and returns the round's totals."""
+        def settle(new: DataFrame) -> tuple[DataFrame, dict]:
+            """Writes the state and, in the same job, takes the round's totals."""
             extra = [f(F.col("ran")).alias(f"agg_{k}") for k, f in program.aggregate.items()]
-            row = new.agg(
-                F.count(F.lit(1)).alias("vertices"), F.count_if("ran").alias("ran"), F.count_if(~F.col("halted")).alias("awake"),
+            seen = Observation()
+            new = new.observe(
+                seen, F.count(F.lit(1)).alias("vertices"), F.count_if("ran").alias("ran"), F.count_if(~F.col("halted")).alias("awake"),
                 F.count_if("send").alias("senders"), F.coalesce(F.sum(F.when(F.col("send"), F.col("out_degree"))), F.lit(0)).alias("sent"),
                 F.coalesce(F.sum("received"), F.lit(0)).alias("delivered"), *extra,
-            ).first().asDict()
-            return row
+            )
+            # A written state keeps its partitioning, and the next round's plan starts from it, whatever the round.
+            return reliable(new), dict(seen.get)
 
         if resume and store is not None and (saved := store.latest()) is not None:
             state = store.load(spark, saved, g.num_parts).persist(StorageLevel.MEMORY_AND_DISK)
@@ -99,9 +101,9 @@ def run(g: PropertyGraph, program: VertexProgram, *, max_rounds: int = 100_000,
                 "id", "out_degree", *[(new[k] if k in new else F.col(k)).alias(k) for k in names],
                 F.coalesce(new.get("halt", F.lit(True)), F.lit(False)).alias("halted"), F.coalesce(new.get("send", F.lit(False)), F.lit(False)).alias("send"),
                 F.lit(0).cast("long").alias("received"), F.lit(True).alias("ran"),
-            ).persist(StorageLevel.MEMORY_AND_DISK)
+            )
             t = perf_counter()
-            row = settle(state, None)
+            state, row = settle(state)
             awake, senders = _note(stats, aggregates, sticky, program, ctx, row, perf_counter() - t)
         while (awake or senders) and ctx.round < max_rounds and not (program.stop and program.stop(ctx)) and (stop_after is None or ctx.round < stop_after):
             ctx.round += 1
@@ -120,14 +122,7 @@ def run(g: PropertyGraph, program: VertexProgram, *, max_rounds: int = 100_000,
                 (ran & F.coalesce(new.get("send", F.lit(False)), F.lit(False))).alias("send"),
                 F.coalesce("n", F.lit(0)).alias("received"), ran.alias("ran"),
             )
-            after = after.persist(StorageLevel.MEMORY_AND_DISK)
-            row = settle(after, ran)
-            if ctx.round % checkpoint_every == 0:
-                cut = reliable(after)
-                after.unpersist()
-                after = cut
-            state.unpersist()
-            state = after
+            state, row = settle(after)
             awake, senders = _note(stats, aggregates, sticky, program, ctx, row, perf_counter() - t)
             if store is not None:
                 store.offer(state, ctx, stats, aggregates, sticky)

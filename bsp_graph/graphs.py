@@ -117,7 +117,7 @@ def page_links(spark: SparkSession, sf_dir: str) -> PropertyGraph:
 
 def user_proximity(spark: SparkSession, sf_dir: str, seconds: int = 60) -> PropertyGraph:
     """Users with events within `seconds` of each other; weight is the number of such pairs of events."""
-    e = table(spark, sf_dir, "events").select("user_id", F.unix_micros("ts").alias("us"))
+    e = table(spark, sf_dir, "events").select("user_id", F.unix_micros(F.col("ts").cast("timestamp")).alias("us"))
     width = seconds * 1_000_000
     a = e.select(F.col("user_id").alias("a"), F.col("us").alias("ta"), F.floor(F.col("us") / width).alias("b"))
     b = e.select(F.col("user_id").alias("c"), F.col("us").alias("tb"), F.explode(F.array(F.floor(F.col("us") / width), F.floor(F.col("us") / width) + 1)).alias("b"))
