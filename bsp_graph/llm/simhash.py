@@ -11,6 +11,14 @@ Copies share a fingerprint and so are one entry of the index. Links join to comp
 tables that are cut in the shared folder; labels go back to the documents by a join on the fingerprint, whose large
 groups can be split.
 
+A fingerprint of 64 bits does not tell texts of Jaccard similarity 0.8 reliably: they differ in 4 to 18 bits, beyond any
+count that can be guaranteed. With `similarity`, near_duplicates therefore also fills the index with min-wise cells: a
+text has CELLS positional bytes, each taken from the least value of its distinct shingles under one hash map. A list
+posts the texts that agree in the ROWS least values of one of BANDS places (at similarity 0.8, one list at least is
+shared with a probability above 0.998), the shared positional bytes of its pairs are tallied, and pairs that reach the
+count for the similarity less one standard error (0.035 at 0.8, for 128 bytes) are linked, again as a spanning forest. Both kinds of links make
+the components. Texts without shingles have no cells.
+
 Defined cases: null and empty texts have the fingerprint 0 and link with each other like any others; texts shorter than
 a shingle are one shingle; null ids never become a component's id unless all its ids are null; repeated rows keep their
 place; an empty table gives an empty result.
@@ -18,7 +26,8 @@ place; an empty table gives an empty result.
 
 from __future__ import annotations
 
-from collections.abc import Iterable, Iterator
+import math
+from collections.abc import Callable, Iterable, Iterator
 from itertools import combinations
 
 import numpy as np
@@ -31,6 +40,9 @@ from pyspark.sql import types as T
 from .common import append, cut
 
 WORDS, DISTANCE = 3, 2
+#: Positional bytes of a text, and the places (of so many least values) under which it is posted.
+CELLS, BANDS, ROWS = 128, 12, 4
+_MAPS = np.random.Generator(np.random.PCG64(42)).integers(0, 1 << 63, (2, CELLS, 1), np.uint64) * np.uint64(2) + np.uint64(1)
 _LOWER = bytes.maketrans(bytes(range(65, 91)), bytes(range(97, 123)))
 
 
@@ -44,27 +56,44 @@ def shingles(text: str | None, words: int) -> list[bytes]:
     return [joined[a:b] for a, b in zip(starts[: len(w) - words + 1].tolist(), ends[words - 1 :].tolist())]
 
 
-def fingerprint(text: str | None, words: int = WORDS) -> int:
-    """Majority bits of the hashes, as a signed 64-bit number."""
+def hashes(text: str | None, words: int) -> np.ndarray:
     parts = shingles(text, words)
-    if not parts:
+    return np.fromiter((xxhash.xxh64_intdigest(x, 42) for x in parts), np.uint64, len(parts))
+
+
+def majority(h: np.ndarray) -> int:
+    """Bits set in over half of the hashes, as a signed 64-bit number."""
+    if not len(h):
         return 0
-    digest = xxhash.xxh64_intdigest
-    h = np.fromiter((digest(x, 42) for x in parts), np.uint64, len(parts))
     ones = np.zeros(64, np.int64)
     for lo in range(0, len(h), 4096):
         ones += np.unpackbits(h[lo : lo + 4096].view(np.uint8).reshape(-1, 8), axis=1).sum(0, dtype=np.int64)
-    return int(np.packbits(2 * ones > len(parts)).view(np.int64)[0])
+    return int(np.packbits(2 * ones > len(h)).view(np.int64)[0])
+
+
+def fingerprint(text: str | None, words: int = WORDS) -> int:
+    return majority(hashes(text, words))
+
+
+def cells(h: np.ndarray) -> tuple[bytes | None, list[int] | None]:
+    """Positional bytes of a text with these hashes, and its key at each place of the index."""
+    if not len(h):
+        return None, None
+    least = np.full(CELLS, 0xFFFFFFFF, np.uint32)
+    for lo in range(0, len(h), 2048):
+        mixed = (_MAPS[0] * h[lo : lo + 2048] + _MAPS[1]) >> np.uint64(32)
+        np.minimum(least, mixed.min(1).astype(np.uint32), out=least)
+    places = least[: BANDS * ROWS].reshape(BANDS, ROWS)
+    keys = np.array([xxhash.xxh64_intdigest(x.tobytes(), 42) for x in places], np.uint64).view(np.int64)
+    return (least & np.uint32(0xFF)).astype(np.uint8).tobytes(), keys.tolist()
 
 
 def fingerprints(docs: DataFrame, words: int = WORDS, column: str = "fp") -> DataFrame:
     """`docs` with the fingerprint of each text."""
 
     def make():
-        memory: dict[str | None, int] = {}
-
         def run(texts):
-            memory.clear()
+            memory: dict[str | None, int] = {}
             return [[memory[t] if t in memory else memory.setdefault(t, fingerprint(t, words)) for t in texts]]
 
         return run
@@ -72,6 +101,23 @@ def fingerprints(docs: DataFrame, words: int = WORDS, column: str = "fp") -> Dat
     return append(docs, make, [T.StructField(column, T.LongType())])
 
 
+def sketches(docs: DataFrame, words: int) -> DataFrame:
+    """`docs` with the fingerprint, the positional bytes and the keys of each text."""
+
+    def make():
+        def run(texts):
+            memory: dict[str | None, tuple] = {}
+            for t in texts:
+                if t not in memory:
+                    h = hashes(t, words)
+                    memory[t] = (majority(h), *cells(h))
+            return [[memory[t][i] for t in texts] for i in range(3)]
+
+        return run
+
+    return append(docs, make, [T.StructField("fp", T.LongType()), T.StructField("cells", T.BinaryType()), T.StructField("keys", T.ArrayType(T.LongType()))])
+
+
 def masks(distance: int) -> list[int]:
     """Signed masks of the byte positions of which all of one set must be equal."""
     if not 0 <= distance < 8:
@@ -80,56 +126,77 @@ def masks(distance: int) -> list[int]:
     return [m - (1 << 64) if m >> 63 else m for m in unsigned]
 
 
-def forest(fps: np.ndarray, distance: int) -> tuple[list[int], list[int]]:
-    """Links of a spanning forest of the fingerprints of one list."""
+def forest(n: int, near: Callable[[int, np.ndarray], np.ndarray]) -> tuple[list[int], list[int]]:
+    """Links of a spanning forest of the n members of one list; `near` tells which of some members one links to."""
     left, right = [], []
-    free = np.arange(len(fps))
+    free = np.arange(n)
     while len(free):
         queue, free = [int(free[0])], free[1:]
         while queue and len(free):
             at = queue.pop()
-            near = np.bitwise_count((fps[free] ^ fps[at]).view(np.uint64)) <= distance
-            if near.any():
-                found = free[near]
-                left += [int(fps[at])] * len(found)
-                right += fps[found].tolist()
-                queue += found.tolist()
-                free = free[~near]
+            linked = near(at, free)
+            if linked.any():
+                found = free[linked].tolist()
+                left += [at] * len(found)
+                right += found
+                queue += found
+                free = free[~linked]
     return left, right
 
 
-def _link_lists(distance: int):
+def close_bits(distance: int):
+    def links(fps: np.ndarray, _) -> tuple[np.ndarray, np.ndarray]:
+        fps = np.unique(fps)
+        x, y = forest(len(fps), lambda at, free: np.bitwise_count((fps[free] ^ fps[at]).view(np.uint64)) <= distance)
+        return fps[x], fps[y]
+
+    return links
+
+
+def shared_bytes(least: int):
+    def links(fps: np.ndarray, bodies: np.ndarray) -> tuple[np.ndarray, np.ndarray]:
+        def near(at, free):
+            out = np.empty(len(free), bool)
+            for lo in range(0, len(free), 65536):
+                out[lo : lo + 65536] = (bodies[free[lo : lo + 65536]] == bodies[at]).sum(1) >= least
+            return out
+
+        x, y = forest(len(fps), near) if (fps != fps[0]).any() else ([], [])
+        return fps[x], fps[y]
+
+    return links
+
+
+def _link_lists(within: Callable):
+    """Links of every list (rows of equal place and key, side by side) by `within`; a list may run over batches."""
     schema = pa.schema([("a", pa.int64()), ("b", pa.int64())])
 
-    def run(batches: Iterable[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
-        rest: list[tuple] = []  # the list that may go on in the next batch
-        def links(place, key, fp, last):
-            change = np.nonzero((place[1:] != place[:-1]) | (key[1:] != key[:-1]))[0] + 1
-            starts, ends = np.concatenate([[0], change]), np.concatenate([change, [len(fp)]])
-            if not last:
-                starts, ends, keep = starts[:-1], ends[:-1], starts[-1]
-            else:
-                keep = len(fp)
-            a, b = [], []
-            for i in np.nonzero(ends - starts > 1)[0]:
-                x, y = forest(np.unique(fp[starts[i] : ends[i]]), distance)
-                a += x
-                b += y
-            return a, b, keep
+    def found(columns: list[np.ndarray], last: bool):
+        place, key = columns[:2]
+        starts = np.concatenate([[0], np.nonzero((place[1:] != place[:-1]) | (key[1:] != key[:-1]))[0] + 1])
+        ends = np.concatenate([starts[1:], [len(place)]])
+        keep = len(place) if last else int(starts[-1])
+        parts = [within(columns[2][i:j], columns[3][i:j]) for i, j in zip(starts.tolist(), ends.tolist()) if j - i > 1 and j <= keep]
+        return [np.concatenate(x) if parts else np.zeros(0, np.int64) for x in (zip(*parts) if parts else ((), ()))], keep
 
+    def run(batches: Iterable[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        waiting: list[list[np.ndarray]] = []  # rows from the start of a list that may go on in the next batch
         for batch in batches:
+            if not batch.num_rows:
+                continue
             now = [batch.column(i).to_numpy(zero_copy_only=False) for i in range(3)]
-            if rest:
-                now = [np.concatenate([r, n]) for r, n in zip(rest, now)]
-            if not len(now[0]):
+            now.append(np.frombuffer(b"".join(batch.column(3).to_pylist()), np.uint8).reshape(batch.num_rows, -1) if batch.num_columns > 3 else now[2])
+            waiting.append(now)
+            if now[0][0] == now[0][-1] and now[1][0] == now[1][-1] and now[0][0] == waiting[0][0][-1] and now[1][0] == waiting[0][1][-1]:
                 continue
-            a, b, keep = links(*now, last=False)
-            rest = [x[keep:] for x in now]
-            if a:
+            (a, b), keep = found(joined := [np.concatenate(x) for x in zip(*waiting)], last=False)
+            waiting = [[x[keep:] for x in joined]]
+            if len(a):
+                yield pa.RecordBatch.from_arrays([pa.array(a, pa.int64()), pa.array(b, pa.int64())], schema=schema)
+        if waiting:
+            (a, b), _ = found([np.concatenate(x) for x in zip(*waiting)], last=True)
+            if len(a):
                 yield pa.RecordBatch.from_arrays([pa.array(a, pa.int64()), pa.array(b, pa.int64())], schema=schema)
-        if rest and len(rest[0]):
-            a, b, _ = links(*rest, last=True)
-            yield pa.RecordBatch.from_arrays([pa.array(a, pa.int64()), pa.array(b, pa.int64())], schema=schema)
 
     return run
 
@@ -138,8 +205,19 @@ def links(fps: DataFrame, distance: int = DISTANCE, column: str = "fp") -> DataF
     """(a, b) with a < b: links that join exactly the fingerprints reachable over `distance` or fewer bits."""
     places = F.array(*[F.struct(F.lit(i).cast("int").alias("place"), F.col(column).bitwiseAND(F.lit(m)).alias("key")) for i, m in enumerate(masks(distance))])
     posted = fps.select(F.col(column).alias("fp"), F.explode(places).alias("p")).select("p.place", "p.key", "fp")
+    return _linked(posted, close_bits(distance))
+
+
+def similar_links(texts: DataFrame, similarity: float) -> DataFrame:
+    """(a, b) with a < b: links between the fingerprints of similar texts, from rows of fp, cells and keys."""
+    at = similarity - (similarity * (1 - similarity) / CELLS) ** 0.5
+    posted = texts.where("cells IS NOT NULL").select("fp", "cells", F.posexplode("keys").alias("place", "key")).select("place", "key", "fp", "cells")
+    return _linked(posted, shared_bytes(math.ceil(CELLS * at)))
+
+
+def _linked(posted: DataFrame, within: Callable) -> DataFrame:
     lists = posted.repartition("place", "key").sortWithinPartitions("place", "key")
-    return lists.mapInArrow(_link_lists(distance), "a long, b long").select(F.least("a", "b").alias("a"), F.greatest("a", "b").alias("b")).where("a < b").distinct()
+    return lists.mapInArrow(_link_lists(within), "a long, b long").select(F.least("a", "b").alias("a"), F.greatest("a", "b").alias("b")).where("a < b").distinct()
 
 
 def components(edges: DataFrame) -> DataFrame:
@@ -162,12 +240,21 @@ def components(edges: DataFrame) -> DataFrame:
     return stars.select(F.col("b").alias("node"), F.col("a").alias("root")).union(stars.select(F.col("a"), F.col("a")).distinct())
 
 
-def near_duplicates(docs: DataFrame, words: int = WORDS, distance: int = DISTANCE) -> DataFrame:
-    """doc_id, text_hash, fp and component_id (least id reachable) of every row of `docs`."""
+def near_duplicates(docs: DataFrame, words: int = WORDS, distance: int = DISTANCE, similarity: float | None = None) -> DataFrame:
+    """doc_id, text_hash, fp and component_id (least id reachable) of every row of `docs`.
+
+    Links join fingerprints at `distance` or fewer bits and, with `similarity`, also texts of that similarity.
+    """
     keyed = docs.select("doc_id", F.xxhash64("text").alias("text_hash"), "text")
-    rows = cut(fingerprints(keyed, words).select("doc_id", "text_hash", "fp"))
+    if similarity is None:
+        rows = cut(fingerprints(keyed, words).select("doc_id", "text_hash", "fp"))
+    else:
+        rows = cut(sketches(keyed, words).select("doc_id", "text_hash", "fp", "cells", "keys"))
     classes = cut(rows.groupBy("fp").agg(F.min("doc_id").alias("least")))
-    nodes = components(links(classes, distance))
+    edges = links(classes, distance)
+    if similarity is not None:
+        edges = edges.union(similar_links(rows.select("fp", "cells", "keys").distinct(), similarity)).distinct()
+    nodes = components(edges)
     joined = classes.join(nodes, F.col("fp") == F.col("node"))
     best = joined.groupBy("root").agg(F.min("least").alias("best"))
     named = joined.join(best, "root").select(F.col("fp").alias("fp2"), "best")
@@ -175,9 +262,9 @@ def near_duplicates(docs: DataFrame, words: int = WORDS, distance: int = DISTANC
     return rows.join(final, "fp").select("doc_id", "text_hash", "fp", "component_id")
 
 
-def without_copies(docs: DataFrame, words: int, distance: int) -> DataFrame:
+def without_copies(docs: DataFrame, words: int, distance: int, similarity: float | None = None) -> DataFrame:
     """`docs` with one document of each component: the one with the least id; rows without id stay where no row of theirs has one."""
-    rows = near_duplicates(docs, words, distance)
+    rows = near_duplicates(docs, words, distance, similarity)
     gone = cut(rows.where(~F.col("doc_id").eqNullSafe(F.col("component_id"))).select(F.col("doc_id").alias("d2"), F.col("text_hash").alias("t2")).distinct())
     left = docs.join(gone, docs["doc_id"].eqNullSafe(gone["d2"]) & (F.xxhash64(docs["text"]) == gone["t2"]), "left_anti")
     again = rows.where("doc_id IS NOT NULL").groupBy("doc_id").count().where("count > 1").limit(1).count()

@@ -265,6 +265,39 @@ def test_simhash_report(docs, rows, empty):
     assert simhash.report(empty).count() == 0
 
 
+def jaccard(a, b):
+    x, y = set(simhash.shingles(a, 5)), set(simhash.shingles(b, 5))
+    return len(x & y) / len(x | y)
+
+
+def test_similar_texts_link(spark):
+    r = random.Random(3)
+    texts = {}
+    for g in range(25):
+        base = prose(120 + 20 * g, 500 + g).split()
+        texts[g * 10] = " ".join(base)
+        for k in range(1, 6):
+            w = list(base)
+            for _ in range(max(1, len(w) // 150)):
+                w[r.randrange(len(w))] = f"other{k}"
+            texts[g * 10 + k] = " ".join(w)
+        texts[g * 10 + 9] = " ".join(base[: len(base) // 2]) + " " + prose(len(base) // 2, 900 + g)
+    got = {x["doc_id"]: x["component_id"] for x in simhash.near_duplicates(spark.createDataFrame(list(texts.items()), "doc_id long, text string").repartition(4), 5, 4, 0.8).collect()}
+    assert set(got) == set(texts)
+    alike = [(a, b) for a in texts for b in texts if a < b and jaccard(texts[a], texts[b]) >= 0.85]
+    assert len(alike) > 100 and sum(got[a] == got[b] for a, b in alike) >= 0.99 * len(alike)
+    for g in range(25):
+        assert got[g * 10 + 9] == g * 10 + 9
+
+
+def test_similar_texts_of_one_very_large_list(spark):
+    base = prose(300, 1).split()
+    texts = [(i, " ".join([*base[:150], f"x{i}", *base[150:]])) for i in range(3000)] + [(9000, ""), (9001, None), (9002, prose(300, 2))]
+    got = {x["doc_id"]: x["component_id"] for x in simhash.near_duplicates(spark.createDataFrame(texts, "doc_id long, text string"), 5, 4, 0.8).collect()}
+    assert sum(got[i] == 0 for i in range(3000)) == 3000
+    assert (got[9000], got[9001], got[9002]) == (9000, 9000, 9002)
+
+
 @pytest.mark.parametrize("distance", [2, 4])
 def test_links_equal_all_pairs(spark, distance):
     r = random.Random(distance)
