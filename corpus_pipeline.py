@@ -13,8 +13,9 @@ from bsp_graph.llm import decontamination, mixing, quality, sharding, simhash
 from bsp_graph.llm.common import shared_dir, table
 from bsp_graph.llm.queries import SHARDS
 
-#: Near-duplicates in the pipeline: shingles of five words, and the widest distance for which the index is selective.
-WORDS, DISTANCE = 5, 4
+#: Near-duplicates in the pipeline: shingles of five words, the widest distance for which the index of fingerprints is
+#: selective, and the similarity of texts that are linked beyond it.
+WORDS, DISTANCE, SIMILARITY = 5, 4, 0.8
 
 
 def by_quality(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
@@ -25,7 +26,7 @@ def by_quality(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
 
 def without_copies(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
     """One document of each near-duplicate group: the one with the least id."""
-    return simhash.without_copies(docs, WORDS, DISTANCE)
+    return simhash.without_copies(docs, WORDS, DISTANCE, SIMILARITY)
 
 
 def without_benchmark(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
