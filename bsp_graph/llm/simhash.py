@@ -16,8 +16,9 @@ count that can be guaranteed. With `similarity`, near_duplicates therefore also
 text has CELLS positional bytes, each taken from the least value of its distinct shingles under one hash map. A list
 posts the texts that agree in the ROWS least values of one of BANDS places (at similarity 0.8, one list at least is
 shared with a probability above 0.998), the shared positional bytes of its pairs are tallied, and pairs that reach the
-count for the similarity less one standard error (0.035 at 0.8, for 128 bytes) are linked, again as a spanning forest. Both kinds of links make
-the components. Texts without shingles have no cells.
+count for the similarity less three standard errors (0.035 each at 0.8, for 128 bytes) are linked, again as a spanning
+forest, of the highest counts first; its links are then verified on the whole sets of shingles. Both kinds of links
+make the components. Texts without shingles have no cells.
 
 Defined cases: null and empty texts have the fingerprint 0 and link with each other like any others; texts shorter than
 a shingle are one shingle; null ids never become a component's id unless all its ids are null; repeated rows keep their
@@ -153,16 +154,36 @@ def close_bits(distance: int):
     return links
 
 
-def shared_bytes(least: int):
-    def links(fps: np.ndarray, bodies: np.ndarray) -> tuple[np.ndarray, np.ndarray]:
-        def near(at, free):
-            out = np.empty(len(free), bool)
-            for lo in range(0, len(free), 65536):
-                out[lo : lo + 65536] = (bodies[free[lo : lo + 65536]] == bodies[at]).sum(1) >= least
-            return out
+def shared_bytes(levels: list[int]):
+    """Spanning forest of the pairs that share the last of `levels` positional bytes, by way of the pairs that share more where there are such."""
 
-        x, y = forest(len(fps), near) if (fps != fps[0]).any() else ([], [])
-        return fps[x], fps[y]
+    def links(fps: np.ndarray, bodies: np.ndarray) -> tuple[np.ndarray, np.ndarray]:
+        if (fps == fps[0]).all():
+            return fps[:0], fps[:0]
+        root = list(range(len(fps)))
+
+        def find(v):
+            while root[v] != v:
+                root[v] = root[root[v]]
+                v = root[v]
+            return v
+
+        left, right = [], []
+        for least in levels:
+
+            def near(at, free, least=least):
+                out = np.empty(len(free), bool)
+                for lo in range(0, len(free), 65536):
+                    out[lo : lo + 65536] = (bodies[free[lo : lo + 65536]] == bodies[at]).sum(1) >= least
+                return out
+
+            for x, y in zip(*forest(len(fps), near)):
+                u, v = find(x), find(y)
+                if u != v:
+                    root[u] = v
+                    left.append(x)
+                    right.append(y)
+        return fps[left], fps[right]
 
     return links
 
@@ -210,9 +231,34 @@ def links(fps: DataFrame, distance: int = DISTANCE, column: str = "fp") -> DataF
 
 def similar_links(texts: DataFrame, similarity: float) -> DataFrame:
     """(a, b) with a < b: links between the fingerprints of similar texts, from rows of fp, cells and keys."""
-    at = similarity - (similarity * (1 - similarity) / CELLS) ** 0.5
+    error = (similarity * (1 - similarity) / CELLS) ** 0.5
     posted = texts.where("cells IS NOT NULL").select("fp", "cells", F.posexplode("keys").alias("place", "key")).select("place", "key", "fp", "cells")
-    return _linked(posted, shared_bytes(math.ceil(CELLS * at)))
+    return _linked(posted, shared_bytes([math.ceil(CELLS * (similarity + k * error)) for k in (2, 1, 0, -1, -2, -3)]))
+
+
+def verified(edges: DataFrame, docs: DataFrame, classes: DataFrame, words: int, similarity: float) -> DataFrame:
+    """Links of which the texts (one of each fingerprint) have the Jaccard similarity of their distinct shingles."""
+    edges = cut(edges)
+    ends = edges.select(F.col("a").alias("fp")).union(edges.select("b")).distinct()
+    chosen = ends.join(classes, "fp").select("fp", F.col("one.doc_id").alias("d2"), F.col("one.text_hash").alias("t2"))
+    texts = docs.join(chosen, F.col("doc_id").eqNullSafe(F.col("d2")) & (F.col("text_hash") == F.col("t2"))).select("fp", "text")
+
+    def make():
+        return lambda found: [[np.unique(hashes(t, words)).tobytes() for t in found]]
+
+    sets = cut(append(texts, make, [T.StructField("hashes", T.BinaryType())]).select("fp", "hashes").dropDuplicates(["fp"]))
+    pairs = edges.join(sets.select(F.col("fp").alias("a"), F.col("hashes").alias("x")), "a").join(sets.select(F.col("fp").alias("b"), F.col("hashes").alias("y")), "b").select("a", "b", "x", "y")
+
+    def similar(batches):
+        for batch in batches:
+            keep = []
+            for x, y in zip(batch.column(2), batch.column(3)):
+                u, v = np.frombuffer(x.as_py(), np.uint64), np.frombuffer(y.as_py(), np.uint64)
+                both = len(np.intersect1d(u, v, assume_unique=True))
+                keep.append(both >= similarity * (len(u) + len(v) - both))
+            yield batch.select([0, 1]).filter(pa.array(keep, pa.bool_()))
+
+    return pairs.mapInArrow(similar, "a long, b long")
 
 
 def _linked(posted: DataFrame, within: Callable) -> DataFrame:
@@ -250,10 +296,10 @@ def near_duplicates(docs: DataFrame, words: int = WORDS, distance: int = DISTANC
         rows = cut(fingerprints(keyed, words).select("doc_id", "text_hash", "fp"))
     else:
         rows = cut(sketches(keyed, words).select("doc_id", "text_hash", "fp", "cells", "keys"))
-    classes = cut(rows.groupBy("fp").agg(F.min("doc_id").alias("least")))
+    classes = cut(rows.groupBy("fp").agg(F.min("doc_id").alias("least"), F.min(F.struct("doc_id", "text_hash")).alias("one")))
     edges = links(classes, distance)
     if similarity is not None:
-        edges = edges.union(similar_links(rows.select("fp", "cells", "keys").distinct(), similarity)).distinct()
+        edges = edges.union(verified(similar_links(rows.select("fp", "cells", "keys").distinct(), similarity), keyed, classes, words, similarity)).distinct()
     nodes = components(edges)
     joined = classes.join(nodes, F.col("fp") == F.col("node"))
     best = joined.groupBy("root").agg(F.min("least").alias("best"))
