@@ -50,9 +50,10 @@ def elect(g: PropertyGraph, kind: str = "min") -> int:
     return run(g, p, max_rounds=0).aggregates[0]["chosen"]
 
 
-def sssp_run(g: PropertyGraph, source, weight: str | None = "w", at_sender: bool = True, sources: list | None = None, **options) -> RunResult:
+def sssp_run(g: PropertyGraph, source, weight: str | None = "w", at_sender: bool = True, sources: Column | list | None = None, **options) -> RunResult:
+    """`sources`: several ids, or a condition on the vertices; distances are then those from the nearest."""
     kind = _weight_type(g, weight)
-    begin = F.col("id").isin(*(sources or [source]))
+    begin = sources if isinstance(sources, Column) else F.col("id").isin(*(sources or [source]))
 
     def compute(ctx: Ctx):
         if ctx.round == 0:
@@ -142,7 +143,7 @@ def st_path(g: PropertyGraph, source, target, weight: str | None = "w") -> tuple
     return spark.createDataFrame(rows, f"seq long, id long, dist {_weight_type(g, weight)}"), visited
 
 
-def pagerank_run(g: PropertyGraph, rounds: int | None = 30, damping: float = 0.85, tol: float | None = None, norm: str = "l1", dangling: str = "lose", max_rounds: int = 200, **options) -> RunResult:
+def pagerank_program(rounds: int | None = 30, damping: float = 0.85, tol: float | None = None, norm: str = "l1", dangling: str = "lose") -> VertexProgram:
     def compute(ctx: Ctx):
         last = rounds is not None and tol is None and ctx.round >= rounds
         if ctx.round == 0:
@@ -151,11 +152,15 @@ def pagerank_run(g: PropertyGraph, rounds: int | None = 30, damping: float = 0.8
         rank = F.lit((1 - damping) / ctx.num_vertices + lost) + damping * F.coalesce("msg", F.lit(0.0))
         return {"rank": rank, "delta": F.abs(rank - F.col("rank")), "send": F.lit(not last), "halt": F.lit(last)}
 
-    p = VertexProgram(
+    return VertexProgram(
         lambda ctx: {"rank": F.lit(1.0 / max(1, ctx.num_vertices)), "delta": F.lit(None).cast("double")}, compute, lambda ctx: F.col("rank") / F.col("out_degree"), "sum",
         {"change": lambda ran: (F.sum if norm == "l1" else F.max)("delta"), "loose": lambda ran: F.sum(F.when(F.col("out_degree") == 0, F.col("rank")))},
         stop=(lambda ctx: ctx.agg.get("change") is not None and ctx.agg["change"] < tol) if tol is not None else None,
     )
+
+
+def pagerank_run(g: PropertyGraph, rounds: int | None = 30, damping: float = 0.85, tol: float | None = None, norm: str = "l1", dangling: str = "lose", max_rounds: int = 200, **options) -> RunResult:
+    p = pagerank_program(rounds, damping, tol, norm, dangling)
     return run(g, p, max_rounds=max_rounds if tol is not None else rounds, **options)
 
 

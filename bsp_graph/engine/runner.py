@@ -49,7 +49,7 @@ def messages(state: DataFrame, edges: DataFrame, program: VertexProgram, ctx: Ct
     sent = state.where("send").join(edges, "id")
     if program.edge_filter is not None:
         sent = sent.where(program.edge_filter(ctx))
-    return sent.select(F.col("dst"), program.message(ctx).alias("m"))
+    return sent.select(F.col("id").alias("src"), "dst", program.message(ctx).alias("m"))
 
 
 def combined(sent: DataFrame, program: VertexProgram, num_parts: int, at_sender: bool = True) -> DataFrame:
@@ -58,11 +58,26 @@ def combined(sent: DataFrame, program: VertexProgram, num_parts: int, at_sender:
     return rows.groupBy(F.col("dst").alias("id")).agg(gather(program.combine)(F.col("m")).alias("msg"), F.count(F.lit(1)).alias("n"))
 
 
-def run(g: PropertyGraph, program: VertexProgram, *, max_rounds: int = 100_000, at_sender: bool = True, on_missing: str = "drop", store=None, resume: bool = False, stop_after: int | None = None) -> RunResult:
+def advance(base: DataFrame, inbox: DataFrame, program: VertexProgram, ctx: Ctx, names: list[str]) -> DataFrame:
+    """The state after a round: vertices with messages or awake compute, the others stay as they are."""
+    joined = base.drop("received", "ran", "send").join(inbox, "id", "left").withColumn("got", F.col("n").isNotNull())
+    ran = F.col("got") | ~F.col("halted")
+    new = program.compute(ctx)
+    return joined.select(
+        "id", "out_degree",
+        *[(F.when(ran, new[k]).otherwise(F.col(k)) if k in new else F.col(k)).alias(k) for k in names],
+        F.when(ran, F.coalesce(new.get("halt", F.lit(True)), F.lit(False))).otherwise(F.col("halted")).alias("halted"),
+        (ran & F.coalesce(new.get("send", F.lit(False)), F.lit(False))).alias("send"),
+        F.coalesce("n", F.lit(0)).alias("received"), ran.alias("ran"),
+    )
+
+
+def run(g: PropertyGraph, program: VertexProgram, *, max_rounds: int = 100_000, at_sender: bool = True, on_missing: str = "drop", store=None, resume: bool = False, stop_after: int | None = None, log=None) -> RunResult:
     """Runs to quiescence (all asleep, nothing in flight), to `max_rounds`, or to the program's own stop.
 
     on_missing: what becomes of messages to ids without a vertex: "drop", "create", "prune_edge" or "fail".
     store: a CheckpointStore; with `resume` the run goes on from its last complete round. `stop_after` ends it early.
+    log: a MessageLog that keeps all messages, for confined recovery.
     """
     spark = g.vertices.sparkSession
     began = perf_counter()
@@ -108,20 +123,14 @@ def run(g: PropertyGraph, program: VertexProgram, *, max_rounds: int = 100_000,
         while (awake or senders) and ctx.round < max_rounds and not (program.stop and program.stop(ctx)) and (stop_after is None or ctx.round < stop_after):
             ctx.round += 1
             t = perf_counter()
-            inbox = combined(messages(state, edges, program, ctx), program, g.num_parts, at_sender)
+            sent = messages(state, edges, program, ctx)
+            if log is not None:
+                sent = log.keep(sent, ctx.round)
+            inbox = combined(sent, program, g.num_parts, at_sender)
             base = state
             if on_missing != "drop":
                 base, edges = _missing(state, edges, inbox, program, ctx, on_missing, names)
-            joined = base.drop("received", "ran", "send").join(inbox, "id", "left").withColumn("got", F.col("n").isNotNull())
-            ran = F.col("got") | ~F.col("halted")
-            new = program.compute(ctx)
-            after = joined.select(
-                "id", "out_degree",
-                *[(F.when(ran, new[k]).otherwise(F.col(k)) if k in new else F.col(k)).alias(k) for k in names],
-                F.when(ran, F.coalesce(new.get("halt", F.lit(True)), F.lit(False))).otherwise(F.col("halted")).alias("halted"),
-                (ran & F.coalesce(new.get("send", F.lit(False)), F.lit(False))).alias("send"),
-                F.coalesce("n", F.lit(0)).alias("received"), ran.alias("ran"),
-            )
+            after = advance(base, inbox, program, ctx, names)
             state, row = settle(after)
             awake, senders = _note(stats, aggregates, sticky, program, ctx, row, perf_counter() - t)
             if store is not None:

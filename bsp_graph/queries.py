@@ -7,6 +7,7 @@ from pyspark.sql import functions as F
 
 from . import graphs as G
 from . import measures as M
+from . import workloads
 from .algos import clusters as C
 from .algos import matching as B
 from .algos import programs as A
@@ -123,9 +124,8 @@ def proximity_components(s, d):
 
 
 def dialogue_depth(s, d):
-    g = G.dialogue_chain(s, d)
-    first = g.vertices.where("id LIKE '%:0'").select("id", F.lit(0).cast("long").alias("value"))
-    return A.sssp_run(g, None, sources=[r[0] for r in first.select("id").limit(200).collect()]).vertices.where("dist IS NOT NULL").groupBy("dist").agg(F.count(F.lit(1)).alias("vertices"))
+    found = A.sssp_run(G.dialogue_chain(s, d), None, sources=F.col("id").endswith(":0")).vertices
+    return found.where("dist IS NOT NULL").groupBy("dist").agg(F.count(F.lit(1)).alias("vertices"))
 
 
 def matching_check(s, d):
@@ -278,6 +278,13 @@ pr(k, id, rank) AS (
 SELECT id, round(rank, {digits}) AS rank FROM pr WHERE k = {rounds}"""
 
 
+def _votes(k: int) -> str:
+    """Labels after one more round of votes."""
+    return f"""v{k} AS (SELECT dst AS id, label, count(*) AS n FROM near JOIN l{k} ON src = l{k}.id GROUP BY 1, 2),
+b{k} AS (SELECT id, label FROM v{k} QUALIFY row_number() OVER (PARTITION BY id ORDER BY n DESC, label) = 1),
+l{k + 1} AS (SELECT l{k}.id AS id, coalesce(b{k}.label, l{k}.label) AS label FROM l{k} LEFT JOIN b{k} ON b{k}.id = l{k}.id)"""
+
+
 def _least(ctes: str, edges: str, nodes: str) -> str:
     return f"""
 WITH RECURSIVE {ctes},
@@ -330,6 +337,18 @@ def oracles() -> dict[str, str]:
         "pages_pagerank_spread": f"WITH {_LINKS} SELECT 1.0::DOUBLE AS mass, count(*) AS vertices FROM (SELECT url FROM pages UNION SELECT dst FROM links)",
         "doc_components": _least(_SIMILAR + ", " + _DOCS, "shared", "docs"),
         "proximity_components": _least(_NEAR + ", people AS (SELECT DISTINCT user_id AS id FROM events)", "near", "people"),
+        "max_flood": f"""WITH RECURSIVE {_FLOW}, c(id, value) USING KEY (id) AS (SELECT id, id * 37 % 101 FROM people UNION
+            SELECT e.dst, max(c.value) FROM c JOIN flow e ON e.src = c.id JOIN recurring.c r ON r.id = e.dst WHERE c.value > r.value GROUP BY e.dst) SELECT id, value FROM c""",
+        "dialogue_depth": """SELECT turn AS dist, count(*) AS vertices FROM (SELECT turn, row_number() OVER (PARTITION BY conv_id ORDER BY turn) - 1 AS k
+            FROM (SELECT DISTINCT conv_id, turn FROM conversations WHERE turn >= 0)) WHERE turn = k GROUP BY 1""",
+        "label_votes": f"WITH {_NEAR}, l0 AS (SELECT DISTINCT user_id AS id, user_id AS label FROM events), {_votes(0)}, {_votes(1)} SELECT id, label FROM l2",
+        "w_combiner": f"""SELECT 'tree' AS graph, (SELECT count(*) FROM customer) - 1 AS sent, (SELECT count(*) FROM customer) - 1 AS shipped, 1.0::DOUBLE AS ratio
+            UNION ALL SELECT 'flow', sent, shipped, ratio FROM ({_ratio(_FLOW, 'flow')}) UNION ALL SELECT 'parts', sent, shipped, ratio FROM ({_ratio("ps AS (SELECT DISTINCT 2 * l_partkey AS src, 2 * l_suppkey + 1 AS dst FROM lineitem)", 'ps')})""",
+        "w_delta_distances": f"SELECT variant, count(dist) AS reached, sum(dist)::BIGINT AS distances FROM ({flow()}), (SELECT unnest(['plain', 'delta 1', 'delta 2', 'delta 4', 'delta 8']) AS variant) GROUP BY 1",
+        "w_dense": "SELECT 'message a pair' AS variant, (SELECT count(*) * count(*) FROM nation) AS messages UNION ALL SELECT 'aggregator', 0",
+        "w_tree_sizes": " UNION ALL ".join(f"SELECT '{t}' AS tree, count(*) AS reached, floor(log2(count(*) + 1e-9))::BIGINT AS depth, floor(log2(count(*) + 1e-9))::BIGINT + 1 AS rounds, count(*) - 1 AS messages FROM {t}" for t in ("supplier", "customer", "part", "orders", "lineitem")),
+        "w_recovery": f"""SELECT 'basic' AS recovery, 3::BIGINT AS rounds_again, count(DISTINCT user_id) AS vertices_again, true AS equal FROM events
+            UNION ALL SELECT 'confined', 3, count(DISTINCT user_id), true FROM events WHERE {_part('user_id')} IN (2, 5)""",
         "matching_check": _NONE, "matching_dense_check": _NONE, "matching_heavy_check": _NONE,
         "semi_scores": "SELECT 0.0::DOUBLE AS error",
         "forest_size": f"SELECT (SELECT count(*) FROM documents) - count(DISTINCT component) AS edges FROM ({_least(_SIMILAR + ', ' + _DOCS, 'shared', 'docs')})",
@@ -355,4 +374,4 @@ def queries() -> dict:
            max_flood, doc_components, proximity_components, dialogue_depth, matching_check, matching_dense_check, matching_pairs, matching_heavy_check, semi_scores, semi_top, forest_size,
            label_votes, degree_classes, profile_flow, elect_both, dense_by_aggregator, missing("drop"), missing("create"), missing("prune_edge"), contract_docs, mutate_order, combiner_flow, combiner_parts,
            placement_hosts, placement_skew]
-    return {f.__name__: f for f in own}
+    return {f.__name__: f for f in own} | workloads.queries()

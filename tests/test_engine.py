@@ -194,3 +194,50 @@ def test_one_exchange_a_round(spark):
         plan = state.drop("send").join(combined(messages(state, e, p, Ctx(1, 25, 90)), p, 3), "id", "left")._jdf.queryExecution().executedPlan().toString()
     head = plan.split("InMemoryRelation")[0]
     assert "partial_min" in plan and head.count("Exchange") <= 1
+
+
+def test_workloads_equal_sql(spark):
+    import duckdb
+
+    from bsp_graph import queries as Q
+
+    d = "/root/testdata/sf0.001"
+    con = duckdb.connect()
+    for t in ("region", "nation", "customer", "supplier", "part", "orders", "lineitem", "events", "documents", "pages", "conversations"):
+        con.execute(f"CREATE VIEW {t} AS SELECT * FROM '{d}/{t}.parquet'")
+    known, sql = Q.queries(), Q.oracles()
+    for name in ("max_flood", "dialogue_depth", "label_votes", "w_combiner", "w_delta_distances", "w_dense", "w_tree_sizes", "w_recovery"):
+        got = known[name](spark, d)
+        want = con.execute(sql[name]).fetchdf()[sorted(got.columns)]
+        rows = lambda x: sorted(map(str, x))
+        assert rows(tuple(r[c] for c in sorted(got.columns)) for r in got.collect()) == rows(tuple(x) for x in want.astype(object).values.tolist()), name
+
+
+def test_formats_round_trip(spark, tmp_path):
+    from bsp_graph.sources import formats as S
+
+    g = PropertyGraph(spark.createDataFrame([(1,), (2,), (3,)], "id long"), spark.createDataFrame([(1, 2, 1.5), (1, 3, 2.0), (3, 1, 1.0)], "src long, dst long, w double"))
+    want = sorted(map(tuple, g.edges.collect()))
+    for reader, writer in ((S.EdgeListReader, S.EdgeListWriter), (S.AdjacencyReader, S.AdjacencyWriter), (S.JsonLinesReader, S.JsonLinesWriter), (S.ParquetReader, S.ParquetWriter)):
+        path = str(tmp_path / reader.__name__)
+        writer(path).write(g)
+        back = reader(path).read(spark)
+        assert sorted(map(tuple, back.edges.select("src", "dst", "w").collect())) == want
+        assert sorted(r[0] for r in back.vertices.collect()) == [1, 2, 3]
+    t = S.TableReader(spark.createDataFrame([(1, 2), (1, 2), (None, 2)], "a long, b long"), "a", "b").read(spark)
+    assert [tuple(r) for r in t.edges.collect()] == [(1, 2, 2)]
+
+
+def test_auction_equals_hungarian(spark):
+    r = random.Random(4)
+    edges = [(2 * a, 2 * b + 1, r.randint(1, 9)) for a in range(5) for b in range(5) if r.random() < 0.7]
+    g = PropertyGraph(spark.createDataFrame([(x,) for x in {e[0] for e in edges} | {e[1] for e in edges}], "id long"), spark.createDataFrame(edges, "src long, dst long, w long"))
+    best = {frozenset(): 0}
+    for a in {e[0] for e in edges}:
+        for used, w in list(best.items()):
+            for x, y, v in edges:
+                if x == a and y not in used:
+                    best[used | {y}] = max(best.get(used | {y}, 0), w + v)
+    found = B.auction_matching(g).collect()
+    assert sum(x["w"] for x in found) == max(best.values())
+    assert len({x["left"] for x in found}) == len({x["right"] for x in found}) == len(found)
