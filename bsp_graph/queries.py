@@ -7,7 +7,7 @@ from pyspark.sql import functions as F
 
 from . import graphs as G
 from . import measures as M
-from . import workloads
+from . import op_queries, workloads
 from .algos import clusters as C
 from .algos import matching as B
 from .algos import programs as A
@@ -365,7 +365,7 @@ def oracles() -> dict[str, str]:
         "combiner_parts": _ratio("ps AS (SELECT DISTINCT 2 * l_partkey AS src, 2 * l_suppkey + 1 AS dst FROM lineitem)", "ps"),
         "placement_hosts": f"WITH {_LINKS} SELECT count(*) AS edges, sum(CASE WHEN {_part(_HOST)} <> {_part('dst')} THEN 1 ELSE 0 END)::BIGINT AS cut FROM links",
         "placement_skew": f"WITH {_FLOW}, c AS (SELECT {_part('src')} AS p, count(*) AS c FROM flow GROUP BY 1) SELECT max(c) AS most, sum(c)::BIGINT AS edges, round(max(c) * 8 / sum(c)::DOUBLE, 6) AS skew FROM c",
-    }
+    } | op_queries.oracles()
 
 
 def queries() -> dict:
@@ -374,4 +374,4 @@ def queries() -> dict:
            max_flood, doc_components, proximity_components, dialogue_depth, matching_check, matching_dense_check, matching_pairs, matching_heavy_check, semi_scores, semi_top, forest_size,
            label_votes, degree_classes, profile_flow, elect_both, dense_by_aggregator, missing("drop"), missing("create"), missing("prune_edge"), contract_docs, mutate_order, combiner_flow, combiner_parts,
            placement_hosts, placement_skew]
-    return {f.__name__: f for f in own} | workloads.queries()
+    return {f.__name__: f for f in own} | workloads.queries() | op_queries.queries()
