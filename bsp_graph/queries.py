@@ -311,6 +311,16 @@ def _ratio(ctes: str, edges: str) -> str:
 SELECT sum(c)::BIGINT AS sent, count(*) AS shipped, round(sum(c)::DOUBLE / count(*), 6) AS ratio FROM c"""
 
 
+def _levels(table: str, key: str) -> str:
+    """Reached vertices, rounds, messages and distances of a search by unit weights over a log-normal graph."""
+    return f"""(WITH RECURSIVE {_LOG.replace("customer", table).replace("c_custkey", key)},
+far(id, dist) USING KEY (id) AS (
+  SELECT 0::BIGINT, 0::BIGINT UNION
+  SELECT lg.dst, min(far.dist) + 1 FROM far JOIN lg ON lg.src = far.id LEFT JOIN recurring.far r ON r.id = lg.dst WHERE r.id IS NULL GROUP BY lg.dst)
+SELECT (SELECT count(*) FROM {table}) AS vertices, (SELECT sum(d)::BIGINT FROM deg) AS edges, count(*) AS reached, max(dist) + 1 AS rounds, coalesce(sum(d), 0)::BIGINT AS messages, sum(dist)::BIGINT AS distances
+FROM far JOIN deg USING (id))"""
+
+
 _CLASS = "CASE WHEN d = 0 THEN 0 ELSE 1 + floor(log2(d + 1e-9)) END::BIGINT"
 
 
@@ -349,6 +359,29 @@ def oracles() -> dict[str, str]:
         "w_tree_sizes": " UNION ALL ".join(f"SELECT '{t}' AS tree, count(*) AS reached, floor(log2(count(*) + 1e-9))::BIGINT AS depth, floor(log2(count(*) + 1e-9))::BIGINT + 1 AS rounds, count(*) - 1 AS messages FROM {t}" for t in ("supplier", "customer", "part", "orders", "lineitem")),
         "w_recovery": f"""SELECT 'basic' AS recovery, 3::BIGINT AS rounds_again, count(DISTINCT user_id) AS vertices_again, true AS equal FROM events
             UNION ALL SELECT 'confined', 3, count(DISTINCT user_id), true FROM events WHERE {_part('user_id')} IN (2, 5)""",
+        "w_lognormal_sizes": " UNION ALL ".join(f"SELECT '{t}' AS graph, vertices, edges, reached, rounds, messages FROM {_levels(t, k)}" for t, k in (("supplier", "s_suppkey"), ("customer", "c_custkey"), ("orders", "o_orderkey"))),
+        "w_partitions": f"SELECT n AS partitions, rounds, messages, reached, distances FROM {_levels('customer', 'c_custkey')}, (SELECT unnest([1, 4, 12, 48])::BIGINT AS n)",
+        "w_profile": f"""WITH {_FLOW.strip()}, {_LOG.strip()}, n AS (SELECT count(*) AS n FROM customer),
+            ps AS (SELECT DISTINCT 2 * l_partkey AS src, 2 * l_suppkey + 1 AS dst FROM lineitem), turns AS (SELECT DISTINCT conv_id, turn FROM conversations),
+            all_deg AS (SELECT 'tree' AS graph, (CASE WHEN 2 * c_custkey + 1 < n THEN 1 ELSE 0 END + CASE WHEN 2 * c_custkey + 2 < n THEN 1 ELSE 0 END)::BIGINT AS d FROM customer, n
+              UNION ALL SELECT 'flow', d FROM (SELECT id, count(dst) AS d FROM people LEFT JOIN flow ON src = id GROUP BY id)
+              UNION ALL SELECT 'lognormal', d FROM deg
+              UNION ALL SELECT 'parts', d FROM (SELECT id, count(ps.dst) AS d FROM (SELECT src AS id FROM ps UNION SELECT dst FROM ps) LEFT JOIN ps ON src = id GROUP BY id)
+              UNION ALL SELECT 'dialogue', CASE WHEN b.turn IS NULL THEN 0 ELSE 1 END FROM turns a LEFT JOIN turns b ON b.conv_id = a.conv_id AND b.turn = a.turn + 1)
+            SELECT graph, count(*) AS vertices, sum(d)::BIGINT AS edges, min(d) AS least, max(d) AS most, round(avg(d), 6) AS mean FROM all_deg GROUP BY 1""",
+        "w_placement": f"""WITH {_NEAR}, l0 AS (SELECT DISTINCT user_id AS id, user_id AS label FROM events), {_votes(0)}, {_votes(1)}
+            SELECT 'hash' AS placement, count(*) AS edges, sum(CASE WHEN {_part('src')} <> {_part('dst')} THEN 1 ELSE 0 END)::BIGINT AS cut FROM near
+            UNION ALL SELECT 'labels', count(*), sum(CASE WHEN {_part('a.label')} <> {_part('b.label')} THEN 1 ELSE 0 END)::BIGINT FROM near JOIN l2 a ON a.id = src JOIN l2 b ON b.id = dst""",
+        "w_max_flood": "SELECT * FROM (VALUES (0::BIGINT, 5::BIGINT, 6::BIGINT), (1, 3, 4), (2, 2, 2), (3, 1, 1), (4, 0, 0)) AS t(round, changed, messages)",
+        "w_pagerank": f"WITH {_FLOW.strip()}, {_TRADE.strip()} SELECT 'flow' AS graph, 30::BIGINT AS rounds, 30 * count(*) AS messages, 1.0::DOUBLE AS mass FROM flow UNION ALL SELECT 'trade', 30, 30 * count(*), 1.0 FROM trade",
+        "w_matching": "SELECT unnest([1, 2])::BIGINT AS seed, true AS within_half, 0::BIGINT AS duplicates, 0::BIGINT AS no_edge, 0::BIGINT AS augmentable",
+        "w_mutations": f"""WITH RECURSIVE {_SIMILAR.strip()}, {_FLOW.strip()}, {_DOCS},
+            c(id, component) USING KEY (id) AS (SELECT id, id FROM docs UNION SELECT e.dst, min(c.component) FROM c JOIN shared e ON e.src = c.id JOIN recurring.c r ON r.id = e.dst WHERE c.component < r.component GROUP BY e.dst)
+            SELECT 'contracted' AS step, (SELECT count(DISTINCT source) FROM documents) AS vertices, (SELECT count(*) FROM (SELECT DISTINCT a.source, b.source FROM shared JOIN documents a ON a.doc_id = src JOIN documents b ON b.doc_id = dst WHERE a.source <> b.source)) AS edges
+            UNION ALL SELECT 'forest edges', (SELECT count(*) FROM docs), 2 * ((SELECT count(*) FROM docs) - (SELECT count(DISTINCT component) FROM c))
+            UNION ALL SELECT 'removed and added', (SELECT count(*) + 1 FROM people WHERE id % 10 <> 3), (SELECT count(*) + 1 FROM flow WHERE src % 10 <> 3)""",
+        "w_chain": """WITH t AS (SELECT DISTINCT conv_id, turn FROM conversations), r AS (SELECT conv_id, turn FROM (SELECT *, row_number() OVER (PARTITION BY conv_id ORDER BY turn) - 1 AS k FROM t WHERE turn >= 0) WHERE turn = k)
+            SELECT (SELECT max(turn) + 1 FROM r) AS rounds, (SELECT count(*) FROM r JOIN t ON t.conv_id = r.conv_id AND t.turn = r.turn + 1) AS messages, (SELECT count(*) FROM r WHERE turn = 0) AS most_senders""",
         "matching_check": _NONE, "matching_dense_check": _NONE, "matching_heavy_check": _NONE,
         "semi_scores": "SELECT 0.0::DOUBLE AS error",
         "forest_size": f"SELECT (SELECT count(*) FROM documents) - count(DISTINCT component) AS edges FROM ({_least(_SIMILAR + ', ' + _DOCS, 'shared', 'docs')})",

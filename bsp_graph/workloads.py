@@ -10,8 +10,11 @@ from pyspark.sql import functions as F
 from . import graphs as G
 from . import measures as M
 from .algos import clusters as C
+from .algos import matching as B
 from .algos import programs as A
 from .baselines import chained
+from .baselines.single_machine import largest_matching
+from .engine import mutations as T
 from .engine.checkpoint import CheckpointStore
 from .engine.recovery import MessageLog, recover_partitions
 from .engine.runner import total
@@ -145,5 +148,77 @@ def w_profile(s: SparkSession, d: str) -> DataFrame:
     return out
 
 
+def w_max_flood(s: SparkSession, d: str) -> DataFrame:
+    """Messages of each round of the worked example of the largest value: fewer each round, none in the last."""
+    ring = G.toy(s, [(1, 4), (2, 9), (3, 2), (4, 7), (5, 5)], [(1, 2), (2, 3), (3, 4), (4, 5), (5, 1), (3, 1)])
+    r = A.flood(ring, "value")
+    return s.createDataFrame([(x["round"], x["senders"], x["sent"]) for x in r.stats], "round long, changed long, messages long")
+
+
+def w_pagerank(s: SparkSession, d: str) -> DataFrame:
+    """Thirty rounds of ranks: a message an edge and round, and all mass stays where every vertex has out-edges."""
+    rows = []
+    for name, g in {"flow": G.user_flow(s, d), "trade": G.nation_trade(s, d)}.items():
+        r = A.pagerank_run(g, 30)
+        rows.append((name, r.rounds, total(r.stats, "sent"), *r.vertices.agg(F.round(F.sum("rank"), 6)).first()))
+    return s.createDataFrame(rows, "graph string, rounds long, messages long, mass double")
+
+
+def w_matching(s: SparkSession, d: str, seeds: tuple = (1, 2), most_edges: int = 200_000) -> DataFrame:
+    """Random maximal matchings beside the largest one (found on the driver, for graphs of at most `most_edges`)."""
+    g, rows = G.customer_supplier(s, d), []
+    pairs = [tuple(r) for r in g.edges.select("src", "dst").limit(most_edges + 1).collect()]
+    if len(pairs) > most_edges:
+        raise ValueError("too many edges for the largest matching on one machine")
+    best = largest_matching(pairs)
+    for seed in seeds:
+        found = B.bipartite_matching(g, seed)[0].persist()
+        n, check = found.count(), B.check_matching(g, found).first()
+        rows.append((seed, 2 * n >= best and n <= best, *(check[c] for c in ("duplicates", "no_edge", "augmentable"))))
+        found.unpersist()
+    return s.createDataFrame(rows, "seed long, within_half boolean, duplicates long, no_edge long, augmentable long")
+
+
+def w_semi(s: SparkSession, d: str, factors: tuple = (0.0, 0.5, 1.0)) -> DataFrame:
+    """Semi-clusters for growing weight of the boundary: best scores fall, and all scores agree with their recomputation."""
+    g, out = G.doc_similarity(s, d), None
+    for f in factors:
+        found = C.semi_clusters(g, 2, 3, f, 3).persist()
+        one = M.check_scores(g, found, f).select(F.lit(float(f)).alias("factor"), "clusters", F.round("error", 6).alias("error")).crossJoin(found.where("size(members) > 1").agg(F.round(F.max("score"), 6).alias("best")))
+        out = one if out is None else out.union(one)
+    return out
+
+
+def w_mutations(s: SparkSession, d: str) -> DataFrame:
+    """Vertices and edges after contraction by source, after all but forest edges go, and after removals and additions."""
+    g = G.doc_similarity(s, d)
+    docs = G.table(s, d, "documents").select(F.col("doc_id").alias("id"), F.col("source").alias("label"))
+    forest = C.spanning_forest(g).select("src", "dst")
+    both = forest.union(forest.select("dst", "src"))
+    tree = T.apply_mutations(g, T.Mutations(remove_edges=g.edges.select("src", "dst").join(both, ["src", "dst"], "left_anti")))
+    flow = G.user_flow(s, d)
+    changed = T.apply_mutations(flow, T.Mutations(remove_vertices=flow.vertices.where("id % 10 = 3"), add_vertices=s.createDataFrame([(-1,), (-1,)], "id long"), add_edges=s.createDataFrame([(-1, 0, 5), (-9, 0, 5)], "src long, dst long, w long")))
+    rows = [(n, x.vertices.count(), x.edges.count()) for n, x in (("contracted", T.contract(g, docs)), ("forest edges", tree), ("removed and added", changed))]
+    return s.createDataFrame(rows, "step string, vertices long, edges long")
+
+
+def w_missing(s: SparkSession, d: str) -> DataFrame:
+    """What each policy makes of messages to pages that do not exist."""
+    g, rows = G.page_links(s, d), []
+    named = PropertyGraph(g.vertices.select("id", F.lit(1).cast("long").alias("value")), g.edges, g.num_parts)
+    for policy in ("drop", "create", "prune_edge"):
+        r = A.flood(named, "value", True, on_missing=policy)
+        rows.append((policy, r.vertices.count(), total(r.stats, "sent")))
+    return s.createDataFrame(rows, "policy string, vertices long, messages long")
+
+
+def w_chain(s: SparkSession, d: str) -> DataFrame:
+    """Path-shaped graphs: a round a step, at most one vertex awake in each chain."""
+    g = G.dialogue_chain(s, d)
+    r = A.sssp_run(g, None, sources=F.col("id").endswith(":0"))
+    return s.createDataFrame([(r.rounds, total(r.stats, "sent"), max(x["senders"] for x in r.stats))], "rounds long, messages long, most_senders long")
+
+
 def queries() -> dict:
-    return {f.__name__: f for f in (w_tree_sizes, w_lognormal_sizes, w_combiner, w_delta, w_delta_distances, w_chained, w_st, w_recovery, w_placement, w_dense, w_partitions, w_profile)}
+    return {f.__name__: f for f in (w_tree_sizes, w_lognormal_sizes, w_combiner, w_delta, w_delta_distances, w_chained, w_st, w_recovery, w_placement, w_dense, w_partitions, w_profile,
+                                    w_max_flood, w_pagerank, w_matching, w_semi, w_mutations, w_missing, w_chain)}
