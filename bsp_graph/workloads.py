@@ -180,7 +180,7 @@ def w_matching(s: SparkSession, d: str, seeds: tuple = (1, 2), most_edges: int =
 
 
 def w_semi(s: SparkSession, d: str, factors: tuple = (0.0, 0.5, 1.0)) -> DataFrame:
-    """Semi-clusters for growing weight of the boundary: best scores fall, and all scores agree with their recomputation."""
+    """Semi-clusters for growing weight of the boundary: the best score of each, and how far scores are from their recomputation."""
     g, out = G.doc_similarity(s, d), None
     for f in factors:
         found = C.semi_clusters(g, 2, 3, f, 3).persist()
