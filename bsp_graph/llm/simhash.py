@@ -17,7 +17,10 @@ text has CELLS positional bytes, each taken from the least value of its distinct
 posts the texts that agree in the ROWS least values of one of BANDS places (at similarity 0.8, one list at least is
 shared with a probability above 0.998), the shared positional bytes of its pairs are tallied, and pairs that reach the
 count for the similarity less three standard errors (0.035 each at 0.8, for 128 bytes) are linked, again as a spanning
-forest, of the highest counts first; its links are then verified on the whole sets of shingles. Both kinds of links
+forest, of the highest counts first; its links are then verified on the whole sets of shingles. A tree of the forest of
+which every link holds joins all its pairs. A tree with a link that does not hold is done again from the whole sets of all
+its members: each of its tallied pairs counts only if it is similar, and only then the links are thinned, so no pair is
+lost by way of a false one. Texts with the same set of shingles are one member and are always linked. Both kinds of links
 make the components. Texts without shingles have no cells.
 
 Defined cases: null and empty texts have the fingerprint 0 and link with each other like any others; texts shorter than
@@ -89,6 +92,10 @@ def cells(h: np.ndarray) -> tuple[bytes | None, list[int] | None]:
     return (least & np.uint32(0xFF)).astype(np.uint8).tobytes(), keys.tolist()
 
 
+def set_hash(h: np.ndarray) -> int | None:
+    return int(np.uint64(xxhash.xxh64_intdigest(np.unique(h).tobytes(), 42)).view(np.int64)) if len(h) else None
+
+
 def fingerprints(docs: DataFrame, words: int = WORDS, column: str = "fp") -> DataFrame:
     """`docs` with the fingerprint of each text."""
 
@@ -103,7 +110,7 @@ def fingerprints(docs: DataFrame, words: int = WORDS, column: str = "fp") -> Dat
 
 
 def sketches(docs: DataFrame, words: int) -> DataFrame:
-    """`docs` with the fingerprint, the positional bytes and the keys of each text."""
+    """`docs` with the fingerprint, a hash of the set of shingles, the positional bytes and the keys of each text."""
 
     def make():
         def run(texts):
@@ -111,12 +118,12 @@ def sketches(docs: DataFrame, words: int) -> DataFrame:
             for t in texts:
                 if t not in memory:
                     h = hashes(t, words)
-                    memory[t] = (majority(h), *cells(h))
-            return [[memory[t][i] for t in texts] for i in range(3)]
+                    memory[t] = (majority(h), set_hash(h), *cells(h))
+            return [[memory[t][i] for t in texts] for i in range(4)]
 
         return run
 
-    return append(docs, make, [T.StructField("fp", T.LongType()), T.StructField("cells", T.BinaryType()), T.StructField("keys", T.ArrayType(T.LongType()))])
+    return append(docs, make, [T.StructField("fp", T.LongType()), T.StructField("shingles", T.LongType()), T.StructField("cells", T.BinaryType()), T.StructField("keys", T.ArrayType(T.LongType()))])
 
 
 def masks(distance: int) -> list[int]:
@@ -155,12 +162,13 @@ def close_bits(distance: int):
 
 
 def shared_bytes(levels: list[int]):
-    """Spanning forest of the pairs that share the last of `levels` positional bytes, by way of the pairs that share more where there are such."""
+    """Spanning forest of the pairs that share the last of `levels` positional bytes, by way of the pairs that share more where there are such.
 
-    def links(fps: np.ndarray, bodies: np.ndarray) -> tuple[np.ndarray, np.ndarray]:
-        if (fps == fps[0]).all():
-            return fps[:0], fps[:0]
-        root = list(range(len(fps)))
+    Each link has a hash of all members of its tree, so trees of the same members in other lists have the same.
+    """
+
+    def links(sets: np.ndarray, bodies: np.ndarray) -> tuple[np.ndarray, np.ndarray, np.ndarray]:
+        root = list(range(len(sets)))
 
         def find(v):
             while root[v] != v:
@@ -170,27 +178,57 @@ def shared_bytes(levels: list[int]):
 
         left, right = [], []
         for least in levels:
-
-            def near(at, free, least=least):
-                out = np.empty(len(free), bool)
-                for lo in range(0, len(free), 65536):
-                    out[lo : lo + 65536] = (bodies[free[lo : lo + 65536]] == bodies[at]).sum(1) >= least
-                return out
-
-            for x, y in zip(*forest(len(fps), near)):
+            for x, y in zip(*forest(len(sets), lambda at, free, least=least: tallied(bodies, at, free, least))):
                 u, v = find(x), find(y)
                 if u != v:
                     root[u] = v
                     left.append(x)
                     right.append(y)
-        return fps[left], fps[right]
+        members: dict[int, set[int]] = {}
+        for x, y in zip(left, right):
+            members.setdefault(find(x), set()).update((x, y))
+        names = {k: xxhash.xxh64_intdigest(np.sort(sets[list(v)]).tobytes(), 42) for k, v in members.items()}
+        return sets[left], sets[right], np.array([names[find(x)] for x in left], np.uint64).view(np.int64)
+
+    return links
+
+
+def tallied(bodies: np.ndarray, at: int, free: np.ndarray, least: int) -> np.ndarray:
+    """Which of `free` share at least so many positional bytes with the member `at`."""
+    out = np.empty(len(free), bool)
+    for lo in range(0, len(free), 65536):
+        out[lo : lo + 65536] = (bodies[free[lo : lo + 65536]] == bodies[at]).sum(1) >= least
+    return out
+
+
+def similar_sets(least: int, similarity: float):
+    """Spanning forest of the pairs that share so many positional bytes and have the Jaccard similarity; a body is a text's cells and then its distinct hashes."""
+
+    def links(sets: np.ndarray, bodies: np.ndarray) -> tuple[np.ndarray, np.ndarray]:
+        bytes_ = np.frombuffer(b"".join(x[:CELLS] for x in bodies), np.uint8).reshape(-1, CELLS)
+        sizes = np.array([len(x) - CELLS for x in bodies]) // 8
+        known, number = np.unique(np.concatenate([np.frombuffer(x, np.uint64, offset=CELLS) for x in bodies]), return_inverse=True)
+        parts = np.split(number.reshape(-1).astype(np.int32), np.cumsum(sizes)[:-1])
+        mark = np.zeros(len(known), bool)
+
+        def near(at, free):
+            out = tallied(bytes_, at, free, least)
+            mark[parts[at]] = True
+            for k in np.nonzero(out)[0].tolist():
+                both = np.count_nonzero(mark[parts[free[k]]])
+                out[k] = both >= similarity * (sizes[at] + sizes[free[k]] - both)
+            mark[parts[at]] = False
+            return out
+
+        x, y = forest(len(sets), near)
+        return sets[x], sets[y]
 
     return links
 
 
-def _link_lists(within: Callable):
-    """Links of every list (rows of equal place and key, side by side) by `within`; a list may run over batches."""
-    schema = pa.schema([("a", pa.int64()), ("b", pa.int64())])
+def _link_lists(within: Callable, names: tuple[str, ...] = ("a", "b"), uneven: bool = False):
+    """Links of every list (rows of equal place and key, side by side) by `within`; a list may run over batches. `uneven`: bodies differ in length."""
+    schema = pa.schema([(n, pa.int64()) for n in names])
 
     def found(columns: list[np.ndarray], last: bool):
         place, key = columns[:2]
@@ -198,7 +236,14 @@ def _link_lists(within: Callable):
         ends = np.concatenate([starts[1:], [len(place)]])
         keep = len(place) if last else int(starts[-1])
         parts = [within(columns[2][i:j], columns[3][i:j]) for i, j in zip(starts.tolist(), ends.tolist()) if j - i > 1 and j <= keep]
-        return [np.concatenate(x) if parts else np.zeros(0, np.int64) for x in (zip(*parts) if parts else ((), ()))], keep
+        return [np.concatenate(x) for x in zip(*parts)] if parts else [np.zeros(0, np.int64) for _ in names], keep
+
+    def bodies(column: pa.Array) -> np.ndarray:
+        if uneven:
+            out = np.empty(len(column), object)
+            out[:] = column.to_pylist()
+            return out
+        return np.frombuffer(b"".join(column.to_pylist()), np.uint8).reshape(len(column), -1)
 
     def run(batches: Iterable[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         waiting: list[list[np.ndarray]] = []  # rows from the start of a list that may go on in the next batch
@@ -206,18 +251,18 @@ def _link_lists(within: Callable):
             if not batch.num_rows:
                 continue
             now = [batch.column(i).to_numpy(zero_copy_only=False) for i in range(3)]
-            now.append(np.frombuffer(b"".join(batch.column(3).to_pylist()), np.uint8).reshape(batch.num_rows, -1) if batch.num_columns > 3 else now[2])
+            now.append(bodies(batch.column(3)) if batch.num_columns > 3 else now[2])
             waiting.append(now)
             if now[0][0] == now[0][-1] and now[1][0] == now[1][-1] and now[0][0] == waiting[0][0][-1] and now[1][0] == waiting[0][1][-1]:
                 continue
-            (a, b), keep = found(joined := [np.concatenate(x) for x in zip(*waiting)], last=False)
+            links, keep = found(joined := [np.concatenate(x) for x in zip(*waiting)], last=False)
             waiting = [[x[keep:] for x in joined]]
-            if len(a):
-                yield pa.RecordBatch.from_arrays([pa.array(a, pa.int64()), pa.array(b, pa.int64())], schema=schema)
+            if len(links[0]):
+                yield pa.RecordBatch.from_arrays([pa.array(x, pa.int64()) for x in links], schema=schema)
         if waiting:
-            (a, b), _ = found([np.concatenate(x) for x in zip(*waiting)], last=True)
-            if len(a):
-                yield pa.RecordBatch.from_arrays([pa.array(a, pa.int64()), pa.array(b, pa.int64())], schema=schema)
+            links, _ = found([np.concatenate(x) for x in zip(*waiting)], last=True)
+            if len(links[0]):
+                yield pa.RecordBatch.from_arrays([pa.array(x, pa.int64()) for x in links], schema=schema)
 
     return run
 
@@ -229,25 +274,43 @@ def links(fps: DataFrame, distance: int = DISTANCE, column: str = "fp") -> DataF
     return _linked(posted, close_bits(distance))
 
 
-def similar_links(texts: DataFrame, similarity: float) -> DataFrame:
-    """(a, b) with a < b: links between the fingerprints of similar texts, from rows of fp, cells and keys."""
+def similar_links(rows: DataFrame, docs: DataFrame, words: int, similarity: float) -> DataFrame:
+    """(a, b) of fingerprints: links that join those of all texts tallied as near and of the Jaccard similarity; `rows` are the sketches of `docs`."""
     error = (similarity * (1 - similarity) / CELLS) ** 0.5
-    posted = texts.where("cells IS NOT NULL").select("fp", "cells", F.posexplode("keys").alias("place", "key")).select("place", "key", "fp", "cells")
-    return _linked(posted, shared_bytes([math.ceil(CELLS * (similarity + k * error)) for k in (2, 1, 0, -1, -2, -3)]))
-
-
-def verified(edges: DataFrame, docs: DataFrame, classes: DataFrame, words: int, similarity: float) -> DataFrame:
-    """Links of which the texts (one of each fingerprint) have the Jaccard similarity of their distinct shingles."""
-    edges = cut(edges)
-    ends = edges.select(F.col("a").alias("fp")).union(edges.select("b")).distinct()
-    chosen = ends.join(classes, "fp").select("fp", F.col("one.doc_id").alias("d2"), F.col("one.text_hash").alias("t2"))
-    texts = docs.join(chosen, F.col("doc_id").eqNullSafe(F.col("d2")) & (F.col("text_hash") == F.col("t2"))).select("fp", "text")
+    levels = [math.ceil(CELLS * (similarity + k * error)) for k in (2, 1, 0, -1, -2, -3)]
+    rows = rows.where("shingles IS NOT NULL")
+    different = rows.select("shingles", "cells", "keys").distinct()
+    posted = different.select(F.col("shingles").alias("member"), "cells", F.posexplode("keys").alias("place", "key")).select("place", "key", "member", "cells")
+    tried = cut(_linked(posted, shared_bytes(levels), ("a", "b", "tree")))
+    ends = tried.select(F.col("a").alias("shingles")).union(tried.select("b")).distinct()
+    one = rows.join(ends, "shingles", "left_semi").groupBy("shingles").agg(F.min("cells").alias("cells"), F.min(F.struct("doc_id", "text_hash")).alias("one"))
+    chosen = one.select("shingles", "cells", F.col("one.doc_id").alias("d2"), F.col("one.text_hash").alias("t2"))
+    texts = docs.join(chosen, F.col("doc_id").eqNullSafe(F.col("d2")) & (F.col("text_hash") == F.col("t2"))).select("shingles", "cells", "text")
 
     def make():
         return lambda found: [[np.unique(hashes(t, words)).tobytes() for t in found]]
 
-    sets = cut(append(texts, make, [T.StructField("hashes", T.BinaryType())]).select("fp", "hashes").dropDuplicates(["fp"]))
-    pairs = edges.join(sets.select(F.col("fp").alias("a"), F.col("hashes").alias("x")), "a").join(sets.select(F.col("fp").alias("b"), F.col("hashes").alias("y")), "b").select("a", "b", "x", "y")
+    sets = cut(append(texts, make, [T.StructField("hashes", T.BinaryType())]).select("shingles", "cells", "hashes").dropDuplicates(["shingles"]))
+    good = cut(verified(tried.select("a", "b").distinct(), sets, similarity))
+    # Trees with a link that does not hold, once more and from the whole sets of their members.
+    open_trees = tried.join(good, ["a", "b"], "left_anti").select("tree").distinct()
+    again = tried.join(open_trees, "tree", "left_semi")
+    members = again.select("tree", F.col("a").alias("shingles")).union(again.select("tree", "b")).distinct()
+    whole = members.join(sets, "shingles").select(F.lit(0).alias("place"), F.col("tree").alias("key"), F.col("shingles").alias("member"), F.concat("cells", "hashes").alias("body"))
+    good = good.union(_linked(whole, similar_sets(levels[-1], similarity), uneven=True)).distinct()
+    # Back to fingerprints; a set has several where shingles are repeated in some of its texts.
+    has = rows.select("shingles", "fp").distinct()
+    least = has.groupBy("shingles").agg(F.min("fp").alias("least"), F.max("fp").alias("most"))
+    same = has.join(least.where("least < most"), "shingles").select(F.col("least").alias("a"), F.col("fp").alias("b"))
+    at = lambda c, n: least.select(F.col("shingles").alias(c), F.col("least").alias(n))
+    named = good.join(at("a", "x"), "a").join(at("b", "y"), "b").select(F.least("x", "y").alias("a"), F.greatest("x", "y").alias("b"))
+    return named.union(same).where("a < b").distinct()
+
+
+def verified(edges: DataFrame, sets: DataFrame, similarity: float) -> DataFrame:
+    """Links of which the sets have the Jaccard similarity."""
+    side = lambda c, n: sets.select(F.col("shingles").alias(c), F.col("hashes").alias(n))
+    pairs = edges.join(side("a", "x"), "a").join(side("b", "y"), "b").select("a", "b", "x", "y")
 
     def similar(batches):
         for batch in batches:
@@ -261,9 +324,10 @@ def verified(edges: DataFrame, docs: DataFrame, classes: DataFrame, words: int,
     return pairs.mapInArrow(similar, "a long, b long")
 
 
-def _linked(posted: DataFrame, within: Callable) -> DataFrame:
+def _linked(posted: DataFrame, within: Callable, names: tuple[str, ...] = ("a", "b"), uneven: bool = False) -> DataFrame:
     lists = posted.repartition("place", "key").sortWithinPartitions("place", "key")
-    return lists.mapInArrow(_link_lists(within), "a long, b long").select(F.least("a", "b").alias("a"), F.greatest("a", "b").alias("b")).where("a < b").distinct()
+    found = lists.mapInArrow(_link_lists(within, names, uneven), ", ".join(f"{n} long" for n in names))
+    return found.select(F.least("a", "b").alias("a"), F.greatest("a", "b").alias("b"), *names[2:]).where("a < b").distinct()
 
 
 def components(edges: DataFrame) -> DataFrame:
@@ -295,11 +359,11 @@ def near_duplicates(docs: DataFrame, words: int = WORDS, distance: int = DISTANC
     if similarity is None:
         rows = cut(fingerprints(keyed, words).select("doc_id", "text_hash", "fp"))
     else:
-        rows = cut(sketches(keyed, words).select("doc_id", "text_hash", "fp", "cells", "keys"))
-    classes = cut(rows.groupBy("fp").agg(F.min("doc_id").alias("least"), F.min(F.struct("doc_id", "text_hash")).alias("one")))
+        rows = cut(sketches(keyed, words).select("doc_id", "text_hash", "fp", "shingles", "cells", "keys"))
+    classes = cut(rows.groupBy("fp").agg(F.min("doc_id").alias("least")))
     edges = links(classes, distance)
     if similarity is not None:
-        edges = edges.union(verified(similar_links(rows.select("fp", "cells", "keys").distinct(), similarity), keyed, classes, words, similarity)).distinct()
+        edges = edges.union(similar_links(rows, keyed, words, similarity)).distinct()
     nodes = components(edges)
     joined = classes.join(nodes, F.col("fp") == F.col("node"))
     best = joined.groupBy("root").agg(F.min("least").alias("best"))

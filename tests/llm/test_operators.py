@@ -298,6 +298,29 @@ def test_similar_texts_of_one_very_large_list(spark):
     assert (got[9000], got[9001], got[9002]) == (9000, 9000, 9002)
 
 
+def test_pairs_within_a_large_templated_family_link(spark):
+    # a common text in all, so that nearly all its pairs are tallied as near, and pairs of the family at 0.8 or more
+    r = random.Random(11)
+    common = prose(261, 40).split()
+    texts, pairs = {}, 150
+    for g in range(pairs):
+        own = [f"own{g}x{r.randrange(10**6)}" for _ in range(14)]
+        for k in (0, 1):
+            texts[2 * g + k] = " ".join([*common, *own, *[f"end{g}y{k}z{i}" for i in range(29)]])
+    df = spark.createDataFrame(list(texts.items()), "doc_id long, text string").repartition(4)
+    true = [(a, b) for a in texts for b in texts if a < b and jaccard(texts[a], texts[b]) >= 0.8]
+    assert true == [(2 * g, 2 * g + 1) for g in range(pairs)] and 0.7 < jaccard(texts[0], texts[2]) < 0.77
+    got = {x["doc_id"]: x["component_id"] for x in simhash.near_duplicates(df, 5, 0, 0.8).collect()}
+    assert sum(got[a] == got[b] for a, b in true) >= 0.98 * pairs and len(set(got.values())) >= pairs
+
+
+def test_texts_of_one_set_of_shingles_link(spark):
+    base = prose(60, 41).split()
+    texts = [(1, " ".join(base)), (2, " ".join(base * 3)), (3, "  ".join(base).upper()), (4, prose(60, 42))]
+    got = {x["doc_id"]: x["component_id"] for x in simhash.near_duplicates(spark.createDataFrame(texts, "doc_id long, text string"), 1, 0, 0.8).collect()}
+    assert got == {1: 1, 2: 1, 3: 1, 4: 4}
+
+
 @pytest.mark.parametrize("distance", [2, 4])
 def test_links_equal_all_pairs(spark, distance):
     r = random.Random(distance)
