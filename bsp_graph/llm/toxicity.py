@@ -7,7 +7,10 @@ use. A token is matched if the automaton ends in an accepting state: distance 0,
 tells quotation (quotation marks, verbs of saying) from abuse (second person, insults repeated). A logistic curve over
 the counts, fitted on labelled rows, gives the score.
 
-The lexicon is the fixed word list below and words learned from the labelled sample (between many different neighbours in toxic texts, and in no clean text; matched without edits).
+The lexicon is the fixed word list below, all of it, and words learned from the labelled sample (between many different
+neighbours in toxic texts, and several times as frequent there; matched without edits). Each form of a word has a worth
+from 0 to 1 by its rates in toxic and clean texts, occurrences in quotation left out; listed words, and near forms by way
+of their word, start as abusive and lose worth by evidence only, so a mislabelled or quoting text switches nothing off.
 Fitting takes at most `rows` labelled documents of up to `max_chars` characters (bounded, on the driver). Scoring takes
 all tokens of whole texts.
 
@@ -18,6 +21,7 @@ repeated rows score alike; without both labels in the sample the score is 0; an
 from __future__ import annotations
 
 import re
+from collections import Counter
 
 import numpy as np
 from pyspark.sql import DataFrame
@@ -29,6 +33,8 @@ from .common import append, crc_mod, fit_logistic, labelled_sample
 SAMPLE_ROWS, SAMPLE_CHARS = 8000, 60_000
 WINDOW = 6
 REMEMBERED = 300_000
+# What a listed word is taken for before any evidence, and the least worth of a learned word.
+PRIOR, LEARNED = 0.95, 0.8
 
 # Abusive words.
 LEXICON = (
@@ -149,59 +155,98 @@ def context(tokens: list[str], at: int) -> tuple[bool, bool]:
     return (marks and closed) or not REPORTS.isdisjoint(around), not ADDRESS.isdisjoint(around)
 
 
-def features(memory: Tokens, text: str | None) -> list[float]:
-    """Counts (as logarithms) of plain, near, quoted and addressing matches, and their density."""
+def features(memory: Tokens, text: str | None, worth: dict[str, float]) -> list[float]:
+    """Amounts (as logarithms) of plain, near, quoted and addressing matches, each match by its worth."""
     tokens = (text or "").lower().split()
     hits = [i for i, m in enumerate(map(memory.__getitem__, tokens)) if m]
     if not hits:
         return [0.0] * 6
-    exact = near = quoted = address = 0
+    exact = near = quoted = address = most_exact = most_near = 0.0
     for i in hits:
+        edits, word = memory[tokens[i]]
+        v = worth.get(tokens[i].strip(_EDGE), worth.get(word, 1.0))
+        if not v:
+            continue
         q, a = context(tokens, i)
-        quoted += q
-        address += a and not q
-        if not q:
-            exact += memory[tokens[i]][0] == 0
-            near += memory[tokens[i]][0] > 0
-    return [float(exact > 0), np.log1p(exact), float(near > 0 and not exact), np.log1p(near), np.log1p(quoted) * (not exact), np.log1p(address)]
+        if q:
+            quoted += v
+            continue
+        address += v * a
+        if edits:
+            near, most_near = near + v, max(most_near, v)
+        else:
+            exact, most_exact = exact + v, max(most_exact, v)
+    return [most_exact, np.log1p(exact), most_near * (not exact), np.log1p(near), np.log1p(quoted) * (not exact), np.log1p(address)]
 
 
-def learn_words(sample: list[tuple[str, int]], contexts: int = 5) -> tuple[list[str], frozenset]:
-    """Words that toxic texts use between at least `contexts` different neighbours and clean texts never use; and the words of clean texts.
+def learn_words(sample: list[tuple[str, int]], contexts: int = 5) -> list[str]:
+    """Words that toxic texts use between at least `contexts` different neighbours, and at twice the rate of clean texts or more.
 
     Neighbours, not texts, are counted, as copies of one text say nothing about its words.
     """
-    toxic, clean = {}, set()
+    around, seen = {}, (Counter(), Counter())
     for t, y in sample:
         words = [w.strip(_EDGE) for w in t.lower().split()]
+        seen[y].update(set(words))
         if not y:
-            clean.update(words)
             continue
         for a, w, b in zip([""] + words, words, words[1:] + [""]):
             if len(w) > 3 and w.isalpha():
-                toxic.setdefault(w, (set(), set()))
-                toxic[w][0].add(a)
-                toxic[w][1].add(b)
-    return sorted(w for w, (a, b) in toxic.items() if w not in clean and min(len(a), len(b)) >= contexts), frozenset(clean)
+                around.setdefault(w, (set(), set()))
+                around[w][0].add(a)
+                around[w][1].add(b)
+    toxic = sum(y for _, y in sample)
+    clean = len(sample) - toxic
+    return sorted(w for w, (a, b) in around.items() if min(len(a), len(b)) >= contexts and seen[1][w] * clean >= 2 * seen[0][w] * toxic)
+
+
+def worths(memory: Tokens, sample: list[tuple[str, int]], listed: list[str]) -> dict[str, float]:
+    """Worth of every listed word and of every matched form of the sample: by how much its rate in toxic texts, out of quotation, exceeds that in clean ones."""
+    seen, base = (Counter(), Counter()), {w: w for w in listed}
+    for t, y in sample:
+        tokens = t.lower().split()
+        forms = set()
+        for i, m in enumerate(map(memory.__getitem__, tokens)):
+            if m:
+                form = tokens[i].strip(_EDGE)
+                base[form] = m[1]
+                if form not in forms and not context(tokens, i)[0]:
+                    forms.add(form)
+        seen[y].update(forms)
+    toxic = sum(y for _, y in sample)
+    clean = len(sample) - toxic
+
+    def worth(form: str, before: float) -> float:
+        """`before`: what the form is taken for without evidence, which weighs as two texts do."""
+        a = (seen[1][form] + 2 * before) / (toxic + 2)
+        b = (seen[0][form] + 2 * (1 - before)) / (clean + 2)
+        return max(0.0, (a - b) / (a + b))
+
+    known = set(listed)
+    out = {w: worth(w, PRIOR if w in known else 0.5) for w in {*known, *base.values()}}
+    return out | {f: worth(f, 0.5 + (PRIOR - 0.5) * out[w]) for f, w in base.items() if f != w}
 
 
 def fit(sample: list[tuple[str, int]], lexicon: list[str] = LEXICON) -> dict:
     if len({y for _, y in sample}) < 2:
         return {}
-    learned, clean = learn_words(sample)
-    listed = [w for w in lexicon if w not in clean]  # a listed word that clean texts use says nothing here
+    listed, candidates = list(lexicon), learn_words(sample)
+    known = set(listed)
+    found = worths(Tokens(Matcher([], candidates), frozenset()), sample, []) if candidates else {}
+    learned = [w for w in candidates if w not in known and found.get(w, 0.0) >= LEARNED]
     matcher = Matcher(listed, learned)
-    near_clean = frozenset(w for w in clean if matcher.match(w))
-    memory = Tokens(matcher, near_clean)
-    x = np.array([features(memory, t) for t, _ in sample])
+    worth = worths(Tokens(matcher, frozenset()), sample, listed)
+    none = frozenset(w for w, v in worth.items() if not v)  # near forms of no worth are ordinary words
+    memory = Tokens(matcher, none)
+    x = np.array([features(memory, t, worth) for t, _ in sample])
     y = np.array([y for _, y in sample])
     # Prior evidence, so that rare kinds of match keep their meaning: one plain, near or addressing match speaks for abuse.
     prior = np.array([[1, np.log(2), 0, 0, 0, 0], [0, 0, 1, np.log(2), 0, 0], [1, np.log(2), 0, 0, 0, np.log(2)]] * 3)
-    return {"listed": listed, "learned": learned, "exempt": near_clean, "curve": fit_logistic(np.vstack([x, prior]), np.concatenate([y, np.ones(9)]), l2=1e-4)}
+    return {"listed": listed, "learned": learned, "exempt": none, "worth": worth, "curve": fit_logistic(np.vstack([x, prior]), np.concatenate([y, np.ones(9)]), l2=1e-4)}
 
 
 def score_texts(model: dict, texts: list[str | None], memory: Tokens) -> np.ndarray:
-    x = np.array([features(memory, t) for t in texts], float).reshape(-1, 6)
+    x = np.array([features(memory, t, model["worth"]) for t in texts], float).reshape(-1, 6)
     return 1 / (1 + np.exp(-np.clip(x @ model["curve"][:-1] + model["curve"][-1], -30, 30)))
 
 

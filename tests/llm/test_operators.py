@@ -107,6 +107,20 @@ def test_toxicity(docs, labels, empty):
     assert toxicity.predictions(empty, labels).count() == 0
 
 
+def test_toxicity_with_clean_quoting_and_mislabelled_texts():
+    say = ["you stupid idiot", "you are a worthless moron", "what an idiot you are", "shut up you pathetic moron"]
+    quote = ["the report quoted the word \"idiot\" from the letter", "they wrote \"moron\" on the wall", "she said the word \"stupid\" was unkind"]
+    sample = [(prose(20, i) + " " + say[i % 4] + " " + prose(20, 1000 + i), 1) for i in range(40)]
+    sample += [(prose(20, 2000 + i) + (" " + quote[i % 3] + " " + prose(20, 3000 + i) if i % 2 else ""), 0) for i in range(160)]
+    sample += [(prose(20, 4000) + " you stupid idiot, you worthless moron " + prose(20, 4001), 0)]  # a wrong label
+    model = toxicity.fit(sample)
+    assert set(model["listed"]) == set(toxicity.LEXICON)
+    memory = toxicity.Tokens(toxicity.Matcher(model["listed"], model["learned"]), model["exempt"])
+    abuse = [prose(20, 5000 + i) + " " + x + " " + prose(20, 6000 + i) for i, x in enumerate([*say, "you are an idiot", "you id1ot", "you mooron"])]
+    quoting = [prose(20, 7000 + i) + " " + x + " " + prose(20, 8000 + i) for i, x in enumerate(quote)]
+    assert (toxicity.score_texts(model, abuse, memory) > 0.5).all() and (toxicity.score_texts(model, quoting, memory) < 0.5).all()
+
+
 def test_lm_scores_equal_brute_force(docs, rows, empty):
     from collections import Counter
 
