@@ -26,8 +26,11 @@ SQL_PAIRS = """pairs AS (SELECT a.user_id AS src, b.user_id AS dst FROM (
   JOIN (SELECT *, json_extract_string(props, '$.k')::BIGINT AS k, epoch_us(ts) // 3600000000 AS h FROM events) b ON a.k = b.k AND a.h = b.h AND a.user_id <> b.user_id)"""
 
 
-def event_stream(spark: SparkSession, path: str, files_a_batch: int = 1, late: str = "10 minutes") -> DataFrame:
-    """Events as they arrive, once each: repeated ids within the watermark are dropped."""
+def event_stream(spark: SparkSession, path: str, files_a_batch: int = 1, late: str | None = "10 minutes") -> DataFrame:
+    """Events as they arrive, once each: repeated ids within the watermark are dropped, and so are rows older than it.
+
+    Without `late`, ids are kept as state for good and rows count whenever they come, whatever the order of the files.
+    """
     types = dict(spark.read.parquet(path).dtypes)
     raw = spark.readStream.schema(", ".join(f"{c} {t}" for c, t in types.items())).option("maxFilesPerTrigger", files_a_batch)
     if path.rsplit("/", 1)[-1] in (f.rsplit("/", 1)[-1] for f in spark.read.parquet(path).inputFiles()):
@@ -35,7 +38,7 @@ def event_stream(spark: SparkSession, path: str, files_a_batch: int = 1, late: s
         path, name = path.rsplit("/", 1)
         raw = raw.option("pathGlobFilter", name)
     e = raw.parquet(path).withColumn("ts", F.col("ts").cast("timestamp"))
-    return e.withWatermark("ts", late).dropDuplicatesWithinWatermark(["event_id"])
+    return e.withWatermark("ts", late).dropDuplicatesWithinWatermark(["event_id"]) if late else e.dropDuplicates(["event_id"])
 
 
 def pairs_of(events: DataFrame) -> DataFrame:
@@ -80,14 +83,14 @@ def drain(stream: DataFrame, folder: str, mode: str, each) -> None:
 
 
 def replay(spark: SparkSession, sf_dir: str, what: str) -> DataFrame:
-    """Reads `events` as a stream of one file a batch, and gives the result at its end.
+    """Reads `events` as a stream of one file a batch, in any order of time, and gives the result at its end.
 
     flow     edge weights: every batch's events are kept, the pairs are of all that were kept
     windows  hourly windows; those still open at the end are closed from the kept events
     degrees  per-vertex state, the last row of each vertex
     """
     path, folder = f"{sf_dir}/events.parquet", _folder(spark)
-    stream = event_stream(spark, path)
+    stream = event_stream(spark, path, late=None)
 
     def keep(batch: DataFrame, number: int) -> None:
         batch.write.mode("overwrite").parquet(f"{folder}/rows/batch={number}")  # a repeated batch replaces itself

@@ -92,6 +92,21 @@ def test_stream_drops_repeats_and_goes_on(spark, tmp_path):
     assert sorted(seen) == [1, 2, 3, 4]
 
 
+@pytest.mark.parametrize("what", ["flow", "windows", "degrees"])
+def test_replay_counts_files_that_are_not_in_time_order(spark, tmp_path, what):
+    rows = [(i, i * 60, i % 7, float(i % 5), f'{{"k": {i % 3}}}') for i in range(600)]
+    for n, part in enumerate((rows[400:], rows[:200], rows[200:400] + rows[:3])):
+        df = spark.createDataFrame(part, "event_id long, at long, user_id long, value double, props string").withColumn("ts", F.timestamp_seconds(F.col("at") + 1_704_067_200)).drop("at")
+        df.coalesce(1).write.mode("append" if n else "overwrite").parquet(f"{tmp_path}/events.parquet")
+    once = spark.read.parquet(f"{tmp_path}/events.parquet").dropDuplicates(["event_id"])
+    want = {
+        "flow": lambda: E.pairs_of(once).groupBy("src", "dst").agg(F.count(F.lit(1)).alias("w")),
+        "windows": lambda: E.hourly(once),
+        "degrees": lambda: once.groupBy(F.col("user_id").alias("id")).agg(F.count(F.lit(1)).alias("events"), F.max("event_id").alias("latest")),
+    }[what]()
+    assert sorted(map(tuple, E.replay(spark, str(tmp_path), what).collect())) == sorted(map(tuple, want.collect())) != []
+
+
 def test_warm_components_equal_cold_ones(spark):
     before = spark.createDataFrame([(i, i) for i in range(6)], "id long, component long")
     one = E.warm_components(before, spark.createDataFrame([(0, 1), (4, 5)], "src long, dst long"), 3)
