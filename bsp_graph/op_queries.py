@@ -77,6 +77,7 @@ def ops_hosts(s, d):
 
 
 def ops_adjacency(s, d):
+    """One row a vertex, and for hubs one for each 1,000 targets in their order."""
     return O.adjacency(G.user_flow(s, d), 1000).select("id", F.concat_ws(",", F.transform("targets", lambda x: x.cast("string"))).alias("targets"))
 
 

@@ -10,6 +10,7 @@ from pyspark.sql import functions as F
 from pyspark.sql.window import Window
 
 from ..model import PropertyGraph, out_degrees
+from ..session import reliable
 
 
 def with_out_degree(g: PropertyGraph) -> PropertyGraph:
@@ -122,9 +123,21 @@ def sample_vertices(g: PropertyGraph, share: float, seed: int = 42) -> DataFrame
 
 
 def adjacency(g: PropertyGraph, most: int) -> DataFrame:
-    """Targets of each vertex as a sorted list, for vertices of at most `most` out-edges; hubs keep their edge rows."""
-    small = out_degrees(g).where(F.col("out_degree").between(1, most)).select(F.col("id").alias("src"))
-    return g.edges.join(small, "src", "left_semi").groupBy(F.col("src").alias("id")).agg(F.array_sort(F.collect_list("dst")).alias("targets"))
+    """Targets of each vertex as sorted lists of at most `most`: (id, chunk, targets), chunks numbered from 0 in the order of targets.
+
+    Targets are numbered by range partitions of all edges, so no task holds all edges of a hub.
+    """
+    e = g.edges.select("src", "dst")
+    hubs = out_degrees(g).where(F.col("out_degree") > most).select(F.col("id").alias("src"))
+    lists = lambda df: df.groupBy(F.col("src").alias("id"), "chunk").agg(F.array_sort(F.collect_list("dst")).alias("targets"))
+    small = lists(e.join(hubs, "src", "left_anti").withColumn("chunk", F.lit(0).cast("long")))
+    # Rows of a hub in each range, and before it, give every row its place.
+    large = reliable(e.join(hubs, "src", "left_semi").repartitionByRange("src", "dst").sortWithinPartitions("src", "dst").withColumn("part", F.spark_partition_id()))
+    before = large.groupBy("src", "part").agg(F.count(F.lit(1)).alias("n"))
+    before = before.withColumn("before", F.sum("n").over(Window.partitionBy("src").orderBy("part")) - F.col("n")).drop("n")
+    own = F.row_number().over(Window.partitionBy("src", "part").orderBy("dst")) - 1
+    placed = large.withColumn("own", own).join(before, ["src", "part"])
+    return small.unionByName(lists(placed.select("src", "dst", F.floor((F.col("own") + F.col("before")) / most).cast("long").alias("chunk"))))
 
 
 def value_profile(rows: DataFrame, value: str) -> DataFrame:

@@ -60,6 +60,12 @@ def test_frontier_beyond_the_broadcast_bound_is_shuffled(spark):
     assert "BroadcastHashJoin" in I.plan_text(small)
 
 
+def test_adjacency_keeps_hubs_in_chunks(spark):
+    g = G.toy(spark, [(i,) for i in range(30)], [(0, i) for i in range(25, 0, -1)] + [(1, 3), (1, 2)])
+    got = {(r["id"], r["chunk"]): r["targets"] for r in O.adjacency(g, 10).collect()}
+    assert got == {(0, 0): [*range(1, 11)], (0, 1): [*range(11, 21)], (0, 2): [*range(21, 26)], (1, 0): [2, 3]}
+
+
 def test_plans(spark):
     df = spark.read.parquet(f"{D}/orders.parquet").where("o_custkey = 3").groupBy("o_orderstatus").agg(F.count(F.lit(1)).alias("n"))
     assert I.count_exchanges(df) == 1 and "EqualTo(o_custkey,3)" in I.pushed_filters(df)[0]
