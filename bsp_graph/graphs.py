@@ -94,6 +94,19 @@ def doc_similarity(spark: SparkSession, sf_dir: str) -> PropertyGraph:
     return PropertyGraph(docs.select(F.col("doc_id").alias("id")), symmetrize(pairs), parts_of(spark))
 
 
+def doc_links(spark: SparkSession, sf_dir: str) -> PropertyGraph:
+    """Documents linked to the least document with which they share a line of more than 20 characters, however many hold it.
+
+    The components are those of all pairs that share a line; a line of n documents gives n - 1 links.
+    """
+    docs = table(spark, sf_dir, "documents")
+    lines = docs.select("doc_id", F.explode(F.split("text", "\n")).alias("line")).select("doc_id", F.trim("line").alias("line")).where(F.length("line") > 20).distinct()
+    lines = lines.select("doc_id", F.sha2("line", 256).alias("line"))  # lines can be long
+    least = lines.groupBy("line").agg(F.min("doc_id").alias("src"), F.count(F.lit(1)).alias("n")).where("n > 1").select("line", "src")
+    pairs = lines.join(least, "line").where("doc_id != src").groupBy("src", F.col("doc_id").alias("dst")).agg(F.count(F.lit(1)).alias("w"))
+    return PropertyGraph(docs.select(F.col("doc_id").alias("id")), symmetrize(pairs), parts_of(spark))
+
+
 def vector_similarity(spark: SparkSession, sf_dir: str, least: float = 0.3, blocks: int = 16) -> PropertyGraph:
     """Vectors with a cosine above `least`, by pairs of blocks; for graphs of bounded size only."""
     e = table(spark, sf_dir, "embeddings").where("embedding IS NOT NULL")

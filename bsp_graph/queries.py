@@ -119,6 +119,11 @@ def doc_components(s, d):
     return A.components(G.doc_similarity(s, d))
 
 
+def doc_components_all(s, d):
+    """As `doc_components`, but over the lines of any number of documents."""
+    return A.components(G.doc_links(s, d))
+
+
 def proximity_components(s, d):
     return A.components(G.user_proximity(s, d))
 
@@ -239,6 +244,10 @@ _SIMILAR = """
 line AS (SELECT DISTINCT doc_id, trim(x.l, ' ') AS line FROM documents, unnest(string_split(text, chr(10))) AS x(l) WHERE length(trim(x.l, ' ')) > 20),
 held AS (SELECT line FROM line GROUP BY line HAVING count(*) BETWEEN 2 AND 20),
 shared AS (SELECT a.doc_id AS src, b.doc_id AS dst, count(*) AS w FROM line a JOIN line b ON a.line = b.line AND a.doc_id <> b.doc_id JOIN held h ON h.line = a.line GROUP BY 1, 2)"""
+_ALL_LINES = """
+line AS (SELECT DISTINCT doc_id, trim(x.l, ' ') AS line FROM documents, unnest(string_split(text, chr(10))) AS x(l) WHERE length(trim(x.l, ' ')) > 20),
+first AS (SELECT line, min(doc_id) AS id FROM line GROUP BY line),
+star AS (SELECT f.id AS src, l.doc_id AS dst FROM line l JOIN first f ON f.line = l.line AND f.id <> l.doc_id UNION SELECT l.doc_id, f.id FROM line l JOIN first f ON f.line = l.line AND f.id <> l.doc_id)"""
 _NEAR = """
 ev AS (SELECT user_id, epoch_us(ts) AS us, event_id, row_number() OVER () AS r FROM events),
 close AS (SELECT least(a.user_id, b.user_id) AS lo, greatest(a.user_id, b.user_id) AS hi FROM
@@ -346,6 +355,7 @@ def oracles() -> dict[str, str]:
         "trade_pagerank_converged": _ranks(_TRADE + ", na AS (SELECT n_nationkey::BIGINT AS id FROM nation)", "trade", "na", 150, 5),
         "pages_pagerank_spread": f"WITH {_LINKS} SELECT 1.0::DOUBLE AS mass, count(*) AS vertices FROM (SELECT url FROM pages UNION SELECT dst FROM links)",
         "doc_components": _least(_SIMILAR + ", " + _DOCS, "shared", "docs"),
+        "doc_components_all": _least(_ALL_LINES + ", " + _DOCS, "star", "docs"),
         "proximity_components": _least(_NEAR + ", people AS (SELECT DISTINCT user_id AS id FROM events)", "near", "people"),
         "max_flood": f"""WITH RECURSIVE {_FLOW}, c(id, value) USING KEY (id) AS (SELECT id, id * 37 % 101 FROM people UNION
             SELECT e.dst, max(c.value) FROM c JOIN flow e ON e.src = c.id JOIN recurring.c r ON r.id = e.dst WHERE c.value > r.value GROUP BY e.dst) SELECT id, value FROM c""",
@@ -404,7 +414,7 @@ def oracles() -> dict[str, str]:
 def queries() -> dict:
     own = [tree_sssp, tree_levels, tree_recursive, flow_sssp, flow_sssp_nocombine, flow_sssp_delta, flow_sssp_chained, flow_sssp_tree, flow_bfs, flow_st_length, flow_multi_source,
            flow_sssp_certificate, lognormal_degrees, lognormal_check, lognormal_sssp, flow_pagerank30, flow_pagerank_chained, trade_pagerank30, trade_pagerank_converged, pages_pagerank_spread,
-           max_flood, doc_components, proximity_components, dialogue_depth, matching_check, matching_dense_check, matching_pairs, matching_heavy_check, semi_scores, semi_top, forest_size,
+           max_flood, doc_components, doc_components_all, proximity_components, dialogue_depth, matching_check, matching_dense_check, matching_pairs, matching_heavy_check, semi_scores, semi_top, forest_size,
            label_votes, degree_classes, profile_flow, elect_both, dense_by_aggregator, missing("drop"), missing("create"), missing("prune_edge"), contract_docs, mutate_order, combiner_flow, combiner_parts,
            placement_hosts, placement_skew]
     return {f.__name__: f for f in own} | workloads.queries() | op_queries.queries()

@@ -6,6 +6,7 @@ from pyspark.sql import functions as F
 
 from bsp_graph import graphs as G
 from bsp_graph import op_queries as Q
+from bsp_graph import queries
 from bsp_graph.engine import placement as P
 from bsp_graph.functions import scalars as S
 from bsp_graph.operators import tables as O
@@ -66,6 +67,19 @@ def test_adjacency_keeps_hubs_in_chunks(spark):
     assert got == {(0, 0): [*range(1, 11)], (0, 1): [*range(11, 21)], (0, 2): [*range(21, 26)], (1, 0): [2, 3]}
 
 
+def test_lines_of_many_documents_link(spark, tmp_path):
+    common, rare = "a line that very many documents hold", "a line that only two documents hold"
+    texts = [(i, f"{common}\nown {i}") for i in range(30)] + [(30, rare), (31, f"{rare}\nshort"), (32, f"{rare}x, and no more"), (33, None)]
+    spark.createDataFrame(texts, "doc_id long, text string").write.parquet(f"{tmp_path}/documents.parquet")
+    got = {r["id"]: r["component"] for r in queries.doc_components_all(spark, str(tmp_path)).collect()}
+    assert got == {i: 0 for i in range(30)} | {30: 30, 31: 30, 32: 32, 33: 33}
+
+
+def test_doc_components_all_equal_sql(spark, sql):
+    want = sorted(sql.execute(queries.oracles()["doc_components_all"]).fetchall())
+    assert sorted(map(tuple, queries.doc_components_all(spark, D).select("id", "component").collect())) == want
+
+
 def test_plans(spark):
     df = spark.read.parquet(f"{D}/orders.parquet").where("o_custkey = 3").groupBy("o_orderstatus").agg(F.count(F.lit(1)).alias("n"))
     assert I.count_exchanges(df) == 1 and "EqualTo(o_custkey,3)" in I.pushed_filters(df)[0]
