@@ -16,6 +16,8 @@ from .engine import mutations as T
 from .model import PropertyGraph, symmetrize
 
 MU, SIGMA = 1.0, 1.0
+#: The published graph: a mean degree of 127.1.
+FULL_MU, FULL_SIGMA = 4.0, 1.3
 
 
 def _rank(df: DataFrame) -> DataFrame:
@@ -88,6 +90,14 @@ def lognormal_sssp(s, d):
     return A.sssp(G.lognormal_graph(s, d, "customer", MU, SIGMA), 0)
 
 
+def lognormal_check_full(s, d):
+    return M.degree_check(G.lognormal_graph(s, d, "customer", FULL_MU, FULL_SIGMA), FULL_MU, FULL_SIGMA)
+
+
+def lognormal_sssp_full(s, d):
+    return A.sssp(G.lognormal_graph(s, d, "customer", FULL_MU, FULL_SIGMA), 0)
+
+
 def flow_pagerank30(s, d):
     return _rank(A.pagerank(G.user_flow(s, d)))
 
@@ -258,6 +268,8 @@ _LOG = f"""
 deg AS (SELECT c_custkey AS id, CAST(floor(exp({MU} + {SIGMA} * sqrt(-2 * ln((('0x' || substr(md5('42:' || c_custkey), 1, 8))::BIGINT + 0.5) / 4294967296.0)) * cos(2 * 3.141592653589793 * (('0x' || substr(md5('42:' || c_custkey), 9, 8))::BIGINT + 0.5) / 4294967296.0))) AS BIGINT) AS d FROM customer),
 lg AS (SELECT id AS src, ('0x' || substr(md5('42:' || id || ':' || j), 1, 8))::BIGINT % (SELECT count(*) FROM customer) AS dst, 1 AS w FROM deg, LATERAL (SELECT unnest(range(1, d + 1)) AS j))"""
 
+_LOG_FULL = _LOG.replace(f"exp({MU} + {SIGMA} *", f"exp({FULL_MU} + {FULL_SIGMA} *")
+
 
 def _bellman(ctes: str, edges: str, nodes: str, source: str = "0", weight: str = "w", rounds: int = 60) -> str:
     return f"""
@@ -349,6 +361,8 @@ def oracles() -> dict[str, str]:
         "lognormal_degrees": f"WITH {_LOG} SELECT {_CLASS} AS class, count(*) AS vertices FROM deg GROUP BY 1",
         "lognormal_check": f"WITH {_LOG} SELECT count(*) AS vertices, sum(d)::BIGINT AS edges, max(d) AS most, round(avg(d), 6) AS mean, round(exp({MU} + {SIGMA * SIGMA / 2}), 6) AS theory FROM deg",
         "lognormal_sssp": _bellman(_LOG + ", cn AS (SELECT c_custkey AS id FROM customer)", "lg", "cn", rounds=40),
+        "lognormal_check_full": f"WITH {_LOG_FULL} SELECT count(*) AS vertices, sum(d)::BIGINT AS edges, max(d) AS most, round(avg(d), 6) AS mean, round(exp({FULL_MU} + {FULL_SIGMA * FULL_SIGMA / 2}), 6) AS theory FROM deg",
+        "lognormal_sssp_full": _bellman(_LOG_FULL + ", cn AS (SELECT c_custkey AS id FROM customer)", "lg", "cn", rounds=40),
         "flow_pagerank30": _ranks(_FLOW, "flow", "people", 30),
         "flow_pagerank_chained": _ranks(_FLOW, "flow", "people", 10),
         "trade_pagerank30": _ranks(_TRADE + ", na AS (SELECT n_nationkey::BIGINT AS id FROM nation)", "trade", "na", 30),
@@ -413,7 +427,7 @@ def oracles() -> dict[str, str]:
 
 def queries() -> dict:
     own = [tree_sssp, tree_levels, tree_recursive, flow_sssp, flow_sssp_nocombine, flow_sssp_delta, flow_sssp_chained, flow_sssp_tree, flow_bfs, flow_st_length, flow_multi_source,
-           flow_sssp_certificate, lognormal_degrees, lognormal_check, lognormal_sssp, flow_pagerank30, flow_pagerank_chained, trade_pagerank30, trade_pagerank_converged, pages_pagerank_spread,
+           flow_sssp_certificate, lognormal_degrees, lognormal_check, lognormal_sssp, lognormal_check_full, lognormal_sssp_full, flow_pagerank30, flow_pagerank_chained, trade_pagerank30, trade_pagerank_converged, pages_pagerank_spread,
            max_flood, doc_components, doc_components_all, proximity_components, dialogue_depth, matching_check, matching_dense_check, matching_pairs, matching_heavy_check, semi_scores, semi_top, forest_size,
            label_votes, degree_classes, profile_flow, elect_both, dense_by_aggregator, missing("drop"), missing("create"), missing("prune_edge"), contract_docs, mutate_order, combiner_flow, combiner_parts,
            placement_hosts, placement_skew]

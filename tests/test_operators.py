@@ -80,6 +80,17 @@ def test_doc_components_all_equal_sql(spark, sql):
     assert sorted(map(tuple, queries.doc_components_all(spark, D).select("id", "component").collect())) == want
 
 
+@pytest.mark.parametrize("name", ["lognormal_check_full", "lognormal_sssp_full"])
+def test_full_lognormal_graph_equals_sql(spark, sql, name):
+    show = lambda x: f"{x:.6g}" if isinstance(x, float) else str(x)
+    r = sql.execute(queries.oracles()[name])
+    cols = [x[0] for x in r.description]
+    got = queries.queries()[name](spark, D).select(*cols).collect()
+    assert sorted(tuple(map(show, x)) for x in got) == sorted(tuple(map(show, x)) for x in r.fetchall())
+    if name == "lognormal_check_full":
+        assert round(got[0]["theory"], 1) == 127.1
+
+
 def test_plans(spark):
     df = spark.read.parquet(f"{D}/orders.parquet").where("o_custkey = 3").groupBy("o_orderstatus").agg(F.count(F.lit(1)).alias("n"))
     assert I.count_exchanges(df) == 1 and "EqualTo(o_custkey,3)" in I.pushed_filters(df)[0]
