@@ -18,8 +18,24 @@ def table(spark: SparkSession, sf_dir: str, name: str) -> DataFrame:
     return spark.read.parquet(f"{sf_dir}/{name}.parquet")
 
 
+def fresh(df: DataFrame, *names: str) -> list[str]:
+    """The names, lengthened where `df` has a column of that name in either case."""
+    taken, out = {c.lower() for c in df.columns}, []
+    for n in names:
+        while n.lower() in taken:
+            n += "_"
+        taken.add(n.lower())
+        out.append(n)
+    return out
+
+
+def columns_of(df: DataFrame, names: list[str] | None = None) -> list[Column]:
+    """Columns by their names, whatever signs these hold."""
+    return [F.col("`" + c.replace("`", "``") + "`") for c in (names if names is not None else df.columns)]
+
+
 def shared_dir(spark: SparkSession) -> str:
-    """Folder that all executors share; one of our own only if the session names none (tests)."""
+    """Folder that all executors share; one of our own only if the session names none and runs on one machine (tests)."""
     sc = spark.sparkContext
     named = spark.conf.get("spark.checkpoint.dir", None) or sc.getConf().get("spark.checkpoint.dir", None)
     if named:
@@ -27,6 +43,8 @@ def shared_dir(spark: SparkSession) -> str:
             sc.setCheckpointDir(named)
         return named
     if not sc._jsc.sc().getCheckpointDir().isDefined():
+        if not sc.master.startswith("local"):
+            raise ValueError("set spark.checkpoint.dir to a folder that all executors share")
         sc.setCheckpointDir(tempfile.mkdtemp(prefix="corpus-ops-"))
     return sc._jsc.sc().getCheckpointDir().get()
 
@@ -64,7 +82,7 @@ def append(df: DataFrame, make: Callable[[], Callable[[list[str | None]], list[l
     `make` runs once in each task and returns the function from a list of texts to the lists of new values.
     """
     new = {f.name.lower() for f in fields}
-    df = df.select(*[F.col(f"`{c}`") for c in df.columns if c.lower() not in new])
+    df = df.select(*columns_of(df, [c for c in df.columns if c.lower() not in new]))
     schema = T.StructType([*df.schema.fields, *fields])
     from pyspark.sql.pandas.types import to_arrow_schema
 
@@ -86,10 +104,10 @@ def append(df: DataFrame, make: Callable[[], Callable[[list[str | None]], list[l
     return df.mapInArrow(run, schema)
 
 
-def labelled_sample(docs: DataFrame, labels: DataFrame, label: str, keep: Column, rows: int, max_chars: int) -> list[tuple[str, int]]:
-    """(text, label) of at most `rows` labelled documents, those least by a hash of their id.
+def labelled_sample(docs: DataFrame, labels: DataFrame, label: str, keep: Column, rows: int) -> list[tuple[str, int]]:
+    """(text, label) of at most `rows` labelled documents, those least by a hash of their id, with their whole texts.
 
-    Only texts of up to `max_chars` characters are taken for fitting, as they go to the driver; scoring has no such bound.
+    Of several texts under one id the least counts, of several labels the largest.
     """
     chosen = (
         labels.where(F.col("doc_id").isNotNull() & F.col(label).isNotNull()).where(keep)
@@ -99,24 +117,40 @@ def labelled_sample(docs: DataFrame, labels: DataFrame, label: str, keep: Column
     wanted = {r["doc_id"]: r["y"] for r in chosen}
     if not wanted:
         return []
-    found = (
-        docs.where(F.col("doc_id").isin(list(wanted)) & F.col("text").isNotNull() & (F.length("text") <= max_chars))
-        .select("doc_id", "text").dropDuplicates(["doc_id"]).collect()
-    )
+    found = docs.where(F.col("doc_id").isin(list(wanted)) & F.col("text").isNotNull()).groupBy("doc_id").agg(F.min("text").alias("text")).collect()
     return [(r["text"], wanted[r["doc_id"]]) for r in sorted(found, key=lambda r: r["doc_id"])]
 
 
-def fit_logistic(x, y, rounds: int = 400, l2: float = 1e-3):
-    """Weights and bias of a logistic regression by Newton steps."""
+def spread_join(rows: DataFrame, found: DataFrame, key: str, counts: DataFrame, share: int = 500, pieces: int = 64) -> DataFrame:
+    """`rows` left-joined on `key` with `found` (one row a key), where a few keys may hold most rows.
+
+    `counts` has (key, n). Keys with more than one `share`-th of all rows are `share` at most, whatever the table's size:
+    their rows are dealt over `pieces`, and their rows of `found` are repeated for each piece.
+    """
+    total = counts.agg(F.sum("n")).first()[0] or 0
+    hot = [r[0] for r in counts.where(F.col("n") * share > total).where("n > 1000").select(key).collect()]
+    if not hot:
+        return rows.join(found, key, "left")
+    (piece,) = fresh(rows.join(found, key), "piece")
+    is_hot = F.coalesce(F.col(key).isin(hot), F.lit(False))
+    dealt = rows.withColumn(piece, F.when(is_hot, F.pmod(F.xxhash64(*columns_of(rows)), F.lit(pieces))).otherwise(0).cast("int"))
+    every = found.withColumn(piece, F.explode(F.when(is_hot, F.sequence(F.lit(0), F.lit(pieces - 1))).otherwise(F.array(F.lit(0)))))
+    return dealt.join(every, [key, piece], "left").drop(piece)
+
+
+def fit_logistic(x, y, rounds: int = 400, l2=1e-3, prior=0.0):
+    """Weights and bias of a logistic regression by Newton steps; `l2` is the strength with which they are held to `prior`, one for all or one each."""
     import numpy as np
 
     x = np.hstack([np.asarray(x, float), np.ones((len(x), 1))])
     y = np.asarray(y, float)
-    w = np.zeros(x.shape[1])
+    prior = np.broadcast_to(np.asarray(prior, float), x.shape[1])
+    l2 = np.broadcast_to(np.asarray(l2, float), x.shape[1])
+    w = prior.copy()
     for _ in range(min(rounds, 30)):
         p = 1 / (1 + np.exp(-np.clip(x @ w, -30, 30)))
-        g = x.T @ (p - y) / len(y) + l2 * w
-        h = (x * (p * (1 - p) + 1e-9)[:, None]).T @ x / len(y) + l2 * np.eye(len(w))
+        g = x.T @ (p - y) / len(y) + l2 * (w - prior)
+        h = (x * (p * (1 - p) + 1e-9)[:, None]).T @ x / len(y) + np.diag(l2)
         step = np.linalg.solve(h, g)
         w -= step
         if abs(step).max() < 1e-8:

@@ -1,12 +1,12 @@
 """Language of every word, and so of a document, by a linear-chain conditional random field.
 
-A word's features are its affixes (1 to 3 letters), every second of its letter triples, and itself if it is in the lexicon of
+A word's features are its affixes (1 to 3 letters), all its letter triples, and itself if it is in the lexicon of
 frequent words of the sample; transitions between the languages of neighbouring words are learned, so that text which
 switches language is labelled word by word. For fitting, the words of a document carry its language. The document's
 language is the one with the largest length-weighted forward-backward probability, which is also the score.
 
-Fitting takes at most `rows` documents of up to `max_chars` characters and their first `words` words (bounded, on the
-driver). Labelling takes all words of whole texts.
+Fitting takes at most `rows` documents (bounded, on the driver), with all words of their whole texts. Labelling takes all
+words of whole texts.
 
 Defined cases: null text or text without a letter gives `und` and score 0; ties go to the language first in code point
 order; repeated rows are labelled alike; without any label in the sample all is `und`; an empty table gives an empty
@@ -26,7 +26,7 @@ from pyspark.sql import types as T
 from .common import append, crc_mod
 from .crf import Adam, Packed, marginals, observed
 
-SAMPLE_ROWS, SAMPLE_CHARS, SAMPLE_WORDS = 600, 60_000, 400
+SAMPLE_ROWS = 600
 #: Words remembered by a task with their scores; the memory is emptied when full.
 REMEMBERED = 400_000
 _WORD = re.compile(r"[^\W\d_]+")
@@ -37,7 +37,7 @@ def word_features(word: str) -> list[str]:
     n = len(w)
     return [
         *(w[:i] for i in (2, 3, 4) if i < n), *(w[-i:] for i in (2, 3, 4) if i < n),
-        *(w[i : i + 3] for i in range(1, n - 2, 2)), f"={word}",
+        *(w[i : i + 3] for i in range(1, n - 2)), f"={word}",
     ]
 
 
@@ -45,12 +45,12 @@ def words_of(text: str | None) -> list[str]:
     return _WORD.findall((text or "").lower())
 
 
-def fit(sample: list[tuple[str, str]], epochs: int = 4, words: int = SAMPLE_WORDS, lexicon: int = 20_000) -> dict:
+def fit(sample: list[tuple[str, str]], epochs: int = 4, lexicon: int = 20_000) -> dict:
     """Languages, feature weights, transitions and starts."""
     langs = sorted({y for _, y in sample})
     if not langs:
         return {}
-    docs = [(w, langs.index(y)) for t, y in sample if (w := words_of(t)[:words])]
+    docs = [(w, langs.index(y)) for t, y in sample if (w := words_of(t))]
     known = Counter(w for ws, _ in docs for w in ws)
     lexicon_words = {w for w, n in known.most_common(lexicon) if n >= 3}
     index: dict[str, int] = {}
@@ -139,13 +139,13 @@ def predict_texts(model: dict, texts: list[str | None], memory=None) -> tuple[li
     return out, score
 
 
-def train(docs: DataFrame, rows: int = SAMPLE_ROWS, max_chars: int = SAMPLE_CHARS) -> dict:
+def train(docs: DataFrame, rows: int = SAMPLE_ROWS) -> dict:
     """Fits on rows with a language outside of the held-out quarter: those least by a hash of the id."""
     ids = (
         docs.where(F.col("lang").isNotNull() & F.col("doc_id").isNotNull() & (crc_mod("doc_id", 4) != 2))
         .select("doc_id").orderBy(F.xxhash64("doc_id"), "doc_id").limit(rows).collect()
     )
-    found = docs.where(F.col("doc_id").isin([r[0] for r in ids]) & F.col("lang").isNotNull() & (F.length("text") <= max_chars)).select("doc_id", "text", "lang").collect() if ids else []
+    found = docs.where(F.col("doc_id").isin([r[0] for r in ids]) & F.col("lang").isNotNull() & F.col("text").isNotNull()).select("doc_id", "text", "lang").collect() if ids else []
     return fit([(r["text"], r["lang"]) for r in sorted(found, key=lambda r: (r["doc_id"], r["lang"], r["text"]))])
 
 

@@ -5,8 +5,8 @@ sentence marks) and those of the lines before and after it; transitions between
 label of its document for fitting. The forward-backward probabilities, weighted by the lines' lengths, make the bad
 share of a document; a logistic curve fitted on the same sample turns the share and its extremes into the score.
 
-Fitting takes at most `rows` labelled documents of up to `max_chars` characters (bounded, on the driver). Scoring takes
-whole texts and all lines.
+Fitting takes the whole texts of at most `rows` labelled documents (bounded, on the driver). Scoring takes whole texts
+and all lines.
 
 Defined cases: null text counts as empty and is scored as such (one empty line); lines end at a newline; repeated rows
 score alike; without both labels in the sample the score is 0.5; an empty table gives an empty result.
@@ -24,7 +24,7 @@ from pyspark.sql import types as T
 from .common import append, crc_mod, fit_logistic, labelled_sample
 from .crf import Adam, Packed, marginals, observed
 
-SAMPLE_ROWS, SAMPLE_CHARS = 1500, 60_000
+SAMPLE_ROWS = 1500
 _LETTERS = re.compile(r"[^\W\d_]")
 _SYMBOL = re.compile(r"[^\w\s.,;:'\"()?-]")
 _SHAPES = 10
@@ -83,15 +83,22 @@ def fit(sample: list[tuple[str, int]], rounds: int = 150, l2: float = 1e-3) -> d
     x, weights, counts = document_lines([t for t, _ in sample])
     y = np.asarray([y for _, y in sample])
     bad = np.repeat(1 - y, counts)
+    # The likelihood of a document's lines counts by its class, so that good and bad lines weigh the same in all.
     share = np.array([0.5 / max(1e-9, np.mean(bad == 0)), 0.5 / max(1e-9, np.mean(bad == 1))])
-    packed = Packed(counts)
-    seen_t, seen_s = observed(bad, counts, 2)
+    parts = [(c, np.nonzero(y == 1 - c)[0]) for c in (0, 1)]
+    parts = [(share[c], np.nonzero(bad == c)[0], counts[d]) for c, d in parts]
+    parts = [(s, at, Packed(k), *observed(bad[at], k, 2)) for s, at, k in parts]
     p = {"w": np.zeros((x.shape[1], 2)), "trans": np.zeros((2, 2)), "start": np.zeros(2)}
     adam, n, one = Adam(0.1), len(x), np.eye(2)[bad]
     for _ in range(rounds):
-        m, e_t, e_s = marginals(x @ p["w"], packed, p["trans"], p["start"], pairs=True)
-        adam.step(p, {"w": x.T @ ((m - one) * share[bad][:, None]) / n + l2 * p["w"], "trans": (e_t - seen_t) / n + l2 * p["trans"], "start": (e_s - seen_s) / n + l2 * p["start"]})
-    m = marginals(x @ p["w"], packed, p["trans"], p["start"])
+        step = {k: l2 * v for k, v in p.items()}
+        for weight, at, packed, seen_t, seen_s in parts:
+            m, e_t, e_s = marginals(x[at] @ p["w"], packed, p["trans"], p["start"], pairs=True)
+            step["w"] += x[at].T @ (m - one[at]) * (weight / n)
+            step["trans"] += (e_t - seen_t) * (weight / n)
+            step["start"] += (e_s - seen_s) * (weight / n)
+        adam.step(p, step)
+    m = marginals(x @ p["w"], Packed(counts), p["trans"], p["start"])
     return p | {"curve": fit_logistic(document_shares(m[:, 1], weights, counts), y)}
 
 
@@ -104,9 +111,9 @@ def score_texts(model: dict, texts: list[str | None]) -> np.ndarray:
     return 1 / (1 + np.exp(-np.clip(f @ model["curve"][:-1] + model["curve"][-1], -30, 30)))
 
 
-def train(docs: DataFrame, labels: DataFrame, rows: int = SAMPLE_ROWS, max_chars: int = SAMPLE_CHARS) -> dict:
+def train(docs: DataFrame, labels: DataFrame, rows: int = SAMPLE_ROWS) -> dict:
     """Fits on labelled rows outside of the held-out third."""
-    return fit(labelled_sample(docs, labels, "quality", crc_mod("doc_id", 3) != 1, rows, max_chars))
+    return fit(labelled_sample(docs, labels, "quality", crc_mod("doc_id", 3) != 1, rows))
 
 
 def score(docs: DataFrame, model: dict, column: str = "score") -> DataFrame:

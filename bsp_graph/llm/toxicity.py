@@ -11,8 +11,9 @@ The lexicon is the fixed word list below, all of it, and words learned from the
 neighbours in toxic texts, and several times as frequent there; matched without edits). Each form of a word has a worth
 from 0 to 1 by its rates in toxic and clean texts, occurrences in quotation left out; listed words, and near forms by way
 of their word, start as abusive and lose worth by evidence only, so a mislabelled or quoting text switches nothing off.
-Fitting takes at most `rows` labelled documents of up to `max_chars` characters (bounded, on the driver). Scoring takes
-all tokens of whole texts.
+Fitting takes the whole texts of at most `rows` labelled documents (bounded, on the driver) and holds the curve's weights
+to prior ones (below), so that a kind of match that the sample lacks keeps its meaning. Scoring takes all tokens of whole
+texts, whatever their length.
 
 Defined cases: null text counts as empty; a text without matches, so the empty one too, gets the score of no match;
 repeated rows score alike; without both labels in the sample the score is 0; an empty table gives an empty result.
@@ -30,11 +31,13 @@ from pyspark.sql import types as T
 
 from .common import append, crc_mod, fit_logistic, labelled_sample
 
-SAMPLE_ROWS, SAMPLE_CHARS = 8000, 60_000
+SAMPLE_ROWS = 8000
 WINDOW = 6
 REMEMBERED = 300_000
 # What a listed word is taken for before any evidence, and the least worth of a learned word.
 PRIOR, LEARNED = 0.95, 0.8
+# Weights of the curve before any evidence (of the features in order, then the bias), and how strongly they hold.
+CURVE, STRENGTH = (5.0, 1.0, 4.0, 1.0, -0.5, 1.0, -3.0), 1e-3
 
 # Abusive words.
 LEXICON = (
@@ -134,7 +137,7 @@ class Tokens(dict):
     def __missing__(self, token: str):
         word = token.strip(_EDGE)
         found = None
-        if 2 < len(word) < 40:
+        if len(word) > 2:
             found = self.matcher.match(word)
             if (found is None or found[0]) and not word.isalpha():
                 plain = word.translate(DISGUISE)
@@ -240,9 +243,7 @@ def fit(sample: list[tuple[str, int]], lexicon: list[str] = LEXICON) -> dict:
     memory = Tokens(matcher, none)
     x = np.array([features(memory, t, worth) for t, _ in sample])
     y = np.array([y for _, y in sample])
-    # Prior evidence, so that rare kinds of match keep their meaning: one plain, near or addressing match speaks for abuse.
-    prior = np.array([[1, np.log(2), 0, 0, 0, 0], [0, 0, 1, np.log(2), 0, 0], [1, np.log(2), 0, 0, 0, np.log(2)]] * 3)
-    return {"listed": listed, "learned": learned, "exempt": none, "worth": worth, "curve": fit_logistic(np.vstack([x, prior]), np.concatenate([y, np.ones(9)]), l2=1e-4)}
+    return {"listed": listed, "learned": learned, "exempt": none, "worth": worth, "curve": fit_logistic(x, y, l2=STRENGTH, prior=CURVE)}
 
 
 def score_texts(model: dict, texts: list[str | None], memory: Tokens) -> np.ndarray:
@@ -250,8 +251,8 @@ def score_texts(model: dict, texts: list[str | None], memory: Tokens) -> np.ndar
     return 1 / (1 + np.exp(-np.clip(x @ model["curve"][:-1] + model["curve"][-1], -30, 30)))
 
 
-def train(docs: DataFrame, labels: DataFrame, rows: int = SAMPLE_ROWS, max_chars: int = SAMPLE_CHARS) -> dict:
-    return fit(labelled_sample(docs, labels, "toxic", crc_mod("doc_id", 5) != 0, rows, max_chars))
+def train(docs: DataFrame, labels: DataFrame, rows: int = SAMPLE_ROWS) -> dict:
+    return fit(labelled_sample(docs, labels, "toxic", crc_mod("doc_id", 5) != 0, rows))
 
 
 def score(docs: DataFrame, model: dict, column: str = "score") -> DataFrame:
