@@ -1,18 +1,20 @@
 """Mixing sources to target weights by pivotal dependent rounding.
 
 A source's target over its size is the expected number of copies of each of its documents. The integer part is taken as
-it is; fractions are rounded in pairs: of two fractions, mass moves at random until one of them is 0 or 1 and the other
-carries the rest, so the sum is kept and each document's expectation too. Documents of a source are paired in order of
-size, so moved mass also keeps the words near the target. Every group of rows is rounded in one pass and leaves one
-residual document; residuals of a source meet in a reduction tree of fan-in 16, the last one is rounded alone.
+it is; fractions are rounded in pairs: of two fractions, mass moves at random from one to the other until one of them is
+0 or 1 and the other carries the rest. Mass is measured in words, so every move keeps the words that the source takes, and
+each document's expected copies too. Documents of a source stand in order of size, largest first, and are dealt into
+groups of GROUP neighbours. Every group is rounded in one pass and leaves one residual document; residuals of a source
+meet in a reduction tree of fan-in 16, and the last one, among the smallest documents, is rounded alone: that document
+is all by which a source misses its target.
 
-Chance comes from hashes of the rows and the seed, not from the layout of the run. Rows are dealt by source, size class
-and a salt that grows with the number of rows, so a source with most rows is spread over many tasks, and a task holds
-one row at a time.
+The place of a document in that order is counted exactly, from range partitions and the number of rows before each, so
+groups are alike in size however large a source is, and a task holds one row at a time. Chance comes from hashes of the
+rows and the seed, not from the layout of the run.
 
 Defined cases: null text has size 0, and documents of size 0 take no words; a null source comes last and counts as a
-source; rows equal in id, source and text are
-decided together; an empty table gives an empty result.
+source; rows equal in id, source and text are decided together; further columns pass through in `repeated`, whatever their
+names; an empty table gives an empty result.
 """
 
 from __future__ import annotations
@@ -24,15 +26,18 @@ from itertools import batched
 import pyarrow as pa
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
+from pyspark.sql.window import Window
 
-from .common import cut, text_or_empty
+from .common import columns_of, cut, fresh, text_or_empty
 
 #: Weights by place of the source in code point order, repeating.
 WEIGHTS = (5, 2, 1)
 SHARE, MOST_COPIES = 1.5, 2.0
 #: The table of sources goes to the driver; more sources than this are refused.
 MAX_SOURCES = 1_000_000
-FAN_IN, ROWS_A_GROUP = 16, 20_000
+FAN_IN, GROUP = 16, 1024
+#: A table of sources of at most this many rows is sent to all tasks.
+BROADCAST_SOURCES = 100_000
 _WORD = r"[^\x20\x09-\x0D]+"
 
 
@@ -57,21 +62,25 @@ def _chance(*parts) -> float:
     return int.from_bytes(hashlib.blake2b("|".join(map(str, parts)).encode(), digest_size=8).digest(), "big") / 2**64
 
 
-def pair(p: float, q: float, u: float) -> tuple[float, float]:
-    """Moves mass between two fractions until one is 0 or 1; expectations stay."""
-    s = p + q
-    if s <= 1:
-        return (s, 0.0) if u * s < p else (0.0, s)
-    return (1.0, s - 1) if u * (2 - s) < 1 - q else (s - 1, 1.0)
+def pair(p: float, q: float, u: float, a: float = 1.0, b: float = 1.0) -> tuple[float, float]:
+    """Moves mass between two fractions of weights a and b until one is 0 or 1; a p + b q and both expectations stay."""
+    gain, loss = min((1 - p) * a, q * b), min(p * a, (1 - q) * b)
+    if u * (gain + loss) < loss:
+        return _whole(p + gain / a), _whole(q - gain / b)
+    return _whole(p - loss / a), _whole(q + loss / b)
 
 
-_COLUMNS = ("source", "g", "rid", "key", "size", "frac")
-_SCHEMA = "source string, g long, rid long, key long, size long, frac double, done boolean"
-_ARROW = pa.schema([("source", pa.string()), *((c, pa.int64()) for c in ("g", "rid", "key", "size")), ("frac", pa.float64()), ("done", pa.bool_())])
+def _whole(p: float) -> float:
+    return 0.0 if p < 1e-9 else 1.0 if p > 1 - 1e-9 else p
+
+
+_COLUMNS = ("source", "g", "place", "rid", "size", "frac")
+_SCHEMA = "source string, g long, place long, rid long, size long, frac double, done boolean"
+_ARROW = pa.schema([("source", pa.string()), *((c, pa.int64()) for c in ("g", "place", "rid", "size")), ("frac", pa.float64()), ("done", pa.bool_())])
 
 
 def round_rows(rows: Iterable[tuple], seed: int) -> Iterator[tuple]:
-    """Rounds rows (source, g, rid, key, size, frac) that come group by group; leaves one row a group undone."""
+    """Rounds rows (source, g, place, rid, size, frac) that come group by group; leaves one row a group undone."""
     carry = None
     for row in rows:
         if carry is None or carry[:2] != row[:2]:
@@ -79,12 +88,12 @@ def round_rows(rows: Iterable[tuple], seed: int) -> Iterator[tuple]:
                 yield (*carry, False)
             carry = row
             continue
-        p, q = pair(carry[5], row[5], _chance(seed, carry[3], carry[4], row[3], row[4]))
-        if p <= 1e-9 or p >= 1 - 1e-9:
-            yield (*carry[:5], float(round(p)), True)
+        p, q = pair(carry[5], row[5], _chance(seed, carry[3], carry[4], row[3], row[4]), carry[4], row[4])
+        if p in (0.0, 1.0):
+            yield (*carry[:5], p, True)
             carry = (*row[:5], q)
         else:
-            yield (*row[:5], float(round(q)), True)
+            yield (*row[:5], q, True)
             carry = (*carry[:5], p)
     if carry is not None:
         yield (*carry, False)
@@ -99,39 +108,47 @@ def _task(seed: int):
     return run
 
 
-def _level(rows: DataFrame, seed: int) -> DataFrame:
-    return cut(rows.repartition("g").sortWithinPartitions("source", "g", "size", "key", "rid").select(*_COLUMNS).mapInArrow(_task(seed), _SCHEMA))
+def _level(rows: DataFrame, seed: int, span: int) -> DataFrame:
+    """One pass over groups of rows whose places lie in one stretch of `span`."""
+    dealt = rows.withColumn("g", F.floor(F.col("place") / span).cast("long")).repartition("source", "g")
+    return cut(dealt.sortWithinPartitions("source", "g", "place").select(*_COLUMNS).mapInArrow(_task(seed), _SCHEMA))
+
+
+def placed(fractions: DataFrame) -> DataFrame:
+    """Rows with their place within the source, from 0, by falling size and then by rid."""
+    falling = (-F.col("size")).alias("falling")
+    order = ("source", "falling", "rid")
+    dealt = fractions.select("source", "rid", "size", "frac", falling).repartitionByRange(*order).sortWithinPartitions(*order)
+    number = F.monotonically_increasing_id()  # the range above, the row's number in it below
+    dealt = cut(dealt.withColumns({"part": F.shiftright(number, 33), "row": number.bitwiseAND((1 << 33) - 1)}))
+    # One row for each source and range that holds some of it: no more than there are sources and ranges.
+    runs = dealt.groupBy("source", "part").agg(F.count(F.lit(1)).alias("n"), F.min("row").alias("first"))
+    earlier = F.sum("n").over(Window.partitionBy("source").orderBy("part")) - F.col("n")
+    runs = cut(runs.select(F.col("source").alias("of"), F.col("part").alias("at"), (earlier - F.col("first")).alias("shift")))
+    small = runs.limit(BROADCAST_SOURCES + 1).count() <= BROADCAST_SOURCES
+    joined = dealt.join(F.broadcast(runs) if small else runs, F.col("source").eqNullSafe(F.col("of")) & (F.col("part") == F.col("at")))
+    return joined.select("source", "rid", "size", "frac", (F.col("row") + F.col("shift")).alias("place"))
 
 
 def dependent_rounding(fractions: DataFrame, seed: int = 17) -> DataFrame:
-    """(rid, copy 0 or 1) for rows (source, rid, key, size, frac): rid unique, 0 <= frac < 1; chance follows key and size."""
-    salts = max(1, -(-fractions.count() // ROWS_A_GROUP))
-    group = F.xxhash64("source", F.floor(F.log2(F.col("size") + 1)), F.pmod(F.xxhash64("key"), F.lit(salts)))
-    level, depth = _level(fractions.withColumn("g", group), seed), 0
+    """(rid, copy 0 or 1) for rows (source, rid, size, frac): rid unique, size above 0, 0 < frac < 1."""
+    span, depth = GROUP, 0
+    level = _level(placed(fractions), seed, span)
     copy = F.col("frac").cast("long").alias("copy")
     done = level.where("done").select("rid", copy)
     left = level.where("NOT done").drop("done")
-    while (rest := left.groupBy("source").count().agg(F.max("count")).first()[0] or 0) > 1:
-        depth += 1
-        nodes = -(-rest // FAN_IN)
-        # Residuals of like size meet: nodes are classes of size while there are as many, then hashes within the source.
-        place = F.pmod(F.xxhash64(F.floor(F.log2(F.col("size") + 1)) if nodes > 8 else F.lit(0), F.pmod(F.xxhash64("key", F.lit(depth)), F.lit(max(1, nodes // 8)))), F.lit(nodes))
-        step = _level(left.withColumn("g", F.xxhash64("source", place, F.lit(depth))), seed + depth)
+    while (left.groupBy("source").count().agg(F.max("count")).first()[0] or 0) > 1:
+        span, depth = span * FAN_IN, depth + 1
+        step = _level(left.drop("g"), seed + depth, span)
         done = done.unionByName(step.where("done").select("rid", copy))
         left = step.where("NOT done").drop("done")
-        if depth > 64:
-            raise RuntimeError("residuals do not shrink")
-    alone = F.pmod(F.xxhash64("key", "size", F.lit(seed)), F.lit(1 << 30)) / float(1 << 30)
+    alone = F.pmod(F.xxhash64("rid", "size", F.lit(seed)), F.lit(1 << 30)) / float(1 << 30)
     return done.unionByName(left.select("rid", (alone < F.col("frac")).cast("long").alias("copy")))
 
 
-def sized(docs: DataFrame) -> DataFrame:
-    return docs.withColumn("size", F.regexp_count(text_or_empty(docs), F.lit(_WORD)).cast("long"))
-
-
 def row_id(docs: DataFrame):
     """What is decided together: rows equal in id, source and text (their 64-bit hash)."""
-    return F.xxhash64(*[F.col(c) for c in ("doc_id", "source", "text") if c in docs.columns])
+    return F.xxhash64(*[docs[c] for c in ("doc_id", "source", "text") if c in docs.columns])
 
 
 def mix(docs: DataFrame, seed: int = 17) -> DataFrame:
@@ -146,12 +163,11 @@ def mix(docs: DataFrame, seed: int = 17) -> DataFrame:
         [(s, sizes[s], float(t), t / sizes[s] if sizes[s] else 0.0) for s, t in source_targets(sizes).items()],
         "name string, source_size long, target double, rate double",
     )
-    rows = rows.join(F.broadcast(wanted), rows["source"].eqNullSafe(wanted["name"])).drop("name")
+    rows = rows.join(F.broadcast(wanted) if len(sizes) <= BROADCAST_SOURCES else wanted, rows["source"].eqNullSafe(wanted["name"])).drop("name")
     whole = F.floor(F.col("rate") + 1e-12).cast("long")
     rows = rows.withColumn("base", whole).withColumn("frac", F.greatest(F.lit(0.0), F.col("rate") - whole))
     draw = (
         rows.where("size > 0 AND frac > 1e-9").groupBy("source", "rid").agg(F.sum("size").alias("size"), F.max("frac").alias("frac"))
-        .select("source", "rid", F.col("rid").alias("key"), "size", "frac")
     )
     copies = dependent_rounding(draw, seed).withColumnRenamed("rid", "drawn")
     return rows.join(copies, F.col("rid") == F.col("drawn"), "left").select(
@@ -164,7 +180,8 @@ def taken(docs: DataFrame, seed: int = 17) -> DataFrame:
 
 
 def repeated(docs: DataFrame, seed: int = 17) -> DataFrame:
-    """The mix itself: every row of `docs` as many times as it is taken."""
-    copies = cut(mix(docs, seed).where("copies > 0").groupBy("rid").agg(F.max("copies").cast("int").alias("copies"))).withColumnRenamed("rid", "drawn")
-    joined = docs.withColumn("mix_rid", row_id(docs)).join(copies.hint("shuffle_hash"), F.col("mix_rid") == F.col("drawn"))
-    return joined.withColumn("mix_copy", F.explode(F.sequence(F.lit(1), F.col("copies")))).select(*[docs[c] for c in docs.columns])
+    """The mix itself: every row of `docs` as many times as it is taken, with all its columns."""
+    rid, drawn, copies, number = fresh(docs, "rid", "drawn", "copies", "number")
+    taken = cut(mix(docs, seed).where("copies > 0").groupBy("rid").agg(F.max("copies").cast("int").alias("copies"))).toDF(drawn, copies)
+    joined = docs.withColumn(rid, row_id(docs)).join(taken.hint("shuffle_hash"), F.col(rid) == F.col(drawn))
+    return joined.withColumn(number, F.explode(F.sequence(F.lit(1), F.col(copies)))).select(*columns_of(docs))

@@ -8,9 +8,10 @@ from __future__ import annotations
 import uuid
 
 from pyspark.sql import DataFrame, SparkSession
+from pyspark.sql import functions as F
 
 from bsp_graph.llm import decontamination, mixing, quality, sharding, simhash
-from bsp_graph.llm.common import shared_dir, table
+from bsp_graph.llm.common import columns_of, fresh, shared_dir, table
 from bsp_graph.llm.queries import SHARDS
 
 #: Near-duplicates in the pipeline: shingles of five words, the widest distance for which the index of fingerprints is
@@ -21,7 +22,8 @@ WORDS, DISTANCE, SIMILARITY = 5, 4, 0.8
 def by_quality(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
     """Documents that the classifier takes as good."""
     model = quality.train(docs, table(spark, sf_dir, "labels"))
-    return quality.score(docs, model, "line_quality").where("line_quality >= 0.5").select(*docs.columns)
+    (good,) = fresh(docs, "line_quality")
+    return quality.score(docs, model, good).where(F.col(good) >= 0.5).select(*columns_of(docs))
 
 
 def without_copies(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
