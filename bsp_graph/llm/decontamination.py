@@ -6,8 +6,9 @@ marked tokens is marked as a tile, again and again, until none is left, so every
 come in any order. The share of the item's tokens that tiles cover is held against a threshold.
 
 Only hashes that the benchmark may have leave a document: a bit table of bounded size over the benchmark's hashes goes
-to all tasks (more bits only mean fewer needless rows; the join decides). A passage that many documents share stays one
-group a document. Items shorter than a seed are matched as a whole.
+to all tasks (more bits only mean fewer needless rows; the join decides). Two places are a seed if their tokens are equal,
+not their hashes alone. A passage that many documents share stays one group a document. Items shorter than a seed are
+matched as a whole.
 
 Defined cases: null texts and texts without a token match nothing; items without a token are ignored; repeated rows are
 judged alike; empty tables give no match; further columns pass through in `clean`.
@@ -28,8 +29,7 @@ from .common import cut, groups
 
 SEED, COVERAGE = 5, 0.5
 #: Bits a benchmark hash in the table, and its largest size (32 MB).
-BITS_A_HASH, MOST_BITS = 16, 1 << 28
-#: Shorter items than a seed have their own seed lengths.
+BITS_A_HASH, MOST_BITS = 64, 1 << 28
 _TOKEN = re.compile(r"[^\W_]+")
 _BASE = np.uint64(0x100000001B3)
 
@@ -40,8 +40,11 @@ class TokenHashes(dict):
         return h
 
 
-def token_hashes(memory: TokenHashes, text: str | None) -> np.ndarray:
-    tokens = _TOKEN.findall((text or "").lower())
+def tokens_of(text: str | None) -> list[str]:
+    return _TOKEN.findall((text or "").lower())
+
+
+def token_hashes(memory: TokenHashes, tokens: list[str]) -> np.ndarray:
     return np.fromiter(map(memory.__getitem__, tokens), np.uint64, len(tokens))
 
 
@@ -89,21 +92,22 @@ def greedy_tiles(seeds: Iterable[tuple[int, int]], seed: int) -> list[tuple[int,
 
 
 def item_seeds(benchmark: DataFrame, seed: int = SEED) -> tuple[DataFrame, list[int]]:
-    """(item_id, place, h, tokens, n) of the benchmark's seeds; all seed lengths in use."""
+    """(item_id, place, h, gram, tokens, n) of the benchmark's seeds; all seed lengths in use (shorter items are one seed)."""
 
     def explode(batches: Iterable[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         memory = TokenHashes()
-        schema = pa.schema([("item_id", pa.int64()), ("item_place", pa.int32()), ("h", pa.int64()), ("tokens", pa.int32()), ("n", pa.int32())])
+        schema = pa.schema([("item_id", pa.int64()), ("item_place", pa.int32()), ("h", pa.int64()), ("gram", pa.string()), ("tokens", pa.int32()), ("n", pa.int32())])
         for batch in batches:
             for item, text in zip(batch.column(0).to_pylist(), batch.column(1).to_pylist()):
-                h = token_hashes(memory, text)
-                if not len(h):
+                tokens = tokens_of(text)
+                if not tokens:
                     continue
-                n = min(seed, len(h))
-                r = rolling(h, n).view(np.int64)
-                yield pa.RecordBatch.from_arrays([pa.array([item] * len(r), pa.int64()), pa.array(range(len(r)), pa.int32()), pa.array(r), pa.array([len(h)] * len(r), pa.int32()), pa.array([n] * len(r), pa.int32())], schema=schema)
+                n = min(seed, len(tokens))
+                r = rolling(token_hashes(memory, tokens), n).view(np.int64)
+                grams = [" ".join(tokens[i : i + n]) for i in range(len(r))]
+                yield pa.RecordBatch.from_arrays([pa.array([item] * len(r), pa.int64()), pa.array(range(len(r)), pa.int32()), pa.array(r), pa.array(grams), pa.array([len(tokens)] * len(r), pa.int32()), pa.array([n] * len(r), pa.int32())], schema=schema)
 
-    found = cut(benchmark.select("item_id", "text").mapInArrow(explode, "item_id long, item_place int, h long, tokens int, n int"))
+    found = cut(benchmark.select("item_id", "text").mapInArrow(explode, "item_id long, item_place int, h long, gram string, tokens int, n int"))
     return found, sorted(r[0] for r in found.select("n").distinct().collect())
 
 
@@ -113,8 +117,8 @@ def _bits(seeds: DataFrame) -> np.ndarray:
     size = 1 << max(16, min(MOST_BITS, BITS_A_HASH * max(1, n)) - 1).bit_length()
     bits = np.zeros(size // 8, np.uint8)
     step = seeds.select(F.shiftrightunsigned("h", 64 - (size.bit_length() - 1)).alias("p")).distinct().select(F.expr("cast(p >> 3 as long) AS byte"), F.expr("shiftleft(1, cast(p & 7 as int)) AS bit"))
-    for r in step.groupBy("byte").agg(F.bit_or("bit").alias("bit")).toLocalIterator():
-        bits[r["byte"]] = r["bit"]
+    found = step.groupBy("byte").agg(F.bit_or("bit").alias("bit")).toPandas()
+    bits[found["byte"].to_numpy()] = found["bit"].to_numpy()
     return bits
 
 
@@ -122,20 +126,21 @@ def matches(docs: DataFrame, benchmark: DataFrame, seed: int = SEED) -> DataFram
     """(doc_id, text_hash, item_id, covered, tokens, spans) of documents and items with a tile."""
     found, lengths = item_seeds(benchmark, seed)
     spark = docs.sparkSession
+    kind = dict(docs.dtypes)["doc_id"]
     if not lengths:
-        return spark.createDataFrame([], "doc_id long, text_hash long, item_id long, covered int, tokens int, spans array<array<int>>")
+        return spark.createDataFrame([], f"doc_id {kind}, text_hash long, item_id long, covered int, tokens int, spans array<array<int>>")
     bits = spark.sparkContext.broadcast(_bits(found))
 
     def explode(batches: Iterable[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         memory, table = TokenHashes(), bits.value
         shift = np.uint64(64 - (len(table) * 8).bit_length() + 1)
-        schema = pa.schema([("doc_id", pa.int64()), ("text_hash", pa.int64()), ("place", pa.int32()), ("h", pa.int64()), ("n", pa.int32())])
         for batch in batches:
             if len(memory) > 400_000:
                 memory = TokenHashes()
-            ids, hashes, texts = (batch.column(i).to_pylist() for i in range(3))
+            texts = batch.column(2).to_pylist()
             for lo, hi in groups(texts):
-                hs = [token_hashes(memory, t) for t in texts[lo:hi]]
+                tokens = [tokens_of(t) for t in texts[lo:hi]]
+                hs = [token_hashes(memory, t) for t in tokens]
                 counts = np.array([len(x) for x in hs], np.int64)
                 flat = np.concatenate(hs)
                 starts = np.cumsum(counts) - counts
@@ -147,20 +152,22 @@ def matches(docs: DataFrame, benchmark: DataFrame, seed: int = SEED) -> DataFram
                     at = np.nonzero(hit)[0]
                     at = at[at + n <= (starts + counts)[owner[at]]]
                     if len(at):
-                        o = owner[at]
-                        yield pa.RecordBatch.from_arrays([pa.array([ids[lo + i] for i in o], pa.int64()), pa.array([hashes[lo + i] for i in o], pa.int64()), pa.array((at - starts[o]).astype(np.int32)), pa.array(r[at].view(np.int64)), pa.array(np.full(len(at), n, np.int32))], schema=schema)
+                        o, place = owner[at], (at - starts[owner[at]]).astype(np.int32)
+                        grams = [" ".join(tokens[i][k : k + n]) for i, k in zip(o.tolist(), place.tolist())]
+                        rows = pa.array(o + lo)
+                        yield pa.RecordBatch.from_arrays([batch.column(0).take(rows), batch.column(1).take(rows), pa.array(place), pa.array(r[at].view(np.int64)), pa.array(grams, pa.string()), pa.array(np.full(len(at), n, np.int32))], names=["doc_id", "text_hash", "place", "h", "gram", "n"])
 
-    seeds = docs.select("doc_id", F.xxhash64("text").alias("text_hash"), "text").mapInArrow(explode, "doc_id long, text_hash long, place int, h long, n int")
-    pairs = seeds.join(found, ["h", "n"]).groupBy("doc_id", "text_hash", "item_id", "tokens", "n").agg(F.collect_set(F.struct("place", "item_place")).alias("seeds"))
-    schema = pa.schema([("doc_id", pa.int64()), ("text_hash", pa.int64()), ("item_id", pa.int64()), ("covered", pa.int32()), ("tokens", pa.int32()), ("spans", pa.list_(pa.list_(pa.int32())))])
+    seeds = docs.select("doc_id", F.xxhash64("text").alias("text_hash"), "text").mapInArrow(explode, f"doc_id {kind}, text_hash long, place int, h long, gram string, n int")
+    pairs = seeds.join(found, ["h", "n", "gram"]).groupBy("doc_id", "text_hash", "item_id", "tokens", "n").agg(F.collect_set(F.struct("place", "item_place")).alias("seeds"))
+    spans = pa.list_(pa.list_(pa.int32()))
 
     def tile(batches: Iterable[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         for batch in batches:
             lists, ns = batch.column(5).to_pylist(), batch.column(4).to_pylist()
             tiles = [greedy_tiles([(x["place"], x["item_place"]) for x in s], n) for s, n in zip(lists, ns)]
-            yield pa.RecordBatch.from_arrays([*(batch.column(i).cast(schema.field(i).type) for i in range(3)), pa.array([sum(t[2] for t in ts) for ts in tiles], pa.int32()), batch.column(3), pa.array([[[i, n] for i, _, n in sorted(ts)] for ts in tiles], schema.field(5).type)], schema=schema)
+            yield pa.RecordBatch.from_arrays([*batch.columns[:3], pa.array([sum(t[2] for t in ts) for ts in tiles], pa.int32()), batch.column(3), pa.array([[[i, n] for i, _, n in sorted(ts)] for ts in tiles], spans)], names=["doc_id", "text_hash", "item_id", "covered", "tokens", "spans"])
 
-    return pairs.mapInArrow(tile, "doc_id long, text_hash long, item_id long, covered int, tokens int, spans array<array<int>>")
+    return pairs.mapInArrow(tile, f"doc_id {kind}, text_hash long, item_id long, covered int, tokens int, spans array<array<int>>")
 
 
 def contaminated(docs: DataFrame, benchmark: DataFrame, coverage: float = COVERAGE, seed: int = SEED) -> DataFrame:
