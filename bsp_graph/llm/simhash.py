@@ -1,15 +1,20 @@
 """SimHash near-duplicates by a byte-position inverted index with count filtering.
 
 Fingerprints of 64 bits are the majority bits of the shingles' hashes. Two fingerprints at `distance` or fewer differing
-bits share at least 8 - distance of their 8 bytes at the same positions: the count that a pair must reach. The index
-posts every distinct fingerprint under each set of that many byte positions with its bytes there, so two fingerprints
-meet in a list if and only if their tally of shared positional bytes reaches the minimum. A list is then verified bit by
-bit, and only a spanning forest of its links is kept, so no list gives all its pairs, whatever its length; for 2 bits, a
-list has at most 65,536 different fingerprints, however large the corpus.
+bits share at least 8 - distance of their 8 bytes at the same positions: the count that a pair must reach. A single byte
+is in one of 256 fingerprints, so its list would pair everything; the index therefore posts several positional bytes
+together, under sets of `width` positions chosen so that any 8 - distance positions contain one of them (6 sets of 4 for
+2 bits): every pair that can reach the count meets in a list, and few others do. The width grows with the logarithm of the
+number of fingerprints, which keeps lists short and changes no result. In a list the shared positional bytes of each pair
+are tallied, pairs below the count are dropped, the others are verified bit by bit, and only a spanning forest of the
+links is kept, so no list gives all its pairs.
+
+A list of more than LIST members is cut into blocks by hash, and each pair of blocks is a list of its own, so no task
+holds more than two blocks, and every pair still meets.
 
 Copies share a fingerprint and so are one entry of the index. Links join to components by rounds of star contraction on
-tables that are cut in the shared folder; labels go back to the documents by a join on the fingerprint, whose large
-groups can be split.
+tables that are cut in the shared folder; labels go back to the documents by a join on the fingerprint, in which the rows
+of fingerprints that hold much of the table are dealt over many tasks.
 
 A fingerprint of 64 bits does not tell texts of Jaccard similarity 0.8 reliably: they differ in 4 to 18 bits, beyond any
 count that can be guaranteed. With `similarity`, near_duplicates therefore also fills the index with min-wise cells: a
@@ -25,7 +30,7 @@ make the components. Texts without shingles have no cells.
 
 Defined cases: null and empty texts have the fingerprint 0 and link with each other like any others; texts shorter than
 a shingle are one shingle; null ids never become a component's id unless all its ids are null; repeated rows keep their
-place; an empty table gives an empty result.
+place; `without_copies` keeps exactly one row of each component; an empty table gives an empty result.
 """
 
 from __future__ import annotations
@@ -41,11 +46,13 @@ from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 from pyspark.sql import types as T
 
-from .common import append, cut
+from .common import append, cut, fresh, spread_join
 
 WORDS, DISTANCE = 3, 2
 #: Positional bytes of a text, and the places (of so many least values) under which it is posted.
 CELLS, BANDS, ROWS = 128, 12, 4
+#: Members of a list that are held together; longer lists are cut into blocks of about half as many.
+LIST = 16_384
 _MAPS = np.random.Generator(np.random.PCG64(42)).integers(0, 1 << 63, (2, CELLS, 1), np.uint64) * np.uint64(2) + np.uint64(1)
 _LOWER = bytes.maketrans(bytes(range(65, 91)), bytes(range(97, 123)))
 
@@ -126,14 +133,29 @@ def sketches(docs: DataFrame, words: int) -> DataFrame:
     return append(docs, make, [T.StructField("fp", T.LongType()), T.StructField("shingles", T.LongType()), T.StructField("cells", T.BinaryType()), T.StructField("keys", T.ArrayType(T.LongType()))])
 
 
-def masks(distance: int) -> list[int]:
-    """Signed masks of the byte positions of which all of one set must be equal."""
-    if not 0 <= distance < 8:
-        raise ValueError("the index guarantees matches only for 0 to 7 bits")
-    unsigned = [sum(0xFF << (8 * p) for p in c) for c in combinations(range(8), 8 - distance)]
+def covering(distance: int, width: int) -> list[tuple[int, ...]]:
+    """Sets of `width` byte positions such that any 8 - distance positions contain one of them, few by greedy choice."""
+    if not 0 <= distance < 8 or not 1 <= width <= 8 - distance:
+        raise ValueError("the index guarantees matches only for 0 to 7 bits, and posts no more bytes than are guaranteed")
+    open_, chosen = {frozenset(c) for c in combinations(range(8), 8 - distance)}, []
+    while open_:
+        best = max(combinations(range(8), width), key=lambda c: sum(x.issuperset(c) for x in open_))
+        chosen.append(best)
+        open_ = {x for x in open_ if not x.issuperset(best)}
+    return chosen
+
+
+def masks(distance: int, width: int | None = None) -> list[int]:
+    """Signed masks of the byte positions under which a fingerprint is posted together."""
+    unsigned = [sum(0xFF << (8 * p) for p in c) for c in covering(distance, width or 8 - distance)]
     return [m - (1 << 64) if m >> 63 else m for m in unsigned]
 
 
+def key_width(distance: int, members: int) -> int:
+    """Positional bytes in a key: enough that a list of evenly spread fingerprints has fewer than one chance member."""
+    return min(8 - distance, max(1, math.ceil(math.log(max(2, members), 256)) + 1))
+
+
 def forest(n: int, near: Callable[[int, np.ndarray], np.ndarray]) -> tuple[list[int], list[int]]:
     """Links of a spanning forest of the n members of one list; `near` tells which of some members one links to."""
     left, right = [], []
@@ -153,9 +175,19 @@ def forest(n: int, near: Callable[[int, np.ndarray], np.ndarray]) -> tuple[list[
 
 
 def close_bits(distance: int):
+    """Tally of shared positional bytes, the least count, then the bits of what is left."""
+
     def links(fps: np.ndarray, _) -> tuple[np.ndarray, np.ndarray]:
         fps = np.unique(fps)
-        x, y = forest(len(fps), lambda at, free: np.bitwise_count((fps[free] ^ fps[at]).view(np.uint64)) <= distance)
+
+        def near(at, free):
+            apart = (fps[free] ^ fps[at]).view(np.uint64)
+            shared = (apart.view(np.uint8).reshape(-1, 8) == 0).sum(1)
+            out = shared >= 8 - distance
+            out[out] = np.bitwise_count(apart[out]) <= distance
+            return out
+
+        x, y = forest(len(fps), near)
         return fps[x], fps[y]
 
     return links
@@ -269,7 +301,8 @@ def _link_lists(within: Callable, names: tuple[str, ...] = ("a", "b"), uneven: b
 
 def links(fps: DataFrame, distance: int = DISTANCE, column: str = "fp") -> DataFrame:
     """(a, b) with a < b: links that join exactly the fingerprints reachable over `distance` or fewer bits."""
-    places = F.array(*[F.struct(F.lit(i).cast("int").alias("place"), F.col(column).bitwiseAND(F.lit(m)).alias("key")) for i, m in enumerate(masks(distance))])
+    width = key_width(distance, fps.count())
+    places = F.array(*[F.struct(F.lit(i).cast("int").alias("place"), F.col(column).bitwiseAND(F.lit(m)).alias("key")) for i, m in enumerate(masks(distance, width))])
     posted = fps.select(F.col(column).alias("fp"), F.explode(places).alias("p")).select("p.place", "p.key", "fp")
     return _linked(posted, close_bits(distance))
 
@@ -278,13 +311,13 @@ def similar_links(rows: DataFrame, docs: DataFrame, words: int, similarity: floa
     """(a, b) of fingerprints: links that join those of all texts tallied as near and of the Jaccard similarity; `rows` are the sketches of `docs`."""
     error = (similarity * (1 - similarity) / CELLS) ** 0.5
     levels = [math.ceil(CELLS * (similarity + k * error)) for k in (2, 1, 0, -1, -2, -3)]
-    rows = rows.where("shingles IS NOT NULL")
-    different = rows.select("shingles", "cells", "keys").distinct()
-    posted = different.select(F.col("shingles").alias("member"), "cells", F.posexplode("keys").alias("place", "key")).select("place", "key", "member", "cells")
+    # Copies are one row from here on, with one of them to read.
+    kinds = cut(rows.where("shingles IS NOT NULL").groupBy("shingles", "fp").agg(F.min(F.struct("cells", "keys")).alias("c"), F.min(F.struct("doc_id", "text_hash")).alias("one")))
+    rows = kinds.groupBy("shingles").agg(F.min("c").alias("c"), F.min("one").alias("one"), F.min("fp").alias("least"), F.max("fp").alias("most")).select("shingles", "c.cells", "c.keys", "one", "least", "most")
+    posted = rows.select(F.col("shingles").alias("member"), "cells", F.posexplode("keys").alias("place", "key")).select("place", "key", "member", "cells")
     tried = cut(_linked(posted, shared_bytes(levels), ("a", "b", "tree")))
     ends = tried.select(F.col("a").alias("shingles")).union(tried.select("b")).distinct()
-    one = rows.join(ends, "shingles", "left_semi").groupBy("shingles").agg(F.min("cells").alias("cells"), F.min(F.struct("doc_id", "text_hash")).alias("one"))
-    chosen = one.select("shingles", "cells", F.col("one.doc_id").alias("d2"), F.col("one.text_hash").alias("t2"))
+    chosen = rows.join(ends, "shingles", "left_semi").select("shingles", "cells", F.col("one.doc_id").alias("d2"), F.col("one.text_hash").alias("t2"))
     texts = docs.join(chosen, F.col("doc_id").eqNullSafe(F.col("d2")) & (F.col("text_hash") == F.col("t2"))).select("shingles", "cells", "text")
 
     def make():
@@ -299,9 +332,8 @@ def similar_links(rows: DataFrame, docs: DataFrame, words: int, similarity: floa
     whole = members.join(sets, "shingles").select(F.lit(0).alias("place"), F.col("tree").alias("key"), F.col("shingles").alias("member"), F.concat("cells", "hashes").alias("body"))
     good = good.union(_linked(whole, similar_sets(levels[-1], similarity), uneven=True)).distinct()
     # Back to fingerprints; a set has several where shingles are repeated in some of its texts.
-    has = rows.select("shingles", "fp").distinct()
-    least = has.groupBy("shingles").agg(F.min("fp").alias("least"), F.max("fp").alias("most"))
-    same = has.join(least.where("least < most"), "shingles").select(F.col("least").alias("a"), F.col("fp").alias("b"))
+    least = rows.select("shingles", "least", "most")
+    same = kinds.select("shingles", "fp").join(least.where("least < most"), "shingles").select(F.col("least").alias("a"), F.col("fp").alias("b"))
     at = lambda c, n: least.select(F.col("shingles").alias(c), F.col("least").alias(n))
     named = good.join(at("a", "x"), "a").join(at("b", "y"), "b").select(F.least("x", "y").alias("a"), F.greatest("x", "y").alias("b"))
     return named.union(same).where("a < b").distinct()
@@ -324,8 +356,27 @@ def verified(edges: DataFrame, sets: DataFrame, similarity: float) -> DataFrame:
     return pairs.mapInArrow(similar, "a long, b long")
 
 
+def in_blocks(posted: DataFrame, most: int | None = None) -> DataFrame:
+    """`posted` (place, key, ...) with lists of more than `most` members cut: each pair of its blocks gets a key of its own."""
+    most = most or LIST
+    member = posted.columns[2]
+    long = cut(posted.groupBy("place", "key").agg(F.count(F.lit(1)).alias("n")).where(F.col("n") > most))
+    lists = long.limit(100_001).count()
+    if not lists:
+        return posted
+    blocks = F.ceil(F.col("n") * 2 / F.lit(most)).cast("int")
+    sized = long.select("place", "key", blocks.alias("blocks"))
+    held = posted.join(F.broadcast(sized) if lists <= 100_000 else sized, ["place", "key"], "left")
+    own = F.pmod(F.xxhash64(member), F.col("blocks")).cast("int")
+    pair = lambda j: F.xxhash64("key", F.least(own, j), F.greatest(own, j))
+    keys = F.when(F.col("blocks").isNull(), F.array("key")).otherwise(F.transform(F.sequence(F.lit(0), F.col("blocks") - 1), pair))
+    # Pairs of blocks have places of their own, so that no key of theirs is taken for that of a list.
+    place = F.when(F.col("blocks").isNull(), F.col("place")).otherwise(-1 - F.col("place")).cast("int")
+    return held.select(place.alias("place"), F.explode(keys).alias("key"), *posted.columns[2:])
+
+
 def _linked(posted: DataFrame, within: Callable, names: tuple[str, ...] = ("a", "b"), uneven: bool = False) -> DataFrame:
-    lists = posted.repartition("place", "key").sortWithinPartitions("place", "key")
+    lists = in_blocks(posted).repartition("place", "key").sortWithinPartitions("place", "key")
     found = lists.mapInArrow(_link_lists(within, names, uneven), ", ".join(f"{n} long" for n in names))
     return found.select(F.least("a", "b").alias("a"), F.greatest("a", "b").alias("b"), *names[2:]).where("a < b").distinct()
 
@@ -360,24 +411,31 @@ def near_duplicates(docs: DataFrame, words: int = WORDS, distance: int = DISTANC
         rows = cut(fingerprints(keyed, words).select("doc_id", "text_hash", "fp"))
     else:
         rows = cut(sketches(keyed, words).select("doc_id", "text_hash", "fp", "shingles", "cells", "keys"))
-    classes = cut(rows.groupBy("fp").agg(F.min("doc_id").alias("least")))
+    classes = cut(rows.groupBy("fp").agg(F.min("doc_id").alias("least"), F.count(F.lit(1)).alias("n")))
     edges = links(classes, distance)
     if similarity is not None:
         edges = edges.union(similar_links(rows, keyed, words, similarity)).distinct()
     nodes = components(edges)
     joined = classes.join(nodes, F.col("fp") == F.col("node"))
     best = joined.groupBy("root").agg(F.min("least").alias("best"))
-    named = joined.join(best, "root").select(F.col("fp").alias("fp2"), "best")
-    final = classes.join(named, F.col("fp") == F.col("fp2"), "left").select("fp", F.coalesce("best", "least").alias("component_id"))
-    return rows.join(final, "fp").select("doc_id", "text_hash", "fp", "component_id")
+    named = joined.join(best, "root").select(F.col("fp").alias("fp2"), "root", "best")
+    final = classes.join(named, F.col("fp") == F.col("fp2"), "left").select("fp", F.coalesce("best", "least").alias("component_id"), F.coalesce("root", "fp").alias("root"))
+    return spread_join(rows.select("doc_id", "text_hash", "fp"), final, "fp", classes).select("doc_id", "text_hash", "fp", "component_id", "root")
 
 
 def without_copies(docs: DataFrame, words: int, distance: int, similarity: float | None = None) -> DataFrame:
-    """`docs` with one document of each component: the one with the least id; rows without id stay where no row of theirs has one."""
-    rows = near_duplicates(docs, words, distance, similarity)
-    gone = cut(rows.where(~F.col("doc_id").eqNullSafe(F.col("component_id"))).select(F.col("doc_id").alias("d2"), F.col("text_hash").alias("t2")).distinct())
-    left = docs.join(gone, docs["doc_id"].eqNullSafe(gone["d2"]) & (F.xxhash64(docs["text"]) == gone["t2"]), "left_anti")
-    again = rows.where("doc_id IS NOT NULL").groupBy("doc_id").count().where("count > 1").limit(1).count()
+    """`docs` with one row of each component: of the least id, and of those the least text hash; a row without id only where none has one."""
+    rows = cut(near_duplicates(docs, words, distance, similarity).select("doc_id", "text_hash", "root"))
+    order = F.struct(F.col("doc_id").isNull().alias("none"), "doc_id", "text_hash")
+    kept = rows.groupBy("root").agg(F.min(order).alias("k"), F.count(F.lit(1)).alias("n"))
+    kept = cut(kept.where("n > 1").select("root", F.col("k.doc_id").alias("d2"), F.col("k.text_hash").alias("t2"), "n"))
+    members = rows.groupBy("doc_id", "text_hash").agg(F.min("root").alias("root"), F.count(F.lit(1)).alias("copies"))
+    held = spread_join(members, kept.drop("n"), "root", kept.select("root", "n")).where("t2 IS NOT NULL OR d2 IS NOT NULL")
+    held = cut(held.select("doc_id", "text_hash", "copies", (F.col("doc_id").eqNullSafe(F.col("d2")) & (F.col("text_hash") == F.col("t2"))).alias("stays")))
+    d2, t2 = fresh(docs, "d2", "t2")
+    gone = held.where("NOT stays").select(F.col("doc_id").alias(d2), F.col("text_hash").alias(t2))
+    left = docs.join(gone, docs["doc_id"].eqNullSafe(gone[d2]) & (F.xxhash64(docs["text"]) == gone[t2]), "left_anti")
+    again = held.where("stays AND copies > 1").limit(1).count()
     return left.dropDuplicates(["doc_id", "text"]) if again else left
 
 
