@@ -6,7 +6,7 @@ blob is read (whole text), its unseen rules are run, and findings and pairs are
 to every path (document, and version of it) that holds the blob. A blob that a third of all rows share is read once.
 
 Defined cases: null text counts as empty (a blob without findings); rows without id and repeated rows are paths like any
-other; an empty table gives an empty result; further columns are ignored.
+other; several texts under one id are several blobs; an empty table gives an empty result; further columns are ignored.
 """
 
 from __future__ import annotations
@@ -20,7 +20,7 @@ from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 from pyspark.sql import types as T
 
-from .common import cut, shared_dir, text_or_empty
+from .common import cut, shared_dir, spread_join, text_or_empty
 
 # Rules as (kind, version, pattern, group whose length counts, least length, letters in either case).
 RULES = [
@@ -110,8 +110,9 @@ class BlobLedger:
     def findings(self, paths: DataFrame) -> DataFrame:
         """(doc_id, blob, spans) of every path, empty spans included."""
         held = self.entries().where(F.size("spans") > 0).select("blob", F.explode("spans").alias("s")).distinct().groupBy("blob").agg(F.array_sort(F.collect_list("s")).alias("spans"))
-        return paths.select("doc_id", F.sha2(text_or_empty(paths), 256).alias("blob")).join(held, "blob", "left").select(
-            "doc_id", "blob", F.coalesce("spans", F.array().cast(f"array<{_SPAN}>")).alias("spans"))
+        rows = cut(paths.select("doc_id", F.sha2(text_or_empty(paths), 256).alias("blob")))
+        found = spread_join(rows, held, "blob", rows.groupBy("blob").agg(F.count(F.lit(1)).alias("n")))
+        return found.select("doc_id", "blob", F.coalesce("spans", F.array().cast(f"array<{_SPAN}>")).alias("spans"))
 
 
 def digests(found: DataFrame) -> DataFrame:
