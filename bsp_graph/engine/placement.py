@@ -1,22 +1,80 @@
 """Placement: which partition holds a vertex with its out-edges.
 
-A placement is a table (id, part) from a function of the id (hash, key, host) or from labels. It is measured here, by
-`cut` and `balance`; the round loop itself always deals rows by the hash of the id, since Spark combines messages below
-an exchange only where it groups by the keys of that exchange.
+A placement is a function of the id, or a table (id, part) such as one made from labels. The round loop runs under any of
+them (`run(..., placement=...)`); `cut` and `balance` measure one without a run.
 """
 
 from __future__ import annotations
 
 from collections.abc import Callable
+from dataclasses import dataclass
 
 from pyspark.sql import Column, DataFrame
 from pyspark.sql import functions as F
 
-from ..algos.clusters import label_propagation
 from ..functions.scalars import host_of
 from ..measures import part_of
 from ..model import PropertyGraph
 
+_MASK = 0xFFFFFFFF
+
+
+def _long_hash(x: int) -> int:
+    """Spark's hash of a long, by which it deals rows."""
+    turn = lambda v, r: ((v << r) | (v >> (32 - r))) & _MASK
+    h = 42
+    for k in (x & _MASK, (x >> 32) & _MASK):
+        k = turn(k * 0xCC9E2D51 & _MASK, 15) * 0x1B873593 & _MASK
+        h = (turn(h ^ k, 13) * 5 + 0xE6546B64) & _MASK
+    h ^= 8
+    h = (h ^ (h >> 16)) * 0x85EBCA6B & _MASK
+    h = (h ^ (h >> 13)) * 0xC2B2AE35 & _MASK
+    h ^= h >> 16
+    return h - (1 << 32) if h >> 31 else h
+
+
+def dealt_to(n: int) -> list[int]:
+    """For each of n partitions the least number that Spark deals to it, so that a part has a partition of its own."""
+    out: dict[int, int] = {}
+    x = 0
+    while len(out) < n:
+        out.setdefault(_long_hash(x) % n, x)
+        x += 1
+    return [out[p] for p in range(n)]
+
+
+@dataclass
+class Placement:
+    """`parts` partitions; `of` is a function from the id to a number from 0 to parts - 1, or a table (id, part).
+
+    Ids that a table lacks are placed by the hash of the id.
+    """
+
+    parts: int
+    of: Callable[[Column], Column] | DataFrame
+
+    def __post_init__(self):
+        self.numbers = dealt_to(self.parts)
+
+    def _dealt(self, part: Column) -> Column:
+        return F.element_at(F.array(*[F.lit(x).cast("long") for x in self.numbers]), part.cast("int") + 1)
+
+    def placed(self, rows: DataFrame, by: str, name: str) -> DataFrame:
+        """`rows` with the column `name`, the number that deals the id in column `by` to its partition."""
+        if callable(self.of):
+            return rows.withColumn(name, self._dealt(self.of(F.col(by))))
+        table = self.of.select(F.col("id").alias("id_of_part"), F.col("part").alias("part_of_id"))
+        known = F.coalesce("part_of_id", part_of(by, self.parts))
+        return rows.join(table, F.col(by) == F.col("id_of_part"), "left").withColumn(name, self._dealt(known)).drop("id_of_part", "part_of_id")
+
+    def number_of(self, part: int) -> int:
+        return self.numbers[part]
+
+
+def hashed(n: int) -> Placement:
+    """By the MD5 of the id, which any engine can compute again."""
+    return Placement(n, lambda c: part_of(c, n))
+
 
 def by_hash(g: PropertyGraph, n: int) -> DataFrame:
     return g.vertices.select("id", part_of("id", n).alias("part"))
@@ -27,6 +85,10 @@ def by_key(g: PropertyGraph, n: int, key: Callable[[Column], Column]) -> DataFra
     return g.vertices.select("id", part_of(key(F.col("id")), n).alias("part"))
 
 
+def keyed(n: int, key: Callable[[Column], Column]) -> Placement:
+    return Placement(n, lambda c: part_of(key(c), n))
+
+
 def by_host(g: PropertyGraph, n: int) -> DataFrame:
     """Pages of one site share a partition."""
     return by_key(g, n, host_of)
@@ -34,6 +96,8 @@ def by_host(g: PropertyGraph, n: int) -> DataFrame:
 
 def by_label(g: PropertyGraph, n: int, rounds: int = 2) -> DataFrame:
     """Neighbourhoods found by votes share a partition; one too large for a partition is dealt by hash instead."""
+    from ..algos.clusters import label_propagation
+
     labels = label_propagation(g, rounds)
     sizes = labels.groupBy("label").agg(F.count(F.lit(1)).alias("size"))
     room = labels.agg(F.ceil(F.count(F.lit(1)) / F.lit(n)).alias("room"))
@@ -62,4 +126,3 @@ def placed_anew(g: PropertyGraph, placed: DataFrame, n: int, most: float = 2.0)
     if (balance(g, placed, n).first()["edge_skew"] or 0) <= most:
         return placed, False
     return by_hash(g, n), True
-

@@ -1,4 +1,4 @@
-"""Settings that hold while rounds run."""
+"""Settings that hold while rounds run, and tables in the shared folder."""
 
 from __future__ import annotations
 
@@ -10,11 +10,15 @@ from pyspark.sql import DataFrame, SparkSession
 
 @contextmanager
 def round_settings(spark: SparkSession, num_parts: int):
-    """Co-partitioned plans: `num_parts` shuffle partitions, no re-planning and no broadcast inside the loop."""
+    """Co-partitioned plans: `num_parts` shuffle partitions, no re-planning and no broadcast inside the loop.
+
+    Sides of a join that are dealt by a part of its keys count as co-partitioned, so a placement needs no exchange.
+    """
     held = {
         "spark.sql.adaptive.enabled": "false",
         "spark.sql.shuffle.partitions": str(num_parts),
         "spark.sql.autoBroadcastJoinThreshold": "-1",
+        "spark.sql.requireAllClusterKeysForCoPartition": "false",
     }
     before = {k: spark.conf.get(k, None) for k in held}
     try:
@@ -26,9 +30,32 @@ def round_settings(spark: SparkSession, num_parts: int):
             spark.conf.unset(k) if v is None else spark.conf.set(k, v)
 
 
-def reliable(df: DataFrame) -> DataFrame:
-    """Cuts the lineage with a checkpoint in the shared folder (our own folder only where none is set)."""
-    sc = df.sparkSession.sparkContext
+def shared_folder(spark: SparkSession) -> str:
+    """The checkpoint folder of the session; one of our own only where none is set and all runs on one machine."""
+    sc = spark.sparkContext
     if not sc._jsc.sc().getCheckpointDir().isDefined():
-        sc.setCheckpointDir(df.sparkSession.conf.get("spark.checkpoint.dir", None) or tempfile.mkdtemp(prefix="rounds-"))
+        named = spark.conf.get("spark.checkpoint.dir", None)
+        if not named and not sc.master.startswith("local"):
+            raise ValueError("set spark.checkpoint.dir to a folder that all executors share")
+        sc.setCheckpointDir(named or tempfile.mkdtemp(prefix="rounds-"))
+    return sc._jsc.sc().getCheckpointDir().get()
+
+
+def reliable(df: DataFrame) -> DataFrame:
+    """Cuts the lineage with a checkpoint in the shared folder."""
+    shared_folder(df.sparkSession)
     return df.checkpoint(eager=True)
+
+
+def forget(df: DataFrame | None) -> None:
+    """Deletes the files of a checkpoint that nothing reads any more."""
+    if df is None:
+        return
+    plan = df._jdf.queryExecution().logical()
+    if plan.nodeName() != "LogicalRDD" and not plan.getClass().getSimpleName().startswith("LogicalRDD"):
+        return
+    file = plan.rdd().getCheckpointFile()
+    if file.isDefined():
+        jvm = df.sparkSession._jvm
+        path = jvm.org.apache.hadoop.fs.Path(file.get())
+        path.getFileSystem(df.sparkSession._jsc.hadoopConfiguration()).delete(path, True)

@@ -82,7 +82,7 @@ def test_mutation_order_and_conflict(spark):
         spark.createDataFrame([(2, 7), (2, 5)], "id long, value long"), spark.createDataFrame([(2, 1), (9, 1)], "src long, dst long"),
     )
     for how, value in (("min", 5), ("max", 7)):
-        out = apply_mutations(g, m, on_add_vertex=how)
+        out = apply_mutations(g, m, add_vertex=how)
         assert rows(out.vertices, "id", "value") == {1: 1, 2: value, 3: 3}
         assert {tuple(r) for r in out.edges.collect()} == {(3, 1), (2, 1)}
     assert 9 in rows(apply_mutations(g, m, new_source="create").vertices, "id", "value")
