@@ -4,14 +4,20 @@ from __future__ import annotations
 
 from pyspark.sql import Column, DataFrame
 from pyspark.sql import functions as F
+from pyspark.sql.window import Window
 
-from ..engine.program import Ctx, VertexProgram
+from ..engine.program import Agg, Ctx, VertexProgram
 from ..engine.runner import RunResult, run
 from ..model import PropertyGraph
+from ..session import forget, reliable, round_settings
 
 
-def _weight(g: PropertyGraph, weight: str | None) -> Column:
-    return F.col(weight) if weight else F.lit(1).cast("long")
+def _weight(g: PropertyGraph, weight: str | None, validate: bool = True) -> Column:
+    """The weight of an edge; a negative one on the way of a search stops it, as the search might have no end."""
+    if not weight:
+        return F.lit(1).cast("long")
+    w = F.col(weight)
+    return F.when(w < 0, F.raise_error(F.lit("negative weight"))).otherwise(w) if validate else w
 
 
 def _weight_type(g: PropertyGraph, weight: str | None) -> str:
@@ -45,13 +51,12 @@ def components(g: PropertyGraph, **options) -> DataFrame:
 
 def elect(g: PropertyGraph, kind: str = "min") -> int:
     """An aggregator over all ids chooses one vertex, known to all in the next round."""
-    pick = F.min if kind == "min" else F.max
-    p = VertexProgram(lambda ctx: {"own": F.col("id")}, lambda ctx: {}, lambda ctx: F.lit(0), "min", {"chosen": lambda ran: pick(F.when(ran, F.col("own")))})
+    p = VertexProgram(lambda ctx: {"own": F.col("id")}, lambda ctx: {}, lambda ctx: F.lit(0), "min", {"chosen": Agg(kind, "own")})
     return run(g, p, max_rounds=0).aggregates[0]["chosen"]
 
 
-def sssp_run(g: PropertyGraph, source, weight: str | None = "w", at_sender: bool = True, sources: Column | list | None = None, **options) -> RunResult:
-    """`sources`: several ids, or a condition on the vertices; distances are then those from the nearest."""
+def sssp_run(g: PropertyGraph, source, weight: str | None = "w", at_sender: bool = True, sources: Column | list | None = None, validate: bool = True, **options) -> RunResult:
+    """`sources`: several ids, or a condition on the vertices; distances are then those from the nearest. `validate`: a negative weight on the way raises."""
     kind = _weight_type(g, weight)
     begin = sources if isinstance(sources, Column) else F.col("id").isin(*(sources or [source]))
 
@@ -62,7 +67,7 @@ def sssp_run(g: PropertyGraph, source, weight: str | None = "w", at_sender: bool
         return {"dist": F.when(news, F.col("msg")).otherwise(F.col("dist")), "send": news}
 
     p = VertexProgram(
-        lambda ctx: {"dist": F.when(begin, F.lit(0)).cast(kind)}, compute, lambda ctx: (F.col("dist") + _weight(g, weight)).cast(kind), "min",
+        lambda ctx: {"dist": F.when(begin, F.lit(0)).cast(kind)}, compute, lambda ctx: (F.col("dist") + _weight(g, weight, validate)).cast(kind), "min",
         {"improved": lambda ran: F.count_if("send")},
     )
     return run(g, p, at_sender=at_sender, **options)
@@ -70,29 +75,32 @@ def sssp_run(g: PropertyGraph, source, weight: str | None = "w", at_sender: bool
 
 def sssp(g: PropertyGraph, source, weight: str | None = "w", **options) -> DataFrame:
     """(id, dist); null where unreachable. Weights must not be negative."""
-    if options.pop("validate", False) and weight and g.edges.where(F.col(weight) < 0).limit(1).count():
-        raise ValueError("negative weight")
     return sssp_run(g, source, weight, **options).vertices.select("id", "dist")
 
 
-def multi_source(g: PropertyGraph, sources: list, weight: str | None = "w", **options) -> DataFrame:
-    """(source, id, dist) of several searches run as one graph of (source, vertex) pairs; only reached pairs."""
+def multi_source(g: PropertyGraph, sources: list, weight: str | None = "w", max_rounds: int = 100_000) -> DataFrame:
+    """(source, id, dist) of several searches at once; only reached pairs are held, and all searches read one table of edges."""
     spark = g.vertices.sparkSession
-    s = F.broadcast(spark.createDataFrame([(x,) for x in sources], ["source"]))
-    pair = lambda c: F.struct(F.col("source").cast("long").alias("s"), F.col(c).cast("long").alias("v"))
-    v = g.vertices.crossJoin(s).select(pair("id").alias("id"))
-    e = g.edges.crossJoin(s).select(pair("src").alias("src"), pair("dst").alias("dst"), _weight(g, weight).alias("w"))
-    kind = dict(e.dtypes)["w"]
-
-    def compute(ctx: Ctx):
-        if ctx.round == 0:
-            return {"send": F.col("dist").isNotNull()}
-        news = F.col("got") & (F.col("dist").isNull() | (F.col("msg") < F.col("dist")))
-        return {"dist": F.when(news, F.col("msg")).otherwise(F.col("dist")), "send": news}
-
-    p = VertexProgram(lambda ctx: {"dist": F.when(F.col("id.s") == F.col("id.v"), F.lit(0)).cast(kind)}, compute, lambda ctx: (F.col("dist") + F.col("w")).cast(kind), "min")
-    found = run(PropertyGraph(v, e, g.num_parts), p, **options).vertices
-    return found.where("dist IS NOT NULL").select(F.col("id.s").alias("source"), F.col("id.v").alias("id"), "dist")
+    kind = _weight_type(g, weight)
+    with round_settings(spark, g.num_parts):
+        edges = g.edges.select(F.col("src").alias("id"), "dst", _weight(g, weight).alias("w")).repartition(g.num_parts, "id").sortWithinPartitions("id").persist()
+        known = dict(g.vertices.dtypes)["id"]
+        begin = spark.createDataFrame([(x,) for x in sources], f"id {known}").distinct().join(g.vertices.select("id"), "id", "left_semi")
+        found = reliable(begin.select("id", F.col("id").alias("source"), F.lit(0).cast(kind).alias("dist")))
+        news = found
+        for _ in range(max_rounds):
+            offers = news.join(edges, "id").select(F.col("dst").alias("id"), "source", (F.col("dist") + F.col("w")).cast(kind).alias("offer"))
+            best = offers.groupBy("id", "source").agg(F.min("offer").alias("offer")).join(g.vertices.select("id"), "id", "left_semi")
+            better = reliable(best.join(found, ["id", "source"], "left").where("dist IS NULL OR offer < dist").select("id", "source", F.col("offer").alias("dist")))
+            if not better.limit(1).count():
+                break
+            old, last = found, news
+            found = reliable(found.unionByName(better).groupBy("id", "source").agg(F.min("dist").alias("dist")))
+            news = better
+            for df in {id(x): x for x in (old, last)}.values():
+                forget(df)
+        edges.unpersist()
+        return found.select("source", "id", "dist")
 
 
 def all_pairs(g: PropertyGraph, weight: str | None = "w", max_vertices: int = 2000) -> DataFrame:
@@ -127,20 +135,23 @@ def sssp_tree(g: PropertyGraph, source, weight: str | None = "w", target=None, *
 
 
 def st_path(g: PropertyGraph, source, target, weight: str | None = "w") -> tuple[DataFrame, int]:
-    """((seq, id, dist) of a shortest way, vertices visited)."""
-    spark = g.vertices.sparkSession
-    found = sssp_tree(g, source, weight, target).vertices.persist()
-    visited = found.where("dist IS NOT NULL").count()
-    way, at = [], target
-    while at is not None:
-        row = found.where(F.col("id") == F.lit(at)).select("dist", "parent").first()
-        if row is None or row["dist"] is None:
-            way = []
+    """((seq, id, dist) of a shortest way, vertices visited).
+
+    The way is walked back by doubling: with the ancestors 1, 2, 4 ... steps up, each pass over the tree doubles what is known of it.
+    """
+    found = reliable(sssp_tree(g, source, weight, target).vertices.where("dist IS NOT NULL").select("id", "dist", "parent"))
+    visited = found.count()
+    way = found.where(F.col("id") == F.lit(target)).select("id")
+    up = found.where("parent IS NOT NULL").select("id", F.col("parent").alias("up"))
+    n = way.count()
+    while n:
+        way = reliable(way.union(way.join(up, "id").select("up")).distinct())
+        if (more := way.count()) == n:
             break
-        way.append((at, row["dist"]))
-        at = row["parent"]
-    rows = [(i, v, d) for i, (v, d) in enumerate(reversed(way))]
-    return spark.createDataFrame(rows, f"seq long, id long, dist {_weight_type(g, weight)}"), visited
+        n = more
+        up = reliable(up.join(up.select(F.col("id").alias("up"), F.col("up").alias("further")), "up").select("id", F.col("further").alias("up")))
+    rows = found.join(way, "id")
+    return rows.select((F.row_number().over(Window.orderBy("dist", F.col("id") != F.lit(source))) - 1).cast("long").alias("seq"), "id", "dist"), visited
 
 
 def pagerank_program(rounds: int | None = 30, damping: float = 0.85, tol: float | None = None, norm: str = "l1", dangling: str = "lose") -> VertexProgram:
@@ -154,7 +165,7 @@ def pagerank_program(rounds: int | None = 30, damping: float = 0.85, tol: float
 
     return VertexProgram(
         lambda ctx: {"rank": F.lit(1.0 / max(1, ctx.num_vertices)), "delta": F.lit(None).cast("double")}, compute, lambda ctx: F.col("rank") / F.col("out_degree"), "sum",
-        {"change": lambda ran: (F.sum if norm == "l1" else F.max)("delta"), "loose": lambda ran: F.sum(F.when(F.col("out_degree") == 0, F.col("rank")))},
+        {"change": Agg("sum" if norm == "l1" else "max", "delta"), "loose": Agg("sum", F.when(F.col("out_degree") == 0, F.col("rank")))},
         stop=(lambda ctx: ctx.agg.get("change") is not None and ctx.agg["change"] < tol) if tol is not None else None,
     )
 
@@ -168,7 +179,7 @@ def pagerank(g: PropertyGraph, **options) -> DataFrame:
     return pagerank_run(g, **options).vertices.select("id", "rank")
 
 
-def delta_run(g: PropertyGraph, source, delta: float, weight: str = "w") -> RunResult:
+def delta_run(g: PropertyGraph, source, delta: float, weight: str = "w", **options) -> RunResult:
     """Buckets of width delta: an aggregator finds the least bucket with work, its light edges go first, heavy ones once."""
     kind = _weight_type(g, weight)
     bucket = lambda d: F.floor(d / F.lit(float(delta))).cast("long")
@@ -191,14 +202,14 @@ def delta_run(g: PropertyGraph, source, delta: float, weight: str = "w") -> RunR
     p = VertexProgram(
         lambda ctx: {"dist": F.when(F.col("id") == F.lit(source), F.lit(0)).cast(kind), "light": F.col("id") == F.lit(source), "heavy": F.lit(False), "by_heavy": F.lit(False)},
         compute, lambda ctx: (F.col("dist") + F.col(weight)).cast(kind), "min",
-        {"light": lambda ran: F.min(F.when(F.col("light"), bucket(F.col("dist")))), "heavy": lambda ran: F.min(F.when(F.col("heavy"), bucket(F.col("dist"))))},
+        {"light": lambda ran: F.min(F.when(F.col("light"), bucket(F.col("dist")))), "heavy": lambda ran: F.min(F.when(F.col("heavy"), bucket(F.col("dist"))))},  # work that waits, whoever ran
         edge_filter=lambda ctx: F.when(F.col("by_heavy"), F.col(weight) > delta).otherwise(F.col(weight) <= delta),
     )
-    return run(g, p)
+    return run(g, p, **options)
 
 
-def delta_stepping(g: PropertyGraph, source, delta: float, weight: str = "w") -> DataFrame:
-    return delta_run(g, source, delta, weight).vertices.select("id", "dist")
+def delta_stepping(g: PropertyGraph, source, delta: float, weight: str = "w", **options) -> DataFrame:
+    return delta_run(g, source, delta, weight, **options).vertices.select("id", "dist")
 
 
 def dense_sum(g: PropertyGraph, column: str = "value") -> tuple[DataFrame, list[dict]]:
@@ -206,7 +217,20 @@ def dense_sum(g: PropertyGraph, column: str = "value") -> tuple[DataFrame, list[
     p = VertexProgram(
         lambda ctx: {"value": F.col(column), "everyone": F.lit(None).cast(dict(g.vertices.dtypes)[column])},
         lambda ctx: {"halt": F.lit(ctx.round > 0)} | ({"everyone": F.lit(ctx.agg.get("all"))} if ctx.round else {}),
-        lambda ctx: F.lit(0), "min", {"all": lambda ran: F.sum("value")},
+        lambda ctx: F.lit(0), "min", {"all": Agg("sum", "value")},
     )
     r = run(g, p)
     return r.vertices.select("id", "everyone"), r.stats
+
+
+def dense_messages(g: PropertyGraph, column: str = "value") -> RunResult:
+    """The same by a message a pair, to ids that are implied and not stored as edges; ids are 0 to n - 1."""
+    def compute(ctx: Ctx):
+        return {"send": F.lit(True)} if ctx.round == 0 else {"everyone": F.col("msg")}
+
+    kind = dict(g.vertices.dtypes)[column]
+    p = VertexProgram(
+        lambda ctx: {"value": F.col(column), "everyone": F.lit(None).cast(kind)}, compute, lambda ctx: F.col("value"), lambda m: F.sum(m).cast(kind), along=False,
+        send_to=lambda ctx: F.transform(F.sequence(F.lit(0), F.lit(ctx.num_vertices - 1)), lambda i: F.struct(i.cast("long").alias("dst"), F.col("value").alias("m"))),
+    )
+    return run(g, p)

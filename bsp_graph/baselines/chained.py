@@ -4,11 +4,11 @@ from __future__ import annotations
 
 import uuid
 
-from pyspark.sql import DataFrame, SparkSession
+from pyspark.sql import DataFrame, Observation, SparkSession
 from pyspark.sql import functions as F
 
 from ..model import PropertyGraph
-from ..session import reliable
+from ..session import shared_folder
 
 
 def _packed(g: PropertyGraph, first, weight: bool) -> DataFrame:
@@ -23,24 +23,25 @@ def _through_storage(df: DataFrame, folder: str, k: int) -> DataFrame:
 
 
 def _folder(spark: SparkSession) -> str:
-    reliable(spark.range(1))
-    return f"{spark.sparkContext._jsc.sc().getCheckpointDir().get()}/chained-{uuid.uuid4().hex}"
+    return f"{shared_folder(spark)}/chained-{uuid.uuid4().hex}"
 
 
-def chained_sssp(g: PropertyGraph, source) -> tuple[DataFrame, int]:
-    """((id, dist), rounds): every round ships values, edges and offers together."""
+def chained_sssp(g: PropertyGraph, source) -> tuple[DataFrame, int, int]:
+    """((id, dist), rounds, values, edges and offers moved): every round ships them together."""
     spark = g.vertices.sparkSession
-    folder, k = _folder(spark), 0
+    folder, k, moved = _folder(spark), 0, 0
     state = _through_storage(_packed(g, F.when(F.col("id") == F.lit(source), F.lit(0.0)), True), folder, k)
     while True:
         k += 1
         offers = state.where("value IS NOT NULL").select(F.explode("out").alias("e"), "value").select(F.col("e.dst").alias("id"), (F.col("value") + F.col("e.w")).alias("offer"))
         own = state.select("id", "value", "out", F.lit(None).cast("double").alias("offer"))
-        mixed = own.unionByName(offers, allowMissingColumns=True)
+        seen = Observation()
+        mixed = own.unionByName(offers, allowMissingColumns=True).observe(seen, F.count(F.lit(1)).alias("rows"), F.coalesce(F.sum(F.when(F.col("out").isNotNull(), F.size("out"))), F.lit(0)).alias("edges"))
         after = mixed.groupBy("id").agg(F.min("value").alias("old"), F.first("out", True).alias("out"), F.least(F.min("value"), F.min("offer")).alias("value"))
         state = _through_storage(after, folder, k)
+        moved += seen.get["rows"] + seen.get["edges"]
         if not state.where("value IS NOT NULL AND (old IS NULL OR value < old)").limit(1).count():
-            return state.select("id", F.col("value").alias("dist")), k
+            return state.select("id", F.col("value").alias("dist")), k, moved
 
 
 def chained_pagerank(g: PropertyGraph, rounds: int = 30, damping: float = 0.85) -> DataFrame:

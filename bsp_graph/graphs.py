@@ -2,20 +2,24 @@
 
 from __future__ import annotations
 
+import pyarrow as pa
 from pyspark.sql import Column, DataFrame, SparkSession
 from pyspark.sql import functions as F
-from pyspark.sql.window import Window
 
 from .model import PropertyGraph, from_edges, symmetrize
+from .session import reliable
+
+#: Events of one bucket of time that one task pairs with those before them.
+EVENTS_A_PIECE = 5_000
 
 
 def table(spark: SparkSession, sf_dir: str, name: str) -> DataFrame:
     return spark.read.parquet(f"{sf_dir}/{name}.parquet")
 
 
-def parts_of(spark: SparkSession) -> int:
-    """Partitions of the loop: three a core, never more than the session's shuffle partitions times three."""
-    return max(1, min(spark.sparkContext.defaultParallelism, 3 * int(spark.conf.get("spark.sql.shuffle.partitions"))))
+def parts_of(spark: SparkSession, a_core: int = 1) -> int:
+    """Partitions of the loop: `a_core` a core, at most three for each shuffle partition of the session."""
+    return max(1, min(a_core * spark.sparkContext.defaultParallelism, 3 * int(spark.conf.get("spark.sql.shuffle.partitions"))))
 
 
 def heap_tree(ids: DataFrame, n: int, parts: int = 0) -> PropertyGraph:
@@ -61,15 +65,32 @@ def lognormal_graph(spark: SparkSession, sf_dir: str, name: str = "customer", mu
 def user_flow(spark: SparkSession, sf_dir: str) -> PropertyGraph:
     """User of an event to user of the next event; weight is the number of times.
 
-    The next event over all rows is found within days; the last event of a day meets the first of the next day with
-    events, a table of one row a day.
+    Events are dealt by ranges of time, so a busy day is many tasks. A task pairs its own neighbours and leaves its first
+    and last user, of which the driver joins neighbouring ones: two rows a task.
     """
-    e = table(spark, sf_dir, "events").select("event_id", "ts", "user_id", F.to_date("ts").alias("day"))
-    w = Window.partitionBy("day").orderBy("ts", "event_id")
-    inner = e.select(F.col("user_id").alias("src"), F.lead("user_id").over(w).alias("dst")).where("dst IS NOT NULL")
-    ends = e.groupBy("day").agg(F.min(F.struct("ts", "event_id", "user_id")).alias("first"), F.max(F.struct("ts", "event_id", "user_id")).alias("last"))
-    across = ends.select(F.col("last.user_id").alias("src"), F.lead("first.user_id").over(Window.orderBy("day")).alias("dst")).where("dst IS NOT NULL")
-    pairs = inner.union(across).where("src != dst").groupBy("src", "dst").agg(F.count(F.lit(1)).alias("w"))
+    e = table(spark, sf_dir, "events").select("ts", "event_id", "user_id")
+    dealt = e.repartitionByRange("ts", "event_id").sortWithinPartitions("ts", "event_id").select(F.col("user_id").cast("long").alias("user"), F.spark_partition_id().alias("part"))
+    schema = pa.schema([("src", pa.int64()), ("dst", pa.int64()), ("part", pa.int32())])
+
+    def neighbours(batches):
+        first = last = part = None
+        for b in batches:
+            if not b.num_rows:
+                continue
+            users, part = b.column(0), b.column(1)[0].as_py()
+            before = pa.concat_arrays([pa.array([last], pa.int64()), users.slice(0, len(users) - 1)])
+            skip = 1 if first is None else 0
+            first = users[0].as_py() if first is None else first
+            last = users[len(users) - 1].as_py()
+            n = len(users) - skip
+            yield pa.RecordBatch.from_arrays([before.slice(skip), users.slice(skip), pa.nulls(n, pa.int32())], schema=schema)
+        if first is not None:
+            yield pa.RecordBatch.from_arrays([pa.array([first], pa.int64()), pa.array([last], pa.int64()), pa.array([part], pa.int32())], schema=schema)
+
+    found = reliable(dealt.mapInArrow(neighbours, "src long, dst long, part int"))
+    ends = sorted(found.where("part IS NOT NULL").collect(), key=lambda r: r["part"])
+    across = spark.createDataFrame([(a["dst"], b["src"]) for a, b in zip(ends, ends[1:])], "src long, dst long")
+    pairs = found.where("part IS NULL").select("src", "dst").union(across).where("src != dst").groupBy("src", "dst").agg(F.count(F.lit(1)).alias("w"))
     return PropertyGraph(e.select(F.col("user_id").alias("id")).distinct(), pairs, parts_of(spark))
 
 
@@ -85,11 +106,21 @@ def part_supplier(spark: SparkSession, sf_dir: str) -> PropertyGraph:
     return from_edges(e.withColumn("w", F.lit(1).cast("long")), parts_of(spark))
 
 
-def doc_similarity(spark: SparkSession, sf_dir: str) -> PropertyGraph:
-    """Documents that share a line of more than 20 characters which 2 to 20 documents hold; weight is the shared lines."""
+def _doc_lines(docs: DataFrame) -> DataFrame:
+    """(doc_id, line) of the different lines of more than 20 characters; a line is its SHA-256, as lines can be long."""
+    lines = docs.select("doc_id", F.explode(F.split("text", "\n")).alias("line")).select("doc_id", F.trim("line").alias("line")).where(F.length("line") > 20)
+    return lines.select("doc_id", F.sha2("line", 256).alias("line")).distinct()
+
+
+def doc_similarity(spark: SparkSession, sf_dir: str, most: int = 20) -> PropertyGraph:
+    """Documents that share a line of more than 20 characters which 2 to `most` documents hold; weight is the shared lines.
+
+    Lines are counted first, and only those within the bound are gathered. `doc_links` has no such bound.
+    """
     docs = table(spark, sf_dir, "documents")
-    lines = docs.select("doc_id", F.explode(F.split("text", "\n")).alias("line")).select("doc_id", F.trim("line").alias("line")).where(F.length("line") > 20).distinct()
-    held = lines.groupBy("line").agg(F.collect_list("doc_id").alias("ids"), F.count(F.lit(1)).alias("n")).where("n BETWEEN 2 AND 20")
+    lines = _doc_lines(docs)
+    some = lines.groupBy("line").agg(F.count(F.lit(1)).alias("n")).where(F.col("n").between(2, most)).select("line")
+    held = lines.join(some, "line", "left_semi").groupBy("line").agg(F.collect_list("doc_id").alias("ids"))
     pairs = held.select(F.explode("ids").alias("src"), "ids").select("src", F.explode("ids").alias("dst")).where("src < dst").groupBy("src", "dst").agg(F.count(F.lit(1)).alias("w"))
     return PropertyGraph(docs.select(F.col("doc_id").alias("id")), symmetrize(pairs), parts_of(spark))
 
@@ -100,25 +131,42 @@ def doc_links(spark: SparkSession, sf_dir: str) -> PropertyGraph:
     The components are those of all pairs that share a line; a line of n documents gives n - 1 links.
     """
     docs = table(spark, sf_dir, "documents")
-    lines = docs.select("doc_id", F.explode(F.split("text", "\n")).alias("line")).select("doc_id", F.trim("line").alias("line")).where(F.length("line") > 20).distinct()
-    lines = lines.select("doc_id", F.sha2("line", 256).alias("line"))  # lines can be long
+    lines = _doc_lines(docs)
     least = lines.groupBy("line").agg(F.min("doc_id").alias("src"), F.count(F.lit(1)).alias("n")).where("n > 1").select("line", "src")
     pairs = lines.join(least, "line").where("doc_id != src").groupBy("src", F.col("doc_id").alias("dst")).agg(F.count(F.lit(1)).alias("w"))
     return PropertyGraph(docs.select(F.col("doc_id").alias("id")), symmetrize(pairs), parts_of(spark))
 
 
-def vector_similarity(spark: SparkSession, sf_dir: str, least: float = 0.3, blocks: int = 16) -> PropertyGraph:
-    """Vectors with a cosine above `least`, by pairs of blocks; for graphs of bounded size only."""
-    e = table(spark, sf_dir, "embeddings").where("embedding IS NOT NULL")
-    if e.count() > 100_000:
-        raise ValueError("too many vectors for all pairs of blocks")
-    norm = F.sqrt(F.aggregate("embedding", F.lit(0.0), lambda a, x: a + x.cast("double") * x))
-    v = e.select(F.col("vec_id").alias("id"), "embedding", norm.alias("norm"), F.pmod("vec_id", F.lit(blocks)).alias("b"))
-    left = v.select(F.col("id").alias("src"), F.col("embedding").alias("x"), F.col("norm").alias("nx"), "b", F.explode(F.sequence(F.lit(0), F.lit(blocks - 1))).alias("c"))
-    right = v.select(F.col("id").alias("dst"), F.col("embedding").alias("y"), F.col("norm").alias("ny"), F.col("b").alias("c"))
-    dot = F.aggregate(F.zip_with("x", "y", lambda a, b: a.cast("double") * b), F.lit(0.0), lambda a, x: a + x)
-    pairs = left.join(right, "c").where("src != dst").select("src", "dst", (dot / (F.col("nx") * F.col("ny"))).alias("w")).where(F.col("w") > least)
-    return PropertyGraph(v.select("id"), pairs, parts_of(spark))
+def vector_similarity(spark: SparkSession, sf_dir: str, least: float = 0.3, block: int = 2_000, digits: int = 9) -> PropertyGraph:
+    """Vectors with a cosine above `least`, exactly: every pair of blocks of about `block` vectors is one product in one task.
+
+    The work grows with the square of the vectors, spread evenly; a task holds two blocks, whatever their number.
+    """
+    e = table(spark, sf_dir, "embeddings").where("embedding IS NOT NULL").select(F.col("vec_id").cast("long").alias("id"), F.col("embedding").cast("array<double>").alias("x"))
+    blocks = max(1, -(-e.count() // block))
+    v = e.withColumn("b", F.pmod(F.xxhash64("id"), F.lit(blocks)).cast("int"))
+    others = F.sequence(F.lit(0), F.lit(blocks - 1))
+    dealt = v.select("id", "x", "b", F.explode(others).alias("o")).select("id", "x", "b", F.least("b", "o").alias("lo"), F.greatest("b", "o").alias("hi"))
+    schema = pa.schema([("src", pa.int64()), ("dst", pa.int64()), ("w", pa.float64())])
+
+    def product(key: tuple, t: pa.Table) -> pa.Table:
+        import numpy as np
+
+        ids, at = t.column("id").to_numpy(), t.column("b").to_numpy()
+        x = np.array(t.column("x").to_pylist(), float).reshape(len(ids), -1)
+        x /= np.maximum(np.linalg.norm(x, axis=1, keepdims=True), 1e-300)
+        lo, hi = (np.nonzero(at == k.as_py())[0] for k in key)
+        cosine = np.round(x[lo] @ x[hi].T, digits)
+        i, j = np.nonzero(cosine > least)
+        a, b, w = ids[lo[i]], ids[hi[j]], cosine[i, j]
+        keep = a != b
+        a, b, w = a[keep], b[keep], w[keep]
+        if key[0].as_py() != key[1].as_py():  # one block with itself has both directions already
+            a, b, w = np.concatenate([a, b]), np.concatenate([b, a]), np.concatenate([w, w])
+        return pa.table([pa.array(a), pa.array(b), pa.array(w)], schema=schema)
+
+    pairs = reliable(dealt.groupBy("lo", "hi").applyInArrow(product, "src long, dst long, w double"))
+    return PropertyGraph(e.select("id"), pairs, parts_of(spark))
 
 
 def page_links(spark: SparkSession, sf_dir: str) -> PropertyGraph:
@@ -130,12 +178,17 @@ def page_links(spark: SparkSession, sf_dir: str) -> PropertyGraph:
 
 def user_proximity(spark: SparkSession, sf_dir: str, seconds: int = 60) -> PropertyGraph:
     """Users with events within `seconds` of each other; weight is the number of such pairs of events."""
-    e = table(spark, sf_dir, "events").select("user_id", F.unix_micros(F.col("ts").cast("timestamp")).alias("us"))
+    e = table(spark, sf_dir, "events").select("user_id", F.unix_micros(F.col("ts").cast("timestamp")).alias("us"), F.xxhash64("event_id").alias("h"))
     width = seconds * 1_000_000
-    a = e.select(F.col("user_id").alias("a"), F.col("us").alias("ta"), F.floor(F.col("us") / width).alias("b"))
-    b = e.select(F.col("user_id").alias("c"), F.col("us").alias("tb"), F.explode(F.array(F.floor(F.col("us") / width), F.floor(F.col("us") / width) + 1)).alias("b"))
+    bucket = F.floor(F.col("us") / width)
+    # A busy bucket is dealt over pieces on one side and repeated for them on the other.
+    busiest = e.groupBy(bucket.alias("b")).agg(F.count(F.lit(1)).alias("n")).agg(F.max("n")).first()[0] or 0
+    pieces = max(1, -(-busiest // EVENTS_A_PIECE))
+    a = e.select(F.col("user_id").alias("a"), F.col("us").alias("ta"), bucket.alias("b"), F.pmod("h", F.lit(pieces)).alias("piece"))
+    b = e.select(F.col("user_id").alias("c"), F.col("us").alias("tb"), F.explode(F.array(bucket, bucket + 1)).alias("b"))
+    b = b.withColumn("piece", F.explode(F.sequence(F.lit(0).cast("long"), F.lit(pieces - 1).cast("long"))))
     # an event meets those before it in its own bucket and in the one before; equal times in either order count once
-    near = a.join(b, "b").where((F.col("tb") <= F.col("ta")) & (F.col("ta") - F.col("tb") <= width) & (F.col("a") != F.col("c")))
+    near = a.join(b, ["b", "piece"]).where((F.col("tb") <= F.col("ta")) & (F.col("ta") - F.col("tb") <= width) & (F.col("a") != F.col("c")))
     near = near.where((F.col("tb") < F.col("ta")) | (F.col("a") < F.col("c")))
     pairs = near.groupBy(F.least("a", "c").alias("src"), F.greatest("a", "c").alias("dst")).agg(F.count(F.lit(1)).alias("w"))
     return PropertyGraph(e.select(F.col("user_id").alias("id")).distinct(), symmetrize(pairs), parts_of(spark))

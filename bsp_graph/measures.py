@@ -92,3 +92,29 @@ def check_scores(g: PropertyGraph, found: DataFrame, factor: float) -> DataFrame
     sums = e.groupBy("c").agg((F.sum(F.when(F.col("in"), F.col("w")).otherwise(0.0)) / 2).alias("inner"), F.sum(F.when(~F.col("in"), F.col("w")).otherwise(0.0)).alias("boundary"))
     again = semi_cluster_score(F.coalesce("inner", F.lit(0.0)), F.coalesce("boundary", F.lit(0.0)), F.size("members"), factor)
     return c.join(sums, "c", "left").select(F.abs(F.col("score") - again).alias("d")).agg(F.count(F.lit(1)).alias("clusters"), F.max("d").alias("error"))
+
+
+def graph_checks(g: PropertyGraph) -> DataFrame:
+    """(check, found) of what algorithms may ask of a graph: edges without their reverse, loops, further parallel edges, edges without a source or a target vertex, vertices with edges both in and out (a bipartite graph of lefts and rights has none)."""
+    e, ids = g.edges.select("src", "dst"), g.vertices.select("id")
+    n = lambda df, what: df.agg(F.count(F.lit(1)).alias("found")).select(F.lit(what).alias("check"), "found")
+    back = e.select(F.col("dst").alias("src"), F.col("src").alias("dst"))
+    both = e.select(F.col("src").alias("id")).distinct().join(e.select(F.col("dst").alias("id")), "id", "left_semi")
+    parts = [
+        n(e.join(back, ["src", "dst"], "left_anti"), "one way"), n(e.where("src = dst"), "loops"),
+        e.groupBy("src", "dst").count().agg(F.coalesce(F.sum(F.col("count") - 1), F.lit(0)).alias("found")).select(F.lit("parallel").alias("check"), "found"),
+        n(e.join(ids.withColumnRenamed("id", "src"), "src", "left_anti"), "no source"), n(e.join(ids.withColumnRenamed("id", "dst"), "dst", "left_anti"), "no target"), n(both, "both sides"),
+    ]
+    out = parts[0]
+    for p in parts[1:]:
+        out = out.union(p)
+    return out.select("check", F.col("found").cast("long").alias("found"))
+
+
+def strongly_connected(g: PropertyGraph) -> bool:
+    """Whether every vertex reaches every other: one of them reaches all, along the edges and against them."""
+    from .algos.programs import sssp
+    from .model import reverse
+
+    first = g.vertices.agg(F.min("id")).first()[0]
+    return first is None or all(sssp(x, first, None).where("dist IS NULL").limit(1).count() == 0 for x in (g, reverse(g)))
