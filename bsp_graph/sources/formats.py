@@ -91,21 +91,66 @@ class JsonLinesWriter(GraphWriter):
 
 @dataclass
 class ParquetReader(GraphReader):
-    """Folders `vertices` and `edges`, with all their columns."""
+    """Folders `vertices` and `edges`, with all their columns; `format` may be another columnar one, such as orc."""
 
     path: str
+    format: str = "parquet"
 
     def read(self, spark):
-        return PropertyGraph(spark.read.parquet(f"{self.path}/vertices"), spark.read.parquet(f"{self.path}/edges"))
+        return PropertyGraph(*(spark.read.format(self.format).load(f"{self.path}/{part}") for part in ("vertices", "edges")))
 
 
 @dataclass
 class ParquetWriter(GraphWriter):
     path: str
+    format: str = "parquet"
 
     def write(self, g):
-        g.vertices.write.parquet(f"{self.path}/vertices")
-        g.edges.write.parquet(f"{self.path}/edges")
+        g.vertices.write.format(self.format).save(f"{self.path}/vertices")
+        g.edges.write.format(self.format).save(f"{self.path}/edges")
+
+
+@dataclass
+class BucketedWriter(GraphWriter):
+    """Tables `name`_vertices and `name`_edges, dealt into buckets by the vertex id and sorted, so that a join of both needs no exchange."""
+
+    name: str
+    buckets: int
+
+    def write(self, g):
+        for part, df, key in (("vertices", g.vertices, "id"), ("edges", g.edges, "src")):
+            df.write.format("parquet").bucketBy(self.buckets, key).sortBy(key).mode("overwrite").saveAsTable(f"{self.name}_{part}")
+
+
+@dataclass
+class CatalogReader(GraphReader):
+    """Tables `name`_vertices and `name`_edges of the session's catalog."""
+
+    name: str
+
+    def read(self, spark):
+        return PropertyGraph(spark.table(f"{self.name}_vertices"), spark.table(f"{self.name}_edges"))
+
+
+@dataclass
+class DatabaseReader(GraphReader):
+    """Rows of a database table as edges, by JDBC; with `column` and its bounds, read in parts side by side."""
+
+    url: str
+    table: str
+    src: str
+    dst: str
+    weight: str = "1"
+    column: str | None = None
+    lower: int = 0
+    upper: int = 0
+    parts: int = 1
+
+    def read(self, spark):
+        rows = spark.read.format("jdbc").option("url", self.url).option("dbtable", self.table)
+        if self.column:
+            rows = rows.option("partitionColumn", self.column).option("lowerBound", self.lower).option("upperBound", self.upper).option("numPartitions", self.parts)
+        return TableReader(rows.load(), self.src, self.dst, self.weight).read(spark)
 
 
 @dataclass
@@ -125,3 +170,8 @@ class TableReader(GraphReader):
 def save_result(vertices: DataFrame, path: str, format: str = "parquet") -> None:
     """Writes the vertices that a run returns."""
     vertices.write.format(format).save(path)
+
+
+def emitted(vertices: DataFrame, condition: str) -> DataFrame:
+    """Only the vertices that a result is about, such as heads of clusters."""
+    return vertices.where(condition)
