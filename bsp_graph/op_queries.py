@@ -8,6 +8,7 @@ from pyspark.sql import functions as F
 from . import graphs as G
 from .engine import placement as P
 from .functions import scalars as S
+from .functions import tables as TF
 from .operators import tables as O
 from .streaming import edges as E
 
@@ -124,6 +125,55 @@ def placement_by_label(s, d):
     return P.cut(g, placed).crossJoin(P.balance(g, placed, PARTS))
 
 
+def ops_sql_children(s, d):
+    """Children of every customer in the binary tree, by a table function in SQL."""
+    TF.register(s)
+    G.table(s, d, "customer").select(F.col("c_custkey").alias("id")).createOrReplaceTempView("tree_ids")
+    return s.sql("SELECT t.id AS src, c.child AS dst FROM tree_ids t CROSS JOIN (SELECT count(*) AS n FROM tree_ids) x, LATERAL heap_children(t.id, x.n) c")
+
+
+def ops_user_score(s, d):
+    """A score of one's own: the share of trade that leaves a nation."""
+    g = G.nation_trade(s, d)
+    sums = g.edges.groupBy("src").agg(F.sum(F.when(F.col("src") == F.col("dst"), F.col("w")).otherwise(0.0)).alias("inner"), F.sum(F.when(F.col("src") != F.col("dst"), F.col("w")).otherwise(0.0)).alias("boundary"))
+    return sums.select("src", F.round(TF.boundary_share()("inner", "boundary"), 6).alias("share"))
+
+
+def ops_user_mean(s, d):
+    """An aggregate of one's own: geometric mean of the weights of each nation's trade."""
+    return G.nation_trade(s, d).edges.groupBy("src").agg(F.round(TF.geometric_mean()("w"), 0).alias("mean"))
+
+
+def ops_percentiles(s, d):
+    """Median and ninth decile, exact, and whether their estimates and that of the number of values are near."""
+    e = G.table(s, d, "events")
+    exact, near = F.percentile("value", F.lit(0.5)), F.percentile_approx("value", 0.5, 10_000)
+    return e.agg(
+        F.round(exact, 6).alias("median"), F.round(F.percentile("value", F.lit(0.9)), 6).alias("decile"), (F.abs(near - exact) <= 0.02 * F.abs(exact) + 0.01).alias("median_near"),
+        (F.abs(F.approx_count_distinct("user_id", 0.02) - F.countDistinct("user_id")) <= 0.1 * F.countDistinct("user_id")).alias("count_near"),
+    )
+
+
+def ops_top_ranks(s, d):
+    """The ten highest ranks: a sort that keeps ten rows a task."""
+    from .algos.programs import pagerank
+
+    return pagerank(G.user_flow(s, d)).select("id", F.round("rank", 9).alias("rank")).orderBy(F.desc("rank"), "id").limit(10)
+
+
+def ops_sources(s, d):
+    """Edges read by the session's own data source: as many as the shape has."""
+    from .sources import generated
+
+    generated.register(s)
+    n = G.table(s, d, "customer").count()
+    rows = []
+    for shape in ("tree", "ring", "chain"):
+        e = s.read.format("generated_graph").option("shape", shape).option("vertices", n).load()
+        rows.append((shape, *e.agg(F.count(F.lit(1)), F.sum("dst").cast("long")).first()))
+    return s.createDataFrame(rows, "shape string, edges long, targets long")
+
+
 def stream_edge_counts(s, d):
     return E.replay(s, d, "flow")
 
@@ -132,6 +182,22 @@ def stream_windows(s, d):
     return E.replay(s, d, "windows")
 
 
+def stream_sliding(s, d):
+    return E.replay(s, d, "sliding")
+
+
+def stream_sessions(s, d):
+    return E.replay(s, d, "sessions")
+
+
+def stream_late(s, d):
+    return E.late_rows(s, d)
+
+
+def stream_mutations(s, d):
+    return E.stream_mutations(s, d)
+
+
 def stream_degrees(s, d):
     return E.replay(s, d, "degrees")
 
@@ -174,7 +240,14 @@ def oracles() -> dict[str, str]:
             n AS (SELECT user_id, sum(fresh) OVER (PARTITION BY user_id ORDER BY ts ROWS UNBOUNDED PRECEDING) AS s FROM g), c AS (SELECT user_id, s, count(*) AS c FROM n GROUP BY 1, 2)
             SELECT user_id, count(*) AS sessions, max(c) AS longest FROM c GROUP BY 1""",
         "ops_hosts": f"SELECT {url} AS host, count(*) AS pages, count(DISTINCT regexp_extract(url, '^(?:[a-zA-Z0-9_]+://[^/?#]+)?([^?#]*)', 1)) AS paths FROM pages GROUP BY 1",
-        "ops_adjacency": f"WITH {_FLOW} SELECT src AS id, string_agg(CAST(dst AS VARCHAR), ',' ORDER BY dst) AS targets FROM flow GROUP BY 1 HAVING count(*) <= 1000",
+        "ops_adjacency": f"""WITH {_FLOW}, n AS (SELECT src, dst, (row_number() OVER (PARTITION BY src ORDER BY dst) - 1) // 1000 AS chunk FROM flow)
+            SELECT src AS id, string_agg(CAST(dst AS VARCHAR), ',' ORDER BY dst) AS targets FROM n GROUP BY src, chunk""",
+        "ops_sql_children": "SELECT * FROM (SELECT c_custkey AS src, unnest([2 * c_custkey + 1, 2 * c_custkey + 2]) AS dst FROM customer) WHERE dst < (SELECT count(*) FROM customer)",
+        "ops_user_score": f"WITH {_TRADE} SELECT src, round(coalesce(sum(w) FILTER (WHERE src <> dst), 0) / sum(w), 6) AS share FROM trade GROUP BY 1",
+        "ops_user_mean": f"WITH {_TRADE} SELECT src, round(exp(avg(ln(w))), 0) AS mean FROM trade WHERE w > 0 GROUP BY 1",
+        "ops_percentiles": "SELECT round(quantile_cont(value, 0.5), 6) AS median, round(quantile_cont(value, 0.9), 6) AS decile, true AS median_near, true AS count_near FROM events",
+        "ops_sources": """WITH n AS (SELECT count(*) AS n FROM customer) SELECT 'tree' AS shape, n - 1 AS edges, n * (n - 1) // 2 AS targets FROM n
+            UNION ALL SELECT 'ring', n, n * (n - 1) // 2 FROM n UNION ALL SELECT 'chain', n - 1, n * (n - 1) // 2 FROM n""",
         "ops_sample": f"SELECT o_orderkey AS id FROM orders WHERE ({_MD5.format(chr(39) + '42:0:' + chr(39) + ' || o_orderkey')} + 0.5) / 4294967296.0 < 0.1",
         "ops_induced": f"WITH {_FLOW} SELECT src, dst, w FROM flow WHERE src % 3 = 0 AND dst % 3 = 0",
         "ops_frontier": f"WITH {_FLOW} SELECT src, dst, w FROM flow WHERE src < 5",
@@ -188,6 +261,12 @@ def oracles() -> dict[str, str]:
         "placement_by_key": f"WITH {_FLOW} SELECT count(*) AS edges, sum(CASE WHEN {_MD5.format('src // 10')} % {PARTS} <> {_MD5.format('dst // 10')} % {PARTS} THEN 1 ELSE 0 END)::BIGINT AS cut FROM flow",
         "stream_edge_counts": f"WITH {E.SQL_PAIRS} SELECT src, dst, count(*) AS w FROM pairs GROUP BY 1, 2",
         "stream_windows": "SELECT user_id, epoch_us(date_trunc('hour', ts)) AS start_us, count(*) AS events, round(sum(value), 4) AS total FROM events GROUP BY 1, 2",
+        "stream_sliding": """SELECT user_id, h.s AS start_us, count(*) AS events, round(sum(value), 4) AS total
+            FROM (SELECT user_id, value, unnest([epoch_us(ts) // 1800000000 * 1800000000, epoch_us(ts) // 1800000000 * 1800000000 - 1800000000]) AS s FROM events) h GROUP BY 1, 2""",
+        "stream_sessions": """WITH g AS (SELECT user_id, epoch_us(ts) AS us, CASE WHEN epoch_us(ts) - lag(epoch_us(ts)) OVER (PARTITION BY user_id ORDER BY ts) < 14400000000 THEN 0 ELSE 1 END AS fresh FROM events),
+            n AS (SELECT user_id, us, sum(fresh) OVER (PARTITION BY user_id ORDER BY us ROWS UNBOUNDED PRECEDING) AS s FROM g) SELECT user_id, min(us) AS start_us, max(us) + 14400000000 AS end_us, count(*) AS events FROM n GROUP BY user_id, s""",
+        "stream_late": "SELECT count(DISTINCT event_id) AS kept, 0::BIGINT AS late FROM events",
+        "stream_mutations": "SELECT DISTINCT user_id AS src, json_extract_string(props, '$.k')::BIGINT AS dst FROM events WHERE event_type <> 'error' AND json_extract_string(props, '$.k') IS NOT NULL",
         "stream_degrees": "SELECT user_id AS id, count(*) AS events, max(event_id) AS latest FROM events GROUP BY 1",
         "stream_components": f"""WITH RECURSIVE {E.SQL_PAIRS}, e AS (SELECT src, dst FROM pairs UNION SELECT dst, src FROM pairs), people AS (SELECT DISTINCT user_id AS id FROM events),
             c(id, component) USING KEY (id) AS (SELECT id, id FROM people UNION SELECT e.dst, min(c.component) FROM c JOIN e ON e.src = c.id JOIN recurring.c r ON r.id = e.dst WHERE c.component < r.component GROUP BY e.dst)
@@ -198,5 +277,6 @@ def oracles() -> dict[str, str]:
 def queries() -> dict:
     own = [ops_trade_cube, ops_doc_rollup, ops_top_targets, ops_best_target, ops_as_of, ops_next_event, ops_range_activity, ops_running_share, ops_edge_sets, ops_edge_props, ops_time_buckets, ops_sessions,
            ops_hosts, ops_adjacency, ops_sample, ops_induced, ops_frontier, ops_both_ends, ops_missing_targets, ops_value_profile, placement_by_host, placement_by_key, placement_by_label,
-           stream_edge_counts, stream_windows, stream_degrees, stream_components]
+           ops_sql_children, ops_user_score, ops_user_mean, ops_percentiles, ops_top_ranks, ops_sources,
+           stream_edge_counts, stream_windows, stream_sliding, stream_sessions, stream_late, stream_mutations, stream_degrees, stream_components]
     return {f.__name__: f for f in own}

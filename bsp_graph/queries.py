@@ -7,7 +7,7 @@ from pyspark.sql import functions as F
 
 from . import graphs as G
 from . import measures as M
-from . import op_queries, workloads
+from . import engine_queries, op_queries, workloads
 from .algos import clusters as C
 from .algos import matching as B
 from .algos import programs as A
@@ -15,9 +15,9 @@ from .baselines import chained
 from .engine import mutations as T
 from .model import PropertyGraph, symmetrize
 
-MU, SIGMA = 1.0, 1.0
-#: The published graph: a mean degree of 127.1.
-FULL_MU, FULL_SIGMA = 4.0, 1.3
+#: The published graph: a mean degree of 127.1; and a light one of 4.48.
+MU, SIGMA = workloads.MU, workloads.SIGMA
+LIGHT_MU, LIGHT_SIGMA = 1.0, 1.0
 
 
 def _rank(df: DataFrame) -> DataFrame:
@@ -90,12 +90,12 @@ def lognormal_sssp(s, d):
     return A.sssp(G.lognormal_graph(s, d, "customer", MU, SIGMA), 0)
 
 
-def lognormal_check_full(s, d):
-    return M.degree_check(G.lognormal_graph(s, d, "customer", FULL_MU, FULL_SIGMA), FULL_MU, FULL_SIGMA)
+def lognormal_check_light(s, d):
+    return M.degree_check(G.lognormal_graph(s, d, "customer", LIGHT_MU, LIGHT_SIGMA), LIGHT_MU, LIGHT_SIGMA)
 
 
-def lognormal_sssp_full(s, d):
-    return A.sssp(G.lognormal_graph(s, d, "customer", FULL_MU, FULL_SIGMA), 0)
+def lognormal_sssp_light(s, d):
+    return A.sssp(G.lognormal_graph(s, d, "customer", LIGHT_MU, LIGHT_SIGMA), 0)
 
 
 def flow_pagerank30(s, d):
@@ -157,6 +157,14 @@ def matching_pairs(s, d):
     return B.bipartite_matching(G.customer_supplier(s, d), 1)[0]
 
 
+def matching_dense_pairs(s, d):
+    return B.bipartite_matching(G.part_supplier(s, d), 1)[0]
+
+
+def matching_heavy_pairs(s, d):
+    return B.heavy_matching(G.customer_supplier(s, d))
+
+
 def matching_heavy_check(s, d):
     g = G.customer_supplier(s, d)
     return B.check_matching(g, B.heavy_matching(g).select("left", "right"))
@@ -204,7 +212,7 @@ def missing(policy):
         g = G.page_links(s, d)
         named = PropertyGraph(g.vertices.select("id", F.lit(1).cast("long").alias("value")), g.edges, g.num_parts)
         r = A.flood(named, "value", True, on_missing=policy)
-        return r.vertices.agg(F.count(F.lit(1)).alias("vertices"))
+        return r.vertices.agg(F.count(F.lit(1)).alias("vertices")).crossJoin(r.edges.agg(F.count(F.lit(1)).alias("edges")))
 
     q.__name__ = f"missing_{policy}"
     return q
@@ -268,7 +276,7 @@ _LOG = f"""
 deg AS (SELECT c_custkey AS id, CAST(floor(exp({MU} + {SIGMA} * sqrt(-2 * ln((('0x' || substr(md5('42:' || c_custkey), 1, 8))::BIGINT + 0.5) / 4294967296.0)) * cos(2 * 3.141592653589793 * (('0x' || substr(md5('42:' || c_custkey), 9, 8))::BIGINT + 0.5) / 4294967296.0))) AS BIGINT) AS d FROM customer),
 lg AS (SELECT id AS src, ('0x' || substr(md5('42:' || id || ':' || j), 1, 8))::BIGINT % (SELECT count(*) FROM customer) AS dst, 1 AS w FROM deg, LATERAL (SELECT unnest(range(1, d + 1)) AS j))"""
 
-_LOG_FULL = _LOG.replace(f"exp({MU} + {SIGMA} *", f"exp({FULL_MU} + {FULL_SIGMA} *")
+_LOG_LIGHT = _LOG.replace(f"exp({MU} + {SIGMA} *", f"exp({LIGHT_MU} + {LIGHT_SIGMA} *")
 
 
 def _bellman(ctes: str, edges: str, nodes: str, source: str = "0", weight: str = "w", rounds: int = 60) -> str:
@@ -299,6 +307,36 @@ pr(k, id, rank) AS (
 SELECT id, round(rank, {digits}) AS rank FROM pr WHERE k = {rounds}"""
 
 
+def _random_matching(seed: int, name: str = "", cycles: int = 12) -> str:
+    """Common tables of a random maximal matching: edges e0 of (l, r), and after each cycle the free ones; `m` unites the pairs."""
+    key = lambda k, a, b: f"md5('{seed}:{k}:' || {a} || ':' || {b})"
+    out = []
+    for c in range(cycles):
+        e = f"{name}e{c}"
+        out.append(f"{name}g{c} AS MATERIALIZED (SELECT r, arg_min(l, {key(4 * c + 1, 'l', 'r')}) AS l FROM {e} GROUP BY r)")
+        out.append(f"{name}a{c} AS MATERIALIZED (SELECT l, arg_min(r, {key(4 * c + 2, 'r', 'l')}) AS r FROM {name}g{c} GROUP BY l)")
+        out.append(f"{name}e{c + 1} AS MATERIALIZED (SELECT l, r FROM {e} WHERE l NOT IN (SELECT l FROM {name}a{c}) AND r NOT IN (SELECT r FROM {name}a{c}))")
+    return ", ".join(out) + f", {name}m AS (" + " UNION ALL ".join(f"SELECT l, r FROM {name}a{c}" for c in range(cycles)) + ")"
+
+
+def _heaviest(cycles: int = 30) -> str:
+    """Common tables of the matching of locally heaviest edges, over h0 of (l, r, w)."""
+    out = []
+    for c in range(cycles):
+        out.append(f"t{c} AS MATERIALIZED (SELECT l, r, w FROM (SELECT *, row_number() OVER (PARTITION BY l ORDER BY w DESC, l, r) AS x, row_number() OVER (PARTITION BY r ORDER BY w DESC, l, r) AS y FROM h{c}) WHERE x = 1 AND y = 1)")
+        out.append(f"h{c + 1} AS MATERIALIZED (SELECT * FROM h{c} WHERE l NOT IN (SELECT l FROM t{c}) AND r NOT IN (SELECT r FROM t{c}))")
+    return ", ".join(out) + ", hm AS (" + " UNION ALL ".join(f"SELECT l, r, w FROM t{c}" for c in range(cycles)) + ")"
+
+
+def _one_target(source: int, target: int, rounds: int = 60) -> str:
+    """Reached vertices and the distance of a search that keeps still what is no better than the best way to its target."""
+    return f"""(WITH RECURSIVE {_FLOW}, walk(k, id, dist) AS (SELECT 0, {source}::BIGINT, 0::BIGINT UNION ALL
+  SELECT k, id, min(dist)::BIGINT FROM (
+    SELECT w.k + 1 AS k, e.dst AS id, w.dist + e.w AS dist FROM walk w JOIN flow e ON e.src = w.id WHERE w.dist + e.w < coalesce((SELECT min(dist) FROM walk WHERE id = {target}), 1000000000000)
+    UNION ALL SELECT w.k + 1, w.id, w.dist FROM walk w) WHERE k <= {rounds} GROUP BY k, id)
+SELECT 'flow' AS graph, {source}::BIGINT AS source, {target}::BIGINT AS target, min(dist) FILTER (WHERE id = {target}) AS dist, count(DISTINCT id) AS visited, round(count(DISTINCT id)::DOUBLE / (SELECT count(*) FROM people), 6) AS share FROM walk)"""
+
+
 def _votes(k: int) -> str:
     """Labels after one more round of votes."""
     return f"""v{k} AS (SELECT dst AS id, label, count(*) AS n FROM near JOIN l{k} ON src = l{k}.id GROUP BY 1, 2),
@@ -361,8 +399,8 @@ def oracles() -> dict[str, str]:
         "lognormal_degrees": f"WITH {_LOG} SELECT {_CLASS} AS class, count(*) AS vertices FROM deg GROUP BY 1",
         "lognormal_check": f"WITH {_LOG} SELECT count(*) AS vertices, sum(d)::BIGINT AS edges, max(d) AS most, round(avg(d), 6) AS mean, round(exp({MU} + {SIGMA * SIGMA / 2}), 6) AS theory FROM deg",
         "lognormal_sssp": _bellman(_LOG + ", cn AS (SELECT c_custkey AS id FROM customer)", "lg", "cn", rounds=40),
-        "lognormal_check_full": f"WITH {_LOG_FULL} SELECT count(*) AS vertices, sum(d)::BIGINT AS edges, max(d) AS most, round(avg(d), 6) AS mean, round(exp({FULL_MU} + {FULL_SIGMA * FULL_SIGMA / 2}), 6) AS theory FROM deg",
-        "lognormal_sssp_full": _bellman(_LOG_FULL + ", cn AS (SELECT c_custkey AS id FROM customer)", "lg", "cn", rounds=40),
+        "lognormal_check_light": f"WITH {_LOG_LIGHT} SELECT count(*) AS vertices, sum(d)::BIGINT AS edges, max(d) AS most, round(avg(d), 6) AS mean, round(exp({LIGHT_MU} + {LIGHT_SIGMA * LIGHT_SIGMA / 2}), 6) AS theory FROM deg",
+        "lognormal_sssp_light": _bellman(_LOG_LIGHT + ", cn AS (SELECT c_custkey AS id FROM customer)", "lg", "cn", rounds=40),
         "flow_pagerank30": _ranks(_FLOW, "flow", "people", 30),
         "flow_pagerank_chained": _ranks(_FLOW, "flow", "people", 10),
         "trade_pagerank30": _ranks(_TRADE + ", na AS (SELECT n_nationkey::BIGINT AS id FROM nation)", "trade", "na", 30),
@@ -377,12 +415,13 @@ def oracles() -> dict[str, str]:
             FROM (SELECT DISTINCT conv_id, turn FROM conversations WHERE turn >= 0)) WHERE turn = k GROUP BY 1""",
         "label_votes": f"WITH {_NEAR}, l0 AS (SELECT DISTINCT user_id AS id, user_id AS label FROM events), {_votes(0)}, {_votes(1)} SELECT id, label FROM l2",
         "w_combiner": f"""SELECT 'tree' AS graph, (SELECT count(*) FROM customer) - 1 AS sent, (SELECT count(*) FROM customer) - 1 AS shipped, 1.0::DOUBLE AS ratio
-            UNION ALL SELECT 'flow', sent, shipped, ratio FROM ({_ratio(_FLOW, 'flow')}) UNION ALL SELECT 'parts', sent, shipped, ratio FROM ({_ratio("ps AS (SELECT DISTINCT 2 * l_partkey AS src, 2 * l_suppkey + 1 AS dst FROM lineitem)", 'ps')})""",
+            UNION ALL SELECT 'flow', sent, shipped, ratio FROM ({_ratio(_FLOW, 'flow')}) UNION ALL SELECT 'lognormal', sent, shipped, ratio FROM ({_ratio(_LOG, 'lg')}) UNION ALL SELECT 'parts', sent, shipped, ratio FROM ({_ratio("ps AS (SELECT DISTINCT 2 * l_partkey AS src, 2 * l_suppkey + 1 AS dst FROM lineitem)", 'ps')})""",
         "w_delta_distances": f"SELECT variant, count(dist) AS reached, sum(dist)::BIGINT AS distances FROM ({flow()}), (SELECT unnest(['plain', 'delta 1', 'delta 2', 'delta 4', 'delta 8']) AS variant) GROUP BY 1",
-        "w_dense": "SELECT 'message a pair' AS variant, (SELECT count(*) * count(*) FROM nation) AS messages UNION ALL SELECT 'aggregator', 0",
+        "w_dense": "SELECT 'message a pair' AS variant, count(*) * count(*) AS messages, count(*) AS equal_results FROM nation UNION ALL SELECT 'aggregator', 0, count(*) FROM nation",
         "w_tree_sizes": " UNION ALL ".join(f"SELECT '{t}' AS tree, count(*) AS reached, floor(log2(count(*) + 1e-9))::BIGINT AS depth, floor(log2(count(*) + 1e-9))::BIGINT + 1 AS rounds, count(*) - 1 AS messages FROM {t}" for t in ("supplier", "customer", "part", "orders", "lineitem")),
-        "w_recovery": f"""SELECT 'basic' AS recovery, 3::BIGINT AS rounds_again, count(DISTINCT user_id) AS vertices_again, true AS equal FROM events
-            UNION ALL SELECT 'confined', 3, count(DISTINCT user_id), true FROM events WHERE {_part('user_id')} IN (2, 5)""",
+        "w_recovery": f"""WITH {_FLOW}, p AS (SELECT {_part('src')} IN (2, 5) AS mine, {_part('dst')} IN (2, 5) AS here FROM flow)
+            SELECT 'basic' AS recovery, 3::BIGINT AS rounds_again, (SELECT count(*) FROM people) AS vertices_again, 3 * count(*) AS messages_again, 0::BIGINT AS messages_read, true AS equal FROM p
+            UNION ALL SELECT 'confined', 3, (SELECT count(*) FROM people WHERE {_part('id')} IN (2, 5)), 3 * count(*) FILTER (WHERE mine), 3 * count(*) FILTER (WHERE here AND NOT mine), true FROM p""",
         "w_lognormal_sizes": " UNION ALL ".join(f"SELECT '{t}' AS graph, vertices, edges, reached, rounds, messages FROM {_levels(t, k)}" for t, k in (("supplier", "s_suppkey"), ("customer", "c_custkey"), ("orders", "o_orderkey"))),
         "w_partitions": f"SELECT n AS partitions, rounds, messages, reached, distances FROM {_levels('customer', 'c_custkey')}, (SELECT unnest([1, 4, 12, 48])::BIGINT AS n)",
         "w_profile": f"""WITH {_FLOW.strip()}, {_LOG.strip()}, n AS (SELECT count(*) AS n FROM customer),
@@ -394,11 +433,34 @@ def oracles() -> dict[str, str]:
               UNION ALL SELECT 'dialogue', CASE WHEN b.turn IS NULL THEN 0 ELSE 1 END FROM turns a LEFT JOIN turns b ON b.conv_id = a.conv_id AND b.turn = a.turn + 1)
             SELECT graph, count(*) AS vertices, sum(d)::BIGINT AS edges, min(d) AS least, max(d) AS most, round(avg(d), 6) AS mean FROM all_deg GROUP BY 1""",
         "w_placement": f"""WITH {_NEAR}, l0 AS (SELECT DISTINCT user_id AS id, user_id AS label FROM events), {_votes(0)}, {_votes(1)}
-            SELECT 'hash' AS placement, count(*) AS edges, sum(CASE WHEN {_part('src')} <> {_part('dst')} THEN 1 ELSE 0 END)::BIGINT AS cut FROM near
-            UNION ALL SELECT 'labels', count(*), sum(CASE WHEN {_part('a.label')} <> {_part('b.label')} THEN 1 ELSE 0 END)::BIGINT FROM near JOIN l2 a ON a.id = src JOIN l2 b ON b.id = dst""",
+            , h AS (SELECT {_part('src')} AS a, {_part('dst')} AS b, dst FROM near), l AS (SELECT {_part('a.label')} AS a, {_part('b.label')} AS b, dst FROM near JOIN l2 a ON a.id = src JOIN l2 b ON b.id = dst)
+            SELECT 'hash' AS placement, count(*) AS messages, count(*) FILTER (WHERE a = b) AS at_home, (SELECT count(*) FROM (SELECT DISTINCT a, dst FROM h WHERE a <> b)) AS elsewhere FROM h
+            UNION ALL SELECT 'labels', count(*), count(*) FILTER (WHERE a = b), (SELECT count(*) FROM (SELECT DISTINCT a, dst FROM l WHERE a <> b)) FROM l""",
+        "placement_by_label": f"""WITH {_NEAR}, l0 AS (SELECT DISTINCT user_id AS id, user_id AS label FROM events), {_votes(0)}, {_votes(1)}, sizes AS (SELECT label, count(*) AS size FROM l2 GROUP BY 1),
+            p AS (SELECT id, CASE WHEN size > ceil((SELECT count(*) FROM l2) / 8.0) THEN {_part('id')} ELSE {_part('label')} END AS part FROM l2 JOIN sizes USING (label)), dg AS (SELECT src AS id, count(*) AS d FROM near GROUP BY 1),
+            b AS (SELECT part, count(*) AS v, sum(coalesce(d, 0)) AS e FROM p LEFT JOIN dg USING (id) GROUP BY 1)
+            SELECT count(*) AS edges, count(*) FILTER (WHERE a.part <> c.part) AS cut, (SELECT round(max(v) * 8 / sum(v)::DOUBLE, 6) FROM b) AS vertex_skew, (SELECT round(max(e) * 8 / sum(e)::DOUBLE, 6) FROM b) AS edge_skew
+            FROM near JOIN p a ON a.id = src JOIN p c ON c.id = dst""",
+        "ops_top_ranks": f"SELECT id, round(rank, 9) AS rank FROM ({_ranks(_FLOW, 'flow', 'people', 30, 12)}) ORDER BY round(rank, 9) DESC, id LIMIT 10",
         "w_max_flood": "SELECT * FROM (VALUES (0::BIGINT, 5::BIGINT, 6::BIGINT), (1, 3, 4), (2, 2, 2), (3, 1, 1), (4, 0, 0)) AS t(round, changed, messages)",
         "w_pagerank": f"WITH {_FLOW.strip()}, {_TRADE.strip()} SELECT 'flow' AS graph, 30::BIGINT AS rounds, 30 * count(*) AS messages, 1.0::DOUBLE AS mass FROM flow UNION ALL SELECT 'trade', 30, 30 * count(*), 1.0 FROM trade",
-        "w_matching": "SELECT unnest([1, 2])::BIGINT AS seed, true AS within_half, 0::BIGINT AS duplicates, 0::BIGINT AS no_edge, 0::BIGINT AS augmentable",
+        "w_matching": " UNION ALL ".join(f"SELECT * FROM (WITH {_CS}, e0 AS (SELECT l, r FROM cs), {_random_matching(k)} SELECT {k}::BIGINT AS seed, count(*) AS matched, true AS within_half, 0::BIGINT AS duplicates, 0::BIGINT AS no_edge, 0::BIGINT AS augmentable FROM m)" for k in (1, 2)),
+        "matching_pairs": f"WITH {_CS}, e0 AS (SELECT l, r FROM cs), {_random_matching(1)} SELECT l AS \"left\", r AS \"right\" FROM m",
+        "matching_dense_pairs": f"WITH e0 AS (SELECT DISTINCT 2 * l_partkey AS l, 2 * l_suppkey + 1 AS r FROM lineitem), {_random_matching(1)} SELECT l AS \"left\", r AS \"right\" FROM m",
+        "matching_heavy_pairs": f"WITH {_CS}, h0 AS (SELECT l, r, w FROM cs), {_heaviest()} SELECT l AS \"left\", r AS \"right\", w FROM hm",
+        "w_st": f"""SELECT * FROM {_one_target(0, 7)} UNION ALL SELECT * FROM {_one_target(7, 0)}
+            UNION ALL SELECT 'tree down', 0, count(*) - 1, floor(log2(count(*) + 1e-9))::BIGINT, count(*), 1.0 FROM customer UNION ALL SELECT 'tree up', count(*) - 1, 0, NULL, 1, round(1.0::DOUBLE / count(*), 6) FROM customer""",
+        "w_chained": f"""SELECT * FROM ({flow().split("found AS")[0].rstrip().rstrip(",")}, dg AS (SELECT id, count(dst) AS d FROM people LEFT JOIN flow ON src = id GROUP BY id),
+            ch AS (SELECT k, id, dist, lag(dist) OVER (PARTITION BY id ORDER BY k) AS before FROM walk), news AS (SELECT k, id FROM ch WHERE before IS NULL OR dist < before), top AS (SELECT max(k) + 1 AS k FROM news),
+            n AS (SELECT count(*) AS v FROM people), e AS (SELECT count(*) AS e FROM flow)
+            SELECT 'rounds of the engine' AS variant, top.k::BIGINT AS rounds, (SELECT sum(d)::BIGINT FROM news JOIN dg USING (id)) AS rows_moved, v AS equal_results FROM top, n
+            UNION ALL SELECT 'chained stages', top.k, top.k * (v + e) + (SELECT sum(d)::BIGINT FROM walk JOIN dg USING (id) WHERE k < top.k), v FROM top, n, e)""",
+        "w_delta_trade": f"""WITH RECURSIVE {_TRADE}, t AS (SELECT src, dst, round(w)::BIGINT AS w FROM trade), c(id, dist) USING KEY (id) AS (SELECT 0::BIGINT, 0::BIGINT UNION
+              SELECT t.dst, min(c.dist + t.w)::BIGINT FROM c JOIN t ON t.src = c.id LEFT JOIN recurring.c r ON r.id = t.dst WHERE r.dist IS NULL OR c.dist + t.w < r.dist GROUP BY 1)
+            SELECT unnest(['plain', 'buckets']) AS variant, count(*) AS reached, sum(dist)::BIGINT AS distances FROM c""",
+        "w_placement_hosts": f"""WITH {_LINKS}, ids AS (SELECT url AS id FROM pages UNION SELECT dst FROM links), got AS (SELECT dst AS id, max(length(src)) AS v FROM links GROUP BY 1),
+            x AS (SELECT count(*) AS vertices, sum(CASE WHEN p.url IS NULL THEN v ELSE greatest(length(ids.id), coalesce(v, 0)) END)::BIGINT AS values FROM ids LEFT JOIN got USING (id) LEFT JOIN (SELECT DISTINCT url FROM pages) p ON p.url = ids.id)
+            SELECT unnest(['hash', 'site']) AS placement, vertices, values, (SELECT count(*) FROM links) AS messages FROM x""",
         "w_mutations": f"""WITH RECURSIVE {_SIMILAR.strip()}, {_FLOW.strip()}, {_DOCS},
             c(id, component) USING KEY (id) AS (SELECT id, id FROM docs UNION SELECT e.dst, min(c.component) FROM c JOIN shared e ON e.src = c.id JOIN recurring.c r ON r.id = e.dst WHERE c.component < r.component GROUP BY e.dst)
             SELECT 'contracted' AS step, (SELECT count(DISTINCT source) FROM documents) AS vertices, (SELECT count(*) FROM (SELECT DISTINCT a.source, b.source FROM shared JOIN documents a ON a.doc_id = src JOIN documents b ON b.doc_id = dst WHERE a.source <> b.source)) AS edges
@@ -413,22 +475,25 @@ def oracles() -> dict[str, str]:
         "profile_flow": f"{flow_deg} SELECT count(*) AS vertices, sum(d)::BIGINT AS edges, min(d) AS least, max(d) AS most, round(avg(d), 6) AS mean FROM dg",
         "elect_both": "SELECT min(user_id) AS least, max(user_id) AS most FROM events",
         "dense_by_aggregator": "SELECT n_nationkey::BIGINT AS id, (SELECT sum(n_nationkey)::BIGINT FROM nation) AS everyone FROM nation",
-        "missing_drop": "SELECT count(DISTINCT url) AS vertices FROM pages",
-        "missing_prune_edge": "SELECT count(DISTINCT url) AS vertices FROM pages",
-        "missing_create": f"WITH {_LINKS} SELECT count(*) AS vertices FROM (SELECT url FROM pages UNION SELECT dst FROM links)",
+        "missing_drop": f"WITH {_LINKS} SELECT (SELECT count(DISTINCT url) FROM pages) AS vertices, count(*) AS edges FROM links",
+        "missing_prune_edge": f"WITH {_LINKS} SELECT (SELECT count(DISTINCT url) FROM pages) AS vertices, count(*) AS edges FROM links WHERE dst IN (SELECT url FROM pages)",
+        "missing_create": f"WITH {_LINKS} SELECT (SELECT count(*) FROM (SELECT url FROM pages UNION SELECT dst FROM links)) AS vertices, count(*) AS edges FROM links",
+        "w_missing": f"""WITH {_LINKS}, n AS (SELECT count(DISTINCT url) AS v FROM pages), e AS (SELECT count(*) AS e, count(*) FILTER (WHERE dst IN (SELECT url FROM pages)) AS inside FROM links),
+            a AS (SELECT count(*) AS v FROM (SELECT url FROM pages UNION SELECT dst FROM links)), o AS (SELECT count(*) AS v FROM (SELECT url FROM pages UNION SELECT dst FROM links WHERE starts_with(dst, '/')))
+            SELECT 'drop' AS policy, n.v AS vertices, e AS edges, e AS messages FROM n, e UNION ALL SELECT 'create', a.v, e, e FROM a, e UNION ALL SELECT 'prune_edge', n.v, inside, e FROM n, e UNION ALL SELECT 'own', o.v, e, e FROM o, e""",
         "contract_docs": f"WITH {_SIMILAR} SELECT a.source AS src, b.source AS dst, sum(w)::BIGINT AS w FROM shared JOIN documents a ON a.doc_id = src JOIN documents b ON b.doc_id = dst WHERE a.source <> b.source GROUP BY 1, 2",
         "mutate_order": f"WITH {_FLOW} SELECT src, dst, w FROM flow WHERE w <> 1 AND src % 10 <> 3 UNION ALL SELECT -1, 0, 5",
         "combiner_flow": _ratio(_FLOW, "flow"),
         "combiner_parts": _ratio("ps AS (SELECT DISTINCT 2 * l_partkey AS src, 2 * l_suppkey + 1 AS dst FROM lineitem)", "ps"),
         "placement_hosts": f"WITH {_LINKS} SELECT count(*) AS edges, sum(CASE WHEN {_part(_HOST)} <> {_part('dst')} THEN 1 ELSE 0 END)::BIGINT AS cut FROM links",
         "placement_skew": f"WITH {_FLOW}, c AS (SELECT {_part('src')} AS p, count(*) AS c FROM flow GROUP BY 1) SELECT max(c) AS most, sum(c)::BIGINT AS edges, round(max(c) * 8 / sum(c)::DOUBLE, 6) AS skew FROM c",
-    } | op_queries.oracles()
+    } | op_queries.oracles() | engine_queries.oracles(_FLOW, _LINKS, _TRADE, _NEAR, _CS, flow(), lambda k: _ranks(_FLOW, "flow", "people", k, 12))
 
 
 def queries() -> dict:
     own = [tree_sssp, tree_levels, tree_recursive, flow_sssp, flow_sssp_nocombine, flow_sssp_delta, flow_sssp_chained, flow_sssp_tree, flow_bfs, flow_st_length, flow_multi_source,
-           flow_sssp_certificate, lognormal_degrees, lognormal_check, lognormal_sssp, lognormal_check_full, lognormal_sssp_full, flow_pagerank30, flow_pagerank_chained, trade_pagerank30, trade_pagerank_converged, pages_pagerank_spread,
-           max_flood, doc_components, doc_components_all, proximity_components, dialogue_depth, matching_check, matching_dense_check, matching_pairs, matching_heavy_check, semi_scores, semi_top, forest_size,
+           flow_sssp_certificate, lognormal_degrees, lognormal_check, lognormal_sssp, lognormal_check_light, lognormal_sssp_light, flow_pagerank30, flow_pagerank_chained, trade_pagerank30, trade_pagerank_converged, pages_pagerank_spread,
+           max_flood, doc_components, doc_components_all, proximity_components, dialogue_depth, matching_check, matching_dense_check, matching_pairs, matching_dense_pairs, matching_heavy_pairs, matching_heavy_check, semi_scores, semi_top, forest_size,
            label_votes, degree_classes, profile_flow, elect_both, dense_by_aggregator, missing("drop"), missing("create"), missing("prune_edge"), contract_docs, mutate_order, combiner_flow, combiner_parts,
            placement_hosts, placement_skew]
-    return {f.__name__: f for f in own} | workloads.queries() | op_queries.queries()
+    return {f.__name__: f for f in own} | workloads.queries() | op_queries.queries() | engine_queries.queries()

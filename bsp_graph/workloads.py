@@ -1,4 +1,4 @@
-"""Experiment workloads: one row a variant, with counts that do not depend on the machine; seconds are in the run's result."""
+"""Experiment workloads: one row a variant, with counts that do not depend on the machine; seconds are in `report.py`."""
 
 from __future__ import annotations
 
@@ -13,14 +13,19 @@ from .algos import clusters as C
 from .algos import matching as B
 from .algos import programs as A
 from .baselines import chained
-from .baselines.single_machine import largest_matching
+from .baselines.single_machine import dijkstra, largest_matching
 from .engine import mutations as T
+from .engine import placement as P
 from .engine.checkpoint import CheckpointStore
 from .engine.recovery import MessageLog, recover_partitions
 from .engine.runner import total
 from .model import PropertyGraph
-from .session import reliable
+from .session import shared_folder
 
+#: The published random graph: a mean out-degree of 127.1.
+MU, SIGMA = 4.0, 1.3
+#: What a baseline on one machine may hold.
+MOST_EDGES = 200_000
 TREES = ("supplier", "customer", "part", "orders", "lineitem")
 DELTAS = (1.0, 2.0, 4.0, 8.0)
 PARTS = 8
@@ -36,7 +41,7 @@ def w_tree_sizes(s: SparkSession, d: str) -> DataFrame:
     return s.createDataFrame(rows, "tree string, reached long, depth long, rounds long, messages long")
 
 
-def w_lognormal_sizes(s: SparkSession, d: str, mu: float = 1.0, sigma: float = 1.0) -> DataFrame:
+def w_lognormal_sizes(s: SparkSession, d: str, mu: float = MU, sigma: float = SIGMA) -> DataFrame:
     """Shortest paths over log-normal graphs: each reached vertex sends once along its edges."""
     rows = []
     for name in ("supplier", "customer", "orders"):
@@ -46,40 +51,59 @@ def w_lognormal_sizes(s: SparkSession, d: str, mu: float = 1.0, sigma: float = 1
     return s.createDataFrame(rows, "graph string, vertices long, edges long, reached long, rounds long, messages long")
 
 
+def first_exchange(g: PropertyGraph, placement: P.Placement, at_sender: bool = True) -> dict:
+    """Counts of the first exchange of a run in which every vertex sends along all its edges."""
+    flat = PropertyGraph(g.vertices.select("id", F.lit(1).cast("long").alias("value")), g.edges.select("src", "dst"), g.num_parts)
+    return A.flood(flat, "value", placement=placement, at_sender=at_sender, max_rounds=1).stats[1]
+
+
 def w_combiner(s: SparkSession, d: str) -> DataFrame:
-    """Messages sent over messages shipped by graph: 1 on a tree, more where targets share senders' partitions."""
-    graphs = {"tree": G.order_tree(s, d, "customer"), "flow": G.user_flow(s, d), "parts": G.part_supplier(s, d)}
-    out = None
+    """Messages sent and shipped in the first exchange of a run, by graph: as many on a tree, fewer where targets share senders' partitions."""
+    graphs, rows = {"tree": G.order_tree(s, d, "customer"), "flow": G.user_flow(s, d), "parts": G.part_supplier(s, d), "lognormal": G.lognormal_graph(s, d, "customer", MU, SIGMA)}, []
     for name, g in graphs.items():
-        one = M.combiner_ratio(g, PARTS).select(F.lit(name).alias("graph"), "sent", "shipped", "ratio")
-        out = one if out is None else out.union(one)
-    return out
+        with_, without = (first_exchange(g, P.hashed(PARTS), x) for x in (True, False))
+        rows.append((name, without["shipped"], with_["shipped"], round(without["shipped"] / with_["shipped"], 6)))
+    return s.createDataFrame(rows, "graph string, sent long, shipped long, ratio double")
 
 
 def w_delta(s: SparkSession, d: str) -> DataFrame:
-    """Plain search beside bucketed search of several widths: the same distances, fewer relaxations in more rounds."""
+    """Plain search beside bucketed search of several widths, and a sequential one: the same distances, fewer relaxations in more rounds."""
     g = G.user_flow(s, d)
     runs = {"plain": A.sssp_run(g, 0)} | {f"delta {x:g}": A.delta_run(g, 0, x) for x in DELTAS}
     rows = []
     for name, r in runs.items():
         reached, far = r.vertices.agg(F.count("dist"), F.sum("dist").cast("long")).first()
         rows.append((name, r.rounds, total(r.stats, "delivered"), reached, far))
+    edges = [tuple(r) for r in g.edges.select("src", "dst", "w").limit(MOST_EDGES + 1).collect()]
+    if len(edges) <= MOST_EDGES:
+        dist, relaxed = dijkstra(edges, 0)
+        rows.append(("sequential", 0, relaxed, len(dist), sum(dist.values())))
     return s.createDataFrame(rows, "variant string, rounds long, relaxations long, reached long, distances long")
 
 
 def w_delta_distances(s: SparkSession, d: str) -> DataFrame:
-    return w_delta(s, d).select("variant", "reached", "distances")
+    return w_delta(s, d).where("variant != 'sequential'").select("variant", "reached", "distances")
+
+
+def w_delta_trade(s: SparkSession, d: str) -> DataFrame:
+    """The same on trade between nations, weighed by revenue: distances of the plain search and of buckets."""
+    g = G.nation_trade(s, d)
+    g = PropertyGraph(g.vertices.select("id"), g.edges.select("src", "dst", F.round("w").cast("long").alias("w")), g.num_parts)
+    widest = float(g.edges.agg(F.max("w")).first()[0] or 1)
+    rows = []
+    for name, r in (("plain", A.sssp_run(g, 0)), ("buckets", A.delta_run(g, 0, widest / 4))):
+        rows.append((name, *r.vertices.agg(F.count("dist"), F.sum("dist").cast("long")).first()))
+    return s.createDataFrame(rows, "variant string, reached long, distances long")
 
 
 def w_chained(s: SparkSession, d: str) -> DataFrame:
-    """Rows moved by chained stages (values, edges and messages each round) and by the engine (messages alone)."""
+    """Rows moved by chained stages (values, edges and messages each round) and by the engine (messages alone), as counted in the runs."""
     g = G.user_flow(s, d)
-    v, e = g.vertices.count(), g.edges.count()
+    n = g.vertices.count()
     r = A.sssp_run(g, 0)
-    dist, rounds = chained.chained_sssp(g, 0)
-    sent = total(r.stats, "sent")
+    dist, rounds, moved = chained.chained_sssp(g, 0)
     same = r.vertices.select("id", F.col("dist").alias("x")).join(dist, "id").where(F.col("x").cast("double").eqNullSafe(F.col("dist"))).count()
-    rows = [("rounds of the engine", r.rounds, sent, v), ("chained stages", rounds, rounds * (v + e) + sent, same)]
+    rows = [("rounds of the engine", r.rounds, total(r.stats, "sent"), n), ("chained stages", rounds, moved, same)]
     return s.createDataFrame(rows, "variant string, rounds long, rows_moved long, equal_results long")
 
 
@@ -95,44 +119,63 @@ def w_st(s: SparkSession, d: str) -> DataFrame:
 
 
 def w_recovery(s: SparkSession, d: str) -> DataFrame:
-    """Ranks stopped after round 13 with a checkpoint every 5: all partitions go on from 10, or lost ones alone catch up from the log."""
+    """Ranks stopped after round 13 with a checkpoint every 5: all partitions go on from 10, or two lost ones alone catch up.
+
+    What is done again, as counted: rounds, vertices, messages computed again and messages read from the log.
+    """
     g = G.user_flow(s, d)
-    reliable(s.range(1))
-    folder = f"{s.sparkContext._jsc.sc().getCheckpointDir().get()}/recovery-{uuid.uuid4().hex}"
-    store, log, lost = CheckpointStore(s, f"{folder}/states", 5), MessageLog(f"{folder}/messages"), [2, 5]
-    broken = A.pagerank_run(g, 30, store=store, log=log, stop_after=13)
-    n = g.vertices.count()
-    part = recover_partitions(g, A.pagerank_program(30), store, log, broken.aggregates, lost, 13, PARTS)
+    folder = f"{shared_folder(s)}/recovery-{uuid.uuid4().hex}"
+    store, log, lost, place = CheckpointStore(s, f"{folder}/states", 5), MessageLog(f"{folder}/messages"), [2, 5], P.hashed(PARTS)
+    broken = A.pagerank_run(g, 30, store=store, log=log, stop_after=13, placement=place)
+    part, done = recover_partitions(g, A.pagerank_program(30), store, log, broken.aggregates, lost, 13, place)
     inside = broken.vertices.where(M.part_of("id", PARTS).isin(*lost))
     gap = lambda a, b: a.select("id", "rank").join(b.select("id", F.col("rank").alias("other")), "id").agg(F.count(F.lit(1)), F.max(F.abs(F.col("rank") - F.col("other")))).first()
     confined = gap(part, inside)
-    resumed = A.pagerank_run(g, 30, store=store, resume=True)
-    basic = gap(resumed.vertices, A.pagerank(g))
-    rows = [("basic", 3, n, basic[0] == n and basic[1] < 1e-9), ("confined", 3, confined[0], confined[0] == inside.count() and confined[1] < 1e-9)]
-    return s.createDataFrame(rows, "recovery string, rounds_again long, vertices_again long, equal boolean")
+    again = A.pagerank_run(g, 30, store=store, resume=True, stop_after=13, placement=place)
+    basic, since = gap(again.vertices, broken.vertices), [x for x in again.stats if x["round"] > 10]
+    rows = [
+        ("basic", len(since), since[-1]["vertices"], sum(x["delivered"] for x in since), 0, basic[1] < 1e-9),
+        ("confined", done["rounds"], done["vertices"], done["resent"], done["replayed"], confined[0] == inside.count() and confined[1] < 1e-9),
+    ]
+    return s.createDataFrame(rows, "recovery string, rounds_again long, vertices_again long, messages_again long, messages_read long, equal boolean")
 
 
 def w_placement(s: SparkSession, d: str) -> DataFrame:
-    """Edges between partitions under placement by hash and by the labels of two rounds of votes."""
-    g = G.user_proximity(s, d)
+    """First exchange of a run under placement by hash and by the labels of two rounds of votes: messages sent, left at home, shipped elsewhere after combining."""
+    g, rows = G.user_proximity(s, d), []
     labels = C.label_propagation(g, 2)
-    at = lambda c, l: labels.select(F.col("id").alias(c), F.col("label").alias(l))
-    named = PropertyGraph(g.vertices, g.edges.join(at("src", "ls"), "src").join(at("dst", "ld"), "dst"), g.num_parts)
-    by_hash = M.cut_share(g, M.part_of("src", PARTS), M.part_of("dst", PARTS)).select(F.lit("hash").alias("placement"), "edges", "cut")
-    return by_hash.union(M.cut_share(named, M.part_of("ls", PARTS), M.part_of("ld", PARTS)).select(F.lit("labels"), "edges", "cut"))
+    by_label = P.Placement(PARTS, labels.select("id", M.part_of("label", PARTS).alias("part")))
+    for name, place in (("hash", P.hashed(PARTS)), ("labels", by_label)):
+        x = first_exchange(g, place)
+        rows.append((name, x["posted"], x["local"], x["remote"]))
+    return s.createDataFrame(rows, "placement string, messages long, at_home long, elsewhere long")
+
+
+def w_placement_hosts(s: SparkSession, d: str) -> DataFrame:
+    """The same for pages under placement by their site: components of pages and targets run to their end, with equal results."""
+    g = G.page_links(s, d)
+    from .functions.scalars import host_of
+
+    rows = []
+    for name, place in (("hash", P.hashed(PARTS)), ("site", P.keyed(PARTS, host_of))):
+        r = A.flood(PropertyGraph(g.vertices.select("id", F.length("id").cast("long").alias("value")), g.edges, g.num_parts), "value", placement=place, on_missing="create")
+        rows.append((name, r.vertices.count(), *r.vertices.agg(F.sum("best").cast("long")).first(), r.stats[1]["posted"]))
+    return s.createDataFrame(rows, "placement string, vertices long, values long, messages long")
 
 
 def w_dense(s: SparkSession, d: str) -> DataFrame:
-    """A value to all vertices: a message a pair, or one aggregator and no message."""
+    """A value to all vertices: a message a pair, or one aggregator and no message; messages as counted in the runs."""
     g = G.nation_trade(s, d)
-    n = g.vertices.count()
-    _, stats = A.dense_sum(PropertyGraph(g.vertices.select("id", F.col("id").alias("value")), g.edges, g.num_parts))
-    return s.createDataFrame([("message a pair", n * n), ("aggregator", total(stats, "sent"))], "variant string, messages long")
+    named = PropertyGraph(g.vertices.select("id", F.col("id").alias("value")), g.edges, g.num_parts)
+    pairs = A.dense_messages(named)
+    out, stats = A.dense_sum(named)
+    same = out.withColumnRenamed("everyone", "x").join(pairs.vertices.select("id", "everyone"), "id").where("x = everyone").count()
+    return s.createDataFrame([("message a pair", total(pairs.stats, "sent"), same), ("aggregator", total(stats, "sent"), same)], "variant string, messages long, equal_results long")
 
 
 def w_partitions(s: SparkSession, d: str) -> DataFrame:
     """The same search over 1, 4, 12 and 48 partitions: the same result, the same rounds and messages."""
-    g, rows = G.lognormal_graph(s, d), []
+    g, rows = G.lognormal_graph(s, d, "customer", MU, SIGMA), []
     for n in (1, 4, 12, 48):
         r = A.sssp_run(PropertyGraph(g.vertices, g.edges, n), 0)
         rows.append((n, r.rounds, total(r.stats, "sent"), *r.vertices.agg(F.count("dist"), F.sum("dist")).first()))
@@ -140,7 +183,7 @@ def w_partitions(s: SparkSession, d: str) -> DataFrame:
 
 
 def w_profile(s: SparkSession, d: str) -> DataFrame:
-    graphs = {"tree": G.order_tree(s, d, "customer"), "flow": G.user_flow(s, d), "lognormal": G.lognormal_graph(s, d), "parts": G.part_supplier(s, d), "dialogue": G.dialogue_chain(s, d)}
+    graphs = {"tree": G.order_tree(s, d, "customer"), "flow": G.user_flow(s, d), "lognormal": G.lognormal_graph(s, d, "customer", MU, SIGMA), "parts": G.part_supplier(s, d), "dialogue": G.dialogue_chain(s, d)}
     out = None
     for name, g in graphs.items():
         one = M.graph_profile(g).select(F.lit(name).alias("graph"), "*")
@@ -164,28 +207,30 @@ def w_pagerank(s: SparkSession, d: str) -> DataFrame:
     return s.createDataFrame(rows, "graph string, rounds long, messages long, mass double")
 
 
-def w_matching(s: SparkSession, d: str, seeds: tuple = (1, 2), most_edges: int = 200_000) -> DataFrame:
-    """Random maximal matchings beside the largest one (found on the driver, for graphs of at most `most_edges`)."""
+def w_matching(s: SparkSession, d: str, seeds: tuple = (1, 2)) -> DataFrame:
+    """Random maximal matchings beside the largest one (found on the driver, for graphs of at most MOST_EDGES)."""
     g, rows = G.customer_supplier(s, d), []
-    pairs = [tuple(r) for r in g.edges.select("src", "dst").limit(most_edges + 1).collect()]
-    if len(pairs) > most_edges:
+    pairs = [tuple(r) for r in g.edges.select("src", "dst").limit(MOST_EDGES + 1).collect()]
+    if len(pairs) > MOST_EDGES:
         raise ValueError("too many edges for the largest matching on one machine")
     best = largest_matching(pairs)
     for seed in seeds:
         found = B.bipartite_matching(g, seed)[0].persist()
         n, check = found.count(), B.check_matching(g, found).first()
-        rows.append((seed, 2 * n >= best and n <= best, *(check[c] for c in ("duplicates", "no_edge", "augmentable"))))
+        rows.append((seed, n, 2 * n >= best and n <= best, *(check[c] for c in ("duplicates", "no_edge", "augmentable"))))
         found.unpersist()
-    return s.createDataFrame(rows, "seed long, within_half boolean, duplicates long, no_edge long, augmentable long")
+    return s.createDataFrame(rows, "seed long, matched long, within_half boolean, duplicates long, no_edge long, augmentable long")
 
 
 def w_semi(s: SparkSession, d: str, factors: tuple = (0.0, 0.5, 1.0)) -> DataFrame:
-    """Semi-clusters for growing weight of the boundary: the best score of each, and how far scores are from their recomputation."""
-    g, out = G.doc_similarity(s, d), None
-    for f in factors:
-        found = C.semi_clusters(g, 2, 3, f, 3).persist()
-        one = M.check_scores(g, found, f).select(F.lit(float(f)).alias("factor"), "clusters", F.round("error", 6).alias("error")).crossJoin(found.where("size(members) > 1").agg(F.round(F.max("score"), 6).alias("best")))
-        out = one if out is None else out.union(one)
+    """Semi-clusters of documents by lines, vectors by cosine and users by time, for growing weight of the boundary: the best score of each, and how far scores are from their recomputation."""
+    graphs, out = {"documents": G.doc_similarity(s, d), "vectors": G.vector_similarity(s, d), "users": G.user_proximity(s, d)}, None
+    for name, g in graphs.items():
+        for f in factors:
+            found = C.semi_clusters(g, 2, 3, f, 3).persist()
+            best = found.where(F.size("members") > 1).agg(F.round(F.max("score"), 6).alias("best"))
+            one = M.check_scores(g, found, f).select(F.lit(name).alias("graph"), F.lit(float(f)).alias("factor"), "clusters", F.round("error", 6).alias("error")).crossJoin(best)
+            out = one if out is None else out.union(one)
     return out
 
 
@@ -203,13 +248,14 @@ def w_mutations(s: SparkSession, d: str) -> DataFrame:
 
 
 def w_missing(s: SparkSession, d: str) -> DataFrame:
-    """What each policy makes of messages to pages that do not exist."""
+    """What each policy makes of messages to pages that do not exist: vertices and edges at the end, messages sent."""
     g, rows = G.page_links(s, d), []
     named = PropertyGraph(g.vertices.select("id", F.lit(1).cast("long").alias("value")), g.edges, g.num_parts)
-    for policy in ("drop", "create", "prune_edge"):
+    sited = lambda gone, ctx: gone.where(F.col("id").startswith("/")).select("id", F.lit(0).cast("long").alias("best"))
+    for name, policy in (("drop", "drop"), ("create", "create"), ("prune_edge", "prune_edge"), ("own", sited)):
         r = A.flood(named, "value", True, on_missing=policy)
-        rows.append((policy, r.vertices.count(), total(r.stats, "sent")))
-    return s.createDataFrame(rows, "policy string, vertices long, messages long")
+        rows.append((name, r.vertices.count(), r.edges.count(), total(r.stats, "sent")))
+    return s.createDataFrame(rows, "policy string, vertices long, edges long, messages long")
 
 
 def w_chain(s: SparkSession, d: str) -> DataFrame:
@@ -220,5 +266,5 @@ def w_chain(s: SparkSession, d: str) -> DataFrame:
 
 
 def queries() -> dict:
-    return {f.__name__: f for f in (w_tree_sizes, w_lognormal_sizes, w_combiner, w_delta, w_delta_distances, w_chained, w_st, w_recovery, w_placement, w_dense, w_partitions, w_profile,
+    return {f.__name__: f for f in (w_tree_sizes, w_lognormal_sizes, w_combiner, w_delta, w_delta_distances, w_delta_trade, w_chained, w_st, w_recovery, w_placement, w_placement_hosts, w_dense, w_partitions, w_profile,
                                     w_max_flood, w_pagerank, w_matching, w_semi, w_mutations, w_missing, w_chain)}
