@@ -121,26 +121,45 @@ def test_toxicity_with_clean_quoting_and_mislabelled_texts():
     assert (toxicity.score_texts(model, abuse, memory) > 0.5).all() and (toxicity.score_texts(model, quoting, memory) < 0.5).all()
 
 
-def test_lm_scores_equal_brute_force(docs, rows, empty):
+def backoff_reference(texts, order, leave_out):
+    """Scores by dictionaries of counts, straight from the definition."""
     from collections import Counter
 
-    tokens = [(r[1] or "").lower().split() for r in rows]
-    uni = Counter(w for t in tokens for w in t)
-    bi = Counter(b for t in tokens for b in zip(t, t[1:]))
-    n = sum(uni.values())
+    tokens = [(t or "").lower().split() for t in texts]
+    grams = lambda t, n: [tuple(t[i - n + 1 : i + 1]) for i in range(n - 1, len(t))]
+    count = [Counter(g for t in tokens for g in grams(t, n)) for n in range(order + 1)]
+    total, out = sum(map(len, tokens)), []
+    for t in tokens:
+        own = [Counter(grams(t, n)) if leave_out else Counter() for n in range(order + 1)]
+        c = lambda g: count[len(g)][g] - own[len(g)][g]
+        rest = max(1, total - (len(t) if leave_out else 0))
+
+        def score(g):
+            if len(g) == 1:
+                return max(1, c(g)) / rest
+            return c(g) / c(g[:-1]) if c(g) else 0.4 * score(g[1:])
+
+        out.append((len(t), sum(np.log(score(tuple(t[max(0, i - order + 1) : i + 1]))) for i in range(len(t)))))
+    return out
 
-    def want(t):
-        s = 0.0
-        for i, w in enumerate(t):
-            b = (t[i - 1], w) if i else None
-            s += np.log(bi[b] / uni[b[0]]) if b and bi[b] >= 2 else np.log(uni[w] / n) + (np.log(0.4) if b else 0)
-        return s
 
-    got = sorted((r["words"], round(r["logprob"], 6)) for r in lm_score.backoff_scores(docs).collect())
-    assert got == sorted((len(t), round(want(t), 6)) for t in tokens)
+@pytest.mark.parametrize("order,leave_out", [(1, True), (2, False), (3, True), (3, False), (4, True)])
+def test_lm_scores_equal_brute_force(docs, rows, empty, order, leave_out):
+    want = sorted((n, round(s, 6)) for n, s in backoff_reference([r[1] for r in rows], order, leave_out))
+    # one range a table; then many blocks and ranges, in one level and in three
+    for sizes in ({}, {"block_chars": 3000, "range_chars": 4000}, {"block_chars": 3000, "range_chars": 4000, "range_bits": 2, "group": 3}):
+        got = sorted((r["words"], round(r["logprob"], 6)) for r in lm_score.backoff_scores(docs, order, leave_out=leave_out, **sizes).collect())
+        assert got == want, sizes
     assert lm_score.backoff_scores(empty).count() == 0
 
 
+def test_lm_scores_of_text_ids_and_repeated_rows(spark):
+    d = spark.createDataFrame([("a", "one two three"), ("a", "one two three"), (None, "one two four"), ("b", None)], "doc_id string, text string")
+    got = sorted((str(r["doc_id"]), r["words"], round(r["logprob"], 6)) for r in lm_score.backoff_scores(d).collect())
+    want = backoff_reference(["one two three", "one two three", "one two four", None], 3, True)
+    assert got == sorted((str(k), n, round(x, 6)) for k, (n, x) in zip(["a", "a", None, "b"], want))
+
+
 def test_targets_and_pairs():
     t = mixing.source_targets({"b": 100, "a": 10, None: 1000, "c": 0})
     assert t["a"] == 20 and t["c"] == 0 and t["b"] == 200 and abs(sum(t.values()) - 1.5 * 1110) < 1e-9
