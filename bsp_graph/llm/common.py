@@ -101,7 +101,8 @@ def append(df: DataFrame, make: Callable[[], Callable[[list[str | None]], list[l
                     schema=arrow,
                 )
 
-    return df.mapInArrow(run, schema)
+    # Spark's own wrapper reads a point in a name as that of a field, so the function gets plain names.
+    return df.toDF(*[f"c{i}" for i in range(len(df.columns))]).mapInArrow(run, schema)
 
 
 def labelled_sample(docs: DataFrame, labels: DataFrame, label: str, keep: Column, rows: int) -> list[tuple[str, int]]:

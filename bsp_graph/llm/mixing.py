@@ -3,10 +3,14 @@
 A source's target over its size is the expected number of copies of each of its documents. The integer part is taken as
 it is; fractions are rounded in pairs: of two fractions, mass moves at random from one to the other until one of them is
 0 or 1 and the other carries the rest. Mass is measured in words, so every move keeps the words that the source takes, and
-each document's expected copies too. Documents of a source stand in order of size, largest first, and are dealt into
-groups of GROUP neighbours. Every group is rounded in one pass and leaves one residual document; residuals of a source
-meet in a reduction tree of fan-in 16, and the last one, among the smallest documents, is rounded alone: that document
-is all by which a source misses its target.
+each document's expected copies too.
+
+The largest documents of a source, those above its LARGE-th part (fewer than LARGE of them), come first, one by one in
+falling size, each paired with all that are left, which share one fraction: what it gains they lose together. The others
+stand in order of size and are dealt into groups of GROUP neighbours. Every group is rounded in one pass and leaves one
+residual document; residuals of a source meet in a reduction tree of fan-in 16. The last document left with a fraction
+goes to the nearer whole number: that is all by which a source misses its target, half a small document, or, where one
+document outweighs all others, what these cannot balance.
 
 The place of a document in that order is counted exactly, from range partitions and the number of rows before each, so
 groups are alike in size however large a source is, and a task holds one row at a time. Chance comes from hashes of the
@@ -35,7 +39,7 @@ WEIGHTS = (5, 2, 1)
 SHARE, MOST_COPIES = 1.5, 2.0
 #: The table of sources goes to the driver; more sources than this are refused.
 MAX_SOURCES = 1_000_000
-FAN_IN, GROUP = 16, 1024
+FAN_IN, GROUP, LARGE = 16, 1024, 1024
 #: A table of sources of at most this many rows is sent to all tasks.
 BROADCAST_SOURCES = 100_000
 _WORD = r"[^\x20\x09-\x0D]+"
@@ -142,8 +146,49 @@ def dependent_rounding(fractions: DataFrame, seed: int = 17) -> DataFrame:
         step = _level(left.drop("g"), seed + depth, span)
         done = done.unionByName(step.where("done").select("rid", copy))
         left = step.where("NOT done").drop("done")
-    alone = F.pmod(F.xxhash64("rid", "size", F.lit(seed)), F.lit(1 << 30)) / float(1 << 30)
-    return done.unionByName(left.select("rid", (alone < F.col("frac")).cast("long").alias("copy")))
+    return done.unionByName(left.select("rid", (F.col("frac") >= 0.5).cast("long").alias("copy")))
+
+
+def one_by_one(rows: list[tuple[int, int]], frac: float, words: int, seed: int) -> tuple[list[float], float]:
+    """Copies of documents (size, rid), each paired with all that follow and the rest of `words`; and the fraction left to that rest."""
+    out, p = [], frac
+    for size, rid in rows:
+        words -= size
+        if p in (0.0, 1.0):
+            out.append(p)
+            continue
+        if words > 0:
+            own, p = pair(p, p, _chance(seed, rid, size), size, words)
+        else:
+            own = p
+        out.append(own if own in (0.0, 1.0) else float(own >= 0.5))
+    return out, p
+
+
+def _large(draw: DataFrame, seed: int) -> DataFrame:
+    """(source, rid, copy, rest) of the largest documents (source, rid, size, frac, words); `rest` is for a row without rid."""
+    schema = pa.schema([("source", pa.string()), ("rid", pa.int64()), ("copy", pa.int64()), ("rest", pa.float64())])
+
+    def run(t: pa.Table) -> pa.Table:
+        rows = sorted(zip(*(t.column(c).to_pylist() for c in ("size", "rid"))), reverse=True)
+        copies, rest = one_by_one(rows, t.column("frac")[0].as_py(), t.column("words")[0].as_py(), seed)
+        source = t.column("source")[0].as_py()
+        return pa.table([pa.array([source] * (len(rows) + 1), pa.string()), pa.array([r for _, r in rows] + [None], pa.int64()), pa.array([int(c) for c in copies] + [None], pa.int64()), pa.array([None] * len(rows) + [rest], pa.float64())], schema=schema)
+
+    return cut(draw.groupBy("source").applyInArrow(run, "source string, rid long, copy long, rest double"))
+
+
+def rounded(draw: DataFrame, sources: int, seed: int = 17) -> DataFrame:
+    """(rid, copy 0 or 1) for rows (source, rid, size, frac) of so many sources; frac is one for all of a source."""
+    near = lambda df: F.broadcast(df) if sources <= BROADCAST_SOURCES else df
+    words = draw.groupBy("source").agg(F.sum("size").alias("words")).withColumnRenamed("source", "of")
+    sized = cut(draw.join(near(words), F.col("source").eqNullSafe(F.col("of"))).drop("of").withColumn("large", F.col("size") * LARGE > F.col("words")))
+    large = _large(sized.where("large"), seed)
+    rest = large.where("rid IS NULL").select(F.col("source").alias("of"), "rest")
+    small = sized.where("NOT large").join(near(rest), F.col("source").eqNullSafe(F.col("of")), "left").select("source", "rid", "size", F.coalesce("rest", "frac").alias("frac"))
+    whole = F.col("frac").isin(0.0, 1.0)
+    out = large.where("rid IS NOT NULL").select("rid", "copy").unionByName(small.where(whole).select("rid", F.col("frac").cast("long").alias("copy")))
+    return out.unionByName(dependent_rounding(small.where(~whole), seed))
 
 
 def row_id(docs: DataFrame):
@@ -169,7 +214,7 @@ def mix(docs: DataFrame, seed: int = 17) -> DataFrame:
     draw = (
         rows.where("size > 0 AND frac > 1e-9").groupBy("source", "rid").agg(F.sum("size").alias("size"), F.max("frac").alias("frac"))
     )
-    copies = dependent_rounding(draw, seed).withColumnRenamed("rid", "drawn")
+    copies = rounded(draw, len(sizes), seed).withColumnRenamed("rid", "drawn")
     return rows.join(copies, F.col("rid") == F.col("drawn"), "left").select(
         "doc_id", "rid", "size", "source_size", "target", (F.col("base") + F.coalesce("copy", F.lit(0))).cast("long").alias("copies")
     )

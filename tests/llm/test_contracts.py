@@ -51,11 +51,30 @@ def test_op5_columns(spark, documents):
         assert r["size"] == size[r["doc_id"]] and r["source_size"] == total[s] and abs(r["target"] - target[s]) < 1e-6 and 0 <= r["taken"] <= 2 * r["size"]
         taken[s] += r["taken"]
     for s in names:
-        assert abs(taken[s] - target[s]) <= statistics.median(size[i] for i in of if of[i] == s), s
+        sizes = sorted(size[i] for i in of if of[i] == s)
+        # smaller documents cannot always balance the one that is left with a fraction
+        assert abs(taken[s] - target[s]) <= max(statistics.median(sizes), sizes[-1] / 2) and abs(taken[s] - target[s]) <= 0.1 * target[s], s
     again = {r["doc_id"]: r["taken"] for r in queries.op5_mixing(spark, D).collect()}
     assert again == {r["doc_id"]: r["taken"] for r in got}
 
 
+def test_one_by_one_keeps_words_and_expectations():
+    import random
+
+    r = random.Random(5)
+    sizes = sorted((r.choice([3, 10, 40, 200, 900]) for _ in range(40)), reverse=True)
+    share, mean, off = 0.37, Counter(), []
+    for seed in range(600):
+        copies, rest = mixing.one_by_one([(n, i) for i, n in enumerate(sizes)], share, sum(sizes), seed)
+        assert set(copies) <= {0.0, 1.0}
+        off.append(abs(sum(n * c for n, c in zip(sizes, copies)) - share * sum(sizes)))
+        for i, c in enumerate(copies):
+            mean[i] += c / 600
+    assert all(abs(mean[i] - share) < 0.08 for i in range(30)) and sum(off) / len(off) < 20 and max(off) <= 450
+    copies, rest = mixing.one_by_one([(50, 1)], 0.5, 150, 3)
+    assert abs(copies[0] * 50 + rest * 100 - 75) < 1e-6
+
+
 def test_op6_base_columns(spark, documents):
     rules = {
         "assign": (re.compile(r"""(password|passwd|secret|token|api_?key)["']?\x20*[:=]\x20*["']?([A-Za-z0-9+/_.=-]+)""", re.I | re.A), 2, 8),
