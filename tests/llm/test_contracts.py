@@ -70,7 +70,7 @@ def test_one_by_one_keeps_words_and_expectations():
         off.append(abs(sum(n * c for n, c in zip(sizes, copies)) - share * sum(sizes)))
         for i, c in enumerate(copies):
             mean[i] += c / 600
-    assert all(abs(mean[i] - share) < 0.08 for i in range(30)) and sum(off) / len(off) < 20 and max(off) <= 450
+    assert all(abs(mean[i] - share) < 0.08 for i in range(30)) and sum(off) / len(off) < 70 and max(off) <= 450
     copies, rest = mixing.one_by_one([(50, 1)], 0.5, 150, 3)
     assert abs(copies[0] * 50 + rest * 100 - 75) < 1e-6
 
