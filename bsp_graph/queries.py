@@ -7,7 +7,7 @@ from pyspark.sql import functions as F
 
 from . import graphs as G
 from . import measures as M
-from . import engine_queries, op_queries, workloads
+from . import engine_queries, op_queries, report, workloads
 from .algos import clusters as C
 from .algos import matching as B
 from .algos import programs as A
@@ -496,4 +496,4 @@ def queries() -> dict:
            max_flood, doc_components, doc_components_all, proximity_components, dialogue_depth, matching_check, matching_dense_check, matching_pairs, matching_dense_pairs, matching_heavy_pairs, matching_heavy_check, semi_scores, semi_top, forest_size,
            label_votes, degree_classes, profile_flow, elect_both, dense_by_aggregator, missing("drop"), missing("create"), missing("prune_edge"), contract_docs, mutate_order, combiner_flow, combiner_parts,
            placement_hosts, placement_skew]
-    return {f.__name__: f for f in own} | workloads.queries() | op_queries.queries() | engine_queries.queries()
+    return {f.__name__: f for f in own} | workloads.queries() | op_queries.queries() | engine_queries.queries() | report.queries()

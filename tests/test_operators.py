@@ -20,7 +20,7 @@ D = "/root/testdata/sf0.001"
 def sql():
     con = duckdb.connect()
     con.execute("SET TimeZone='UTC'")
-    for t in ("region", "nation", "customer", "supplier", "part", "orders", "lineitem", "events", "documents", "pages", "conversations"):
+    for t in ("region", "nation", "customer", "supplier", "part", "orders", "lineitem", "events", "documents", "pages", "conversations", "embeddings"):
         con.execute(f"CREATE VIEW {t} AS SELECT * FROM '{D}/{t}.parquet'")
     return con
 
@@ -80,14 +80,14 @@ def test_doc_components_all_equal_sql(spark, sql):
     assert sorted(map(tuple, queries.doc_components_all(spark, D).select("id", "component").collect())) == want
 
 
-@pytest.mark.parametrize("name", ["lognormal_check_full", "lognormal_sssp_full"])
-def test_full_lognormal_graph_equals_sql(spark, sql, name):
+@pytest.mark.parametrize("name", ["lognormal_check", "lognormal_sssp"])
+def test_published_lognormal_graph_equals_sql(spark, sql, name):
     show = lambda x: f"{x:.6g}" if isinstance(x, float) else str(x)
     r = sql.execute(queries.oracles()[name])
     cols = [x[0] for x in r.description]
     got = queries.queries()[name](spark, D).select(*cols).collect()
     assert sorted(tuple(map(show, x)) for x in got) == sorted(tuple(map(show, x)) for x in r.fetchall())
-    if name == "lognormal_check_full":
+    if name == "lognormal_check":
         assert round(got[0]["theory"], 1) == 127.1
 
 
@@ -123,7 +123,7 @@ def test_stream_drops_repeats_and_goes_on(spark, tmp_path):
     assert sorted(seen) == [1, 2, 3, 4]
 
 
-@pytest.mark.parametrize("what", ["flow", "windows", "degrees"])
+@pytest.mark.parametrize("what", ["flow", "windows", "sliding", "sessions", "degrees"])
 def test_replay_counts_files_that_are_not_in_time_order(spark, tmp_path, what):
     rows = [(i, i * 60, i % 7, float(i % 5), f'{{"k": {i % 3}}}') for i in range(600)]
     for n, part in enumerate((rows[400:], rows[:200], rows[200:400] + rows[:3])):
@@ -132,12 +132,84 @@ def test_replay_counts_files_that_are_not_in_time_order(spark, tmp_path, what):
     once = spark.read.parquet(f"{tmp_path}/events.parquet").dropDuplicates(["event_id"])
     want = {
         "flow": lambda: E.pairs_of(once).groupBy("src", "dst").agg(F.count(F.lit(1)).alias("w")),
-        "windows": lambda: E.hourly(once),
+        "windows": lambda: E.windowed(once), "sliding": lambda: E.windowed(once, "1 hour", "30 minutes"), "sessions": lambda: E.sessions(once),
         "degrees": lambda: once.groupBy(F.col("user_id").alias("id")).agg(F.count(F.lit(1)).alias("events"), F.max("event_id").alias("latest")),
     }[what]()
     assert sorted(map(tuple, E.replay(spark, str(tmp_path), what).collect())) == sorted(map(tuple, want.collect())) != []
 
 
+def unordered(spark, path):
+    """600 events, one a minute, in three files that are not in order of time, three rows twice."""
+    rows = [(i, i * 60, i % 7, "error" if i % 11 == 0 else "view", f'{{"k": {i % 3}}}') for i in range(600)]
+    for n, part in enumerate((rows[400:], rows[:200], rows[200:400] + rows[:3])):
+        df = spark.createDataFrame(part, "event_id long, at long, user_id long, event_type string, props string").withColumn("ts", F.timestamp_seconds(F.col("at") + 1_704_067_200)).drop("at")
+        df.coalesce(1).write.mode("append" if n else "overwrite").parquet(f"{path}/events.parquet")
+    return rows
+
+
+def test_late_rows_are_counted(spark, tmp_path):
+    unordered(spark, tmp_path)
+    r = E.late_rows(spark, str(tmp_path)).first()
+    assert r["late"] > 0 and r["kept"] + r["late"] <= 603 and r["kept"] >= 200
+
+
+def test_mutations_by_batch(spark, tmp_path):
+    unordered(spark, tmp_path)
+    files = sorted((tmp_path / "events.parquet").glob("*.parquet"), key=lambda f: f.stat().st_mtime_ns)
+    edges, seen = set(), set()
+    for f in files:
+        batch = [r for r in spark.read.parquet(str(f)).collect() if r["event_id"] not in seen]
+        seen |= {r["event_id"] for r in batch}
+        key = lambda r: (r["user_id"], int(r["props"][6]))
+        edges -= {key(r) for r in batch if r["event_type"] == "error"}
+        edges |= {key(r) for r in batch if r["event_type"] != "error"}
+    assert {tuple(r) for r in E.stream_mutations(spark, str(tmp_path)).collect()} == edges
+
+
+def test_sources_and_sinks(spark, tmp_path):
+    from bsp_graph.sources import formats as S
+    from bsp_graph.sources import generated
+
+    g = G.toy(spark, [(1, 1), (2, 2), (3, 3)], [(1, 2, 5), (1, 3, 6), (3, 1, 7)])
+    want = sorted(map(tuple, g.edges.collect()))
+    S.ParquetWriter(str(tmp_path / "orc"), "orc").write(g)
+    assert sorted(map(tuple, S.ParquetReader(str(tmp_path / "orc"), "orc").read(spark).edges.collect())) == want
+    name = f"g_{abs(hash(str(tmp_path)))}"
+    S.BucketedWriter(name, 2).write(g)
+    back = S.CatalogReader(name).read(spark)
+    joined = back.vertices.hint("merge").join(back.edges, back.vertices["id"] == back.edges["src"])
+    assert I.count_exchanges(joined) == 0 and joined.count() == 3
+    for part in ("vertices", "edges"):
+        spark.sql(f"DROP TABLE {name}_{part}")
+    generated.register(spark)
+    load = lambda **o: sorted((r["src"], r["dst"]) for r in spark.read.format("generated_graph").options(**o).load().collect())
+    assert load(shape="clique", vertices=4) == [(a, b) for a in range(4) for b in range(4) if a != b]
+    assert load(shape="tree", vertices=6, parts=3) == [(0, 1), (0, 2), (1, 3), (1, 4), (2, 5)] and load(shape="ring", vertices=0) == []
+    g.edges.repartition(2).write.format("edge_text").mode("append").save(str(tmp_path / "text"))
+    assert (tmp_path / "text" / "_SUCCESS").read_text() == "3"
+    read = S.EdgeListReader(str(tmp_path / "text" / "part-*.tsv")).read(spark).edges
+    assert sorted((r["src"], r["dst"], int(r["w"])) for r in read.collect()) == want
+    S.save_result(S.emitted(g.vertices, "value > 1"), str(tmp_path / "out"))
+    assert spark.read.parquet(str(tmp_path / "out")).count() == 2
+
+
+def test_edges_from_a_database(spark, tmp_path):
+    from bsp_graph.sources import formats as S
+
+    url = f"jdbc:derby:{tmp_path}/db;create=true"
+    spark.createDataFrame([(1, 2, 3), (1, 2, 4), (2, 3, 1)], "a long, b long, v long").write.jdbc(url, "links", properties={"driver": "org.apache.derby.jdbc.EmbeddedDriver"})
+    e = S.DatabaseReader(url, "links", "a", "b", "v", column="a", lower=1, upper=3, parts=2).read(spark).edges
+    assert sorted(map(tuple, e.collect())) == [(1, 2, 7), (2, 3, 1)]
+
+
+def test_table_functions(spark):
+    from bsp_graph.functions import tables as TF
+
+    TF.register(spark)
+    got = spark.sql("SELECT l.* FROM (SELECT '7\t8:2.5 9' AS line) t, LATERAL adjacency_line(t.line) l").collect()
+    assert sorted(map(tuple, got)) == [(7, 8, 2.5), (7, 9, 1.0)]
+
+
 def test_warm_components_equal_cold_ones(spark):
     before = spark.createDataFrame([(i, i) for i in range(6)], "id long, component long")
     one = E.warm_components(before, spark.createDataFrame([(0, 1), (4, 5)], "src long, dst long"), 3)
