@@ -33,8 +33,9 @@ from .program import Agg, Ctx, TopK, VertexProgram, gather, merge
 
 #: Columns that are the engine's own.
 _RESERVED = {"id", "part", "to_part", "out_degree", "halted", "send", "sent", "received", "ran", "late", "msg", "got", "n", "now"}
-#: Share of the vertices up to which changed rows are kept apart from the whole state.
-DELTA_SHARE = 0.25
+#: Share of the vertices up to which changed rows are kept apart from the whole state, and the vertices from which that is
+#: worth a further join a round.
+DELTA_SHARE, DELTA_FROM = 0.25, 1_000_000
 
 
 @dataclass
@@ -152,7 +153,7 @@ def combined(sent: DataFrame, program: VertexProgram, home: Placed | int, at_sen
 def advance(base: DataFrame, inbox: DataFrame, program: VertexProgram, ctx: Ctx, names: list[str], keys: list[str] | None = None, more: list[str] | None = None) -> DataFrame:
     """The state after a round: vertices with messages or awake compute, the others stay as they are."""
     keys = keys or ["id"]
-    joined = base.drop("received", "ran").withColumnRenamed("send", "sent").join(inbox, keys, "left").withColumn("got", F.col("n").isNotNull())
+    joined = base.join(inbox, keys, "left").withColumn("got", F.col("n").isNotNull())
     ran = F.col("got") | ~F.col("halted")
     new = program.compute(ctx)
     return joined.select(
@@ -160,7 +161,7 @@ def advance(base: DataFrame, inbox: DataFrame, program: VertexProgram, ctx: Ctx,
         *[(F.when(ran, new[k]).otherwise(F.col(k)) if k in new else F.col(k)).alias(k) for k in names],
         F.when(ran, F.coalesce(new.get("halt", F.lit(True)), F.lit(False))).otherwise(F.col("halted")).alias("halted"),
         (ran & F.coalesce(new.get("send", F.lit(False)), F.lit(False))).alias("send"),
-        F.coalesce("n", F.lit(0).cast("long")).alias("received"), ran.alias("ran"), *(more or []), *(["sent"] if more else []),
+        F.coalesce("n", F.lit(0).cast("long")).alias("received"), ran.alias("ran"), *(more or []), *([F.col("send").alias("sent")] if more else []),
     )
 
 
@@ -200,7 +201,7 @@ class _State:
 
 def run(
     g: PropertyGraph, program: VertexProgram, *, max_rounds: int = 100_000, at_sender: bool = True, on_missing: str | Callable = "drop", store=None, resume: bool = False,
-    stop_after: int | None = None, log=None, placement: Placement | None = None, handlers: Handlers | None = None, delta_share: float = DELTA_SHARE,
+    stop_after: int | None = None, log=None, placement: Placement | None = None, handlers: Handlers | None = None, delta_share: float = DELTA_SHARE, delta_from: int = DELTA_FROM,
     storage: StorageLevel = StorageLevel.MEMORY_AND_DISK, status=None,
 ) -> RunResult:
     """Runs to quiescence (all asleep, nothing in flight), to `max_rounds`, or to the program's own stop.
@@ -210,6 +211,7 @@ def run(
     store: a CheckpointStore; with `resume` the run goes on from its last complete round. `stop_after` ends it early.
     log: a MessageLog that keeps all messages, for confined recovery. placement: where vertices lie, the hash of the id
     by default. handlers: how requests to change the graph meet. storage: where edges are kept. status: a StatusBoard.
+    delta_share, delta_from: when changed rows alone are written.
     """
     spark = g.vertices.sparkSession
     began = perf_counter()
@@ -221,14 +223,17 @@ def run(
         sticky: dict = {}
         changed_edges = False
 
+        # the same in every round, so built once
+        totals_of = [
+            F.count(F.lit(1)).alias("vertices"), F.count_if("ran").alias("ran"), F.count_if(~F.col("halted")).alias("awake"),
+            F.count_if("send").alias("senders"), F.coalesce(F.sum(F.when(F.col("send"), F.col("out_degree"))), F.lit(0)).alias("sent"),
+            F.coalesce(F.sum("received"), F.lit(0)).alias("delivered"),
+            *[(a.over(F.col("ran")) if isinstance(a, Agg) else a(F.col("ran"))).alias(f"agg_{k}") for k, a in program.aggregate.items()],
+        ]
+
         def observed(rows: DataFrame) -> tuple[DataFrame, Observation]:
-            extra = [(a.over(F.col("ran")) if isinstance(a, Agg) else a(F.col("ran"))).alias(f"agg_{k}") for k, a in program.aggregate.items()]
             seen = Observation()
-            return rows.observe(
-                seen, F.count(F.lit(1)).alias("vertices"), F.count_if("ran").alias("ran"), F.count_if(~F.col("halted")).alias("awake"),
-                F.count_if("send").alias("senders"), F.coalesce(F.sum(F.when(F.col("send"), F.col("out_degree"))), F.lit(0)).alias("sent"),
-                F.coalesce(F.sum("received"), F.lit(0)).alias("delivered"), *extra,
-            ), seen
+            return rows.observe(seen, *totals_of), seen
 
         if resume and store is not None and (saved := store.latest()) is not None:
             ctx = Ctx(saved["round"], saved["vertices"], saved["edges"], saved["agg"], saved["phase"])
@@ -280,7 +285,7 @@ def run(
             if on_missing != "drop":
                 inbox = reliable(inbox)  # read twice
             # Few rows can have run if few messages are under way: then only those are written.
-            some = delta_share > 0 and not callable(on_missing) and on_missing in ("drop", "fail") and row["sent"] + row["awake"] + row["senders"] + row.get("late", 0) < delta_share * ctx.num_vertices
+            some = delta_share > 0 and ctx.num_vertices >= delta_from and on_missing in ("drop", "fail") and row["sent"] + row["awake"] + row["senders"] + row.get("late", 0) < delta_share * ctx.num_vertices
             base = state.all(mark=some)
             if on_missing != "drop":
                 base, home, gone = _missing(base, home, inbox, program, ctx, on_missing, names, storage)

@@ -122,7 +122,7 @@ def run_sssp_placed(s, d):
 
 def run_sssp_changed_rows(s, d):
     """Shortest paths on a deep tree, writing changed rows alone in every round that allows it."""
-    return A.sssp(G.order_tree(s, d, "customer"), 0, delta_share=1.0)
+    return A.sssp(G.order_tree(s, d, "customer"), 0, delta_share=1.0, delta_from=0)
 
 
 def run_traffic(s, d):

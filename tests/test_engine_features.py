@@ -60,7 +60,7 @@ def test_query_equals_sql(spark, sql, name):
 
 def test_changed_rows_alone_give_the_same_states(spark):
     g = G.toy(spark, [(i,) for i in range(40)], [(i, i + 1, 1) for i in range(39)] + [(0, 20, 30), (5, 30, 40)])
-    whole, apart = (A.sssp_run(g, 0, delta_share=x) for x in (0.0, 1.0))
+    whole, apart = (A.sssp_run(g, 0, delta_share=x, delta_from=0) for x in (0.0, 1.0))
     assert rows(whole.vertices, "id", "dist") == rows(apart.vertices, "id", "dist")
     strip = lambda r: [{k: v for k, v in s.items() if k != "seconds"} for s in r.stats]
     assert strip(whole) == strip(apart)
@@ -72,7 +72,7 @@ def test_a_run_leaves_no_files_and_no_cached_edges(spark):
     g = G.toy(spark, [(i,) for i in range(30)], [(i, i + 1, 1) for i in range(29)])
     for share in (0.0, 1.0):
         before = held()
-        r = A.sssp_run(g, 0, delta_share=share)
+        r = A.sssp_run(g, 0, delta_share=share, delta_from=0)
         after = held()
         assert r.rounds == 30 and after[0] - before[0] <= 2 and after[1] == before[1]
 
