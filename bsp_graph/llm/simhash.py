@@ -4,9 +4,8 @@ Fingerprints of 64 bits are the majority bits of the shingles' hashes. Two finge
 bits share at least 8 - distance of their 8 bytes at the same positions: the count that a pair must reach. A single byte
 is in one of 256 fingerprints, so its list would pair everything; the index therefore posts several positional bytes
 together, under sets of `width` positions chosen so that any 8 - distance positions contain one of them (6 sets of 4 for
-2 bits): every pair that can reach the count meets in a list, and few others do. The width grows with the logarithm of the
-number of fingerprints, which keeps lists short and changes no result. In a list the shared positional bytes of each pair
-are tallied, pairs below the count are dropped, the others are verified bit by bit, and only a spanning forest of the
+2 bits): every pair that can reach the count meets in a list, and few others do. In a list the shared positional bytes of each
+pair are tallied, pairs below the count are dropped, the others are verified bit by bit, and only a spanning forest of the
 links is kept, so no list gives all its pairs.
 
 A list of more than LIST members is cut into blocks by hash, and each pair of blocks is a list of its own, so no task
@@ -151,9 +150,9 @@ def masks(distance: int, width: int | None = None) -> list[int]:
     return [m - (1 << 64) if m >> 63 else m for m in unsigned]
 
 
-def key_width(distance: int, members: int) -> int:
-    """Positional bytes in a key: enough that a list of evenly spread fingerprints has fewer than one chance member."""
-    return min(8 - distance, max(1, math.ceil(math.log(max(2, members), 256)) + 1))
+def key_width(distance: int) -> int:
+    """Positional bytes in a key: few enough sets of them (6 for 2 bits, 23 for 4), and enough that few members meet by chance (one in 2^32, one in 2^24)."""
+    return min(8 - distance, 5 - distance // 2)
 
 
 def forest(n: int, near: Callable[[int, np.ndarray], np.ndarray]) -> tuple[list[int], list[int]]:
@@ -301,8 +300,7 @@ def _link_lists(within: Callable, names: tuple[str, ...] = ("a", "b"), uneven: b
 
 def links(fps: DataFrame, distance: int = DISTANCE, column: str = "fp") -> DataFrame:
     """(a, b) with a < b: links that join exactly the fingerprints reachable over `distance` or fewer bits."""
-    width = key_width(distance, fps.count())
-    places = F.array(*[F.struct(F.lit(i).cast("int").alias("place"), F.col(column).bitwiseAND(F.lit(m)).alias("key")) for i, m in enumerate(masks(distance, width))])
+    places = F.array(*[F.struct(F.lit(i).cast("int").alias("place"), F.col(column).bitwiseAND(F.lit(m)).alias("key")) for i, m in enumerate(masks(distance, key_width(distance)))])
     posted = fps.select(F.col(column).alias("fp"), F.explode(places).alias("p")).select("p.place", "p.key", "fp")
     return _linked(posted, close_bits(distance))
 

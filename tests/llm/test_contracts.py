@@ -270,7 +270,7 @@ def test_long_lists_in_blocks_lose_no_link(spark, monkeypatch, width):
     base = [r.getrandbits(63) for _ in range(30)]
     fps = sorted({b ^ (1 << r.randrange(62)) ^ (1 << r.randrange(62)) for b in base for _ in range(8)} | set(base))
     monkeypatch.setattr(simhash, "LIST", 4)
-    monkeypatch.setattr(simhash, "key_width", lambda distance, members: width)
+    monkeypatch.setattr(simhash, "key_width", lambda distance: width)
     nodes = {x["node"]: x["root"] for x in simhash.components(simhash.links(spark.createDataFrame([(x,) for x in fps], "fp long"), 2)).collect()}
     root = {f: f for f in fps}
 
