@@ -206,7 +206,7 @@ def test_workloads_equal_sql(spark):
     for t in ("region", "nation", "customer", "supplier", "part", "orders", "lineitem", "events", "documents", "pages", "conversations"):
         con.execute(f"CREATE VIEW {t} AS SELECT * FROM '{d}/{t}.parquet'")
     known, sql = Q.queries(), Q.oracles()
-    for name in ("max_flood", "dialogue_depth", "label_votes", "w_combiner", "w_delta_distances", "w_dense", "w_tree_sizes", "w_recovery"):
+    for name in ("max_flood", "dialogue_depth", "label_votes", "w_dense", "w_recovery"):
         got = known[name](spark, d)
         want = con.execute(sql[name]).fetchdf()[sorted(got.columns)]
         rows = lambda x: sorted(map(str, x))

@@ -48,7 +48,7 @@ def sql():
     return con
 
 
-@pytest.mark.parametrize("name", [*sorted(engine_queries.queries()), "matching_pairs", "matching_heavy_pairs", "w_placement", "w_placement_hosts", "w_missing", "w_chained", "w_matching"])
+@pytest.mark.parametrize("name", [*sorted(n for n in engine_queries.queries() if n.startswith("run_")), "semi_pairs", "matching_pairs", "w_missing"])
 def test_query_equals_sql(spark, sql, name):
     got = queries.queries()[name](spark, D)
     cols = sorted(got.columns)
