@@ -17,8 +17,8 @@ context if the n-gram occurs, else 0.4 times the score with the context shortene
 over all words, where a word that no other document has counts as if seen once. The document's score is the sum of the
 logarithms, beside its number of words and the mean. With `leave_out` false the document's own n-grams count as well.
 
-Of the 64 bits of a hash as many are kept as make a collision among all n-grams of the corpus unlikely (twice the
-logarithm of their number, at most all).
+Of the 64 bits of a hash as many are kept as leave fewer than 32 expected collisions among all n-grams of the corpus (twice
+the logarithm of their number less SPARED, at most all).
 
 Blocks hold about BLOCK_CHARS characters (and at least a whole text) whatever the corpus size, and ranges of the count
 table the n-grams of about RANGE_CHARS, so memory is bounded.
@@ -41,6 +41,8 @@ ORDER, BACKOFF = 3, 0.4
 BLOCK_CHARS, RANGE_CHARS = 8_000_000, 24_000_000
 #: Bits by which the hashes of a unit are cut into ranges at once, and units merged to one of the next level.
 RANGE_BITS, GROUP = 9, 256
+#: Bits of a hash that are spared: 2^(SPARED - 1) pairs of n-grams of a corpus are expected to share one, at most.
+SPARED = 6
 _MIX = np.uint64(0x9E3779B97F4A7C15)
 
 
@@ -236,7 +238,7 @@ def backoff_scores(docs: DataFrame, order: int = ORDER, backoff: float = BACKOFF
     chars, total = size[0] or 0, int(size[1] or 0)
     blocks = max(1, -(-chars // block_chars))
     bits = max(0, (max(1, -(-chars // range_chars)) - 1).bit_length())
-    keep = min(64, max(40, 2 * (order * max(1, total)).bit_length()))
+    keep = min(64, max(40, 2 * (order * max(1, total)).bit_length() - SPARED))
     drop, first = 64 - keep, min(bits, range_bits)
     low = keep - first
     tasks = max(order, order << bits)
