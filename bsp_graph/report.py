@@ -99,7 +99,7 @@ def report_checkpoints(s: SparkSession, d: str) -> DataFrame:
         store = CheckpointStore(s, f"{shared_folder(s)}/cost-{uuid.uuid4().hex}", every) if every else None
         r = A.pagerank_run(g, 30, store=store)
         costs = store.costs if store else []
-        rows.append((every, len(costs), round(r.seconds, 3), round(sum(c["seconds"] for c in costs), 3), sum(c["bytes"] for c in costs)))
+        rows.append((every, len(costs), round(r.seconds, 3), round(float(sum(c["seconds"] for c in costs)), 3), sum(c["bytes"] for c in costs)))
     dropped(g)
     return s.createDataFrame(rows, "every long, taken long, seconds double, checkpoint_seconds double, bytes long")
 
