@@ -91,13 +91,13 @@ def report_variants(s: SparkSession, d: str) -> DataFrame:
 
 
 def report_checkpoints(s: SparkSession, d: str) -> DataFrame:
-    """What checkpoints cost: ranks of thirty rounds with one every so many rounds; seconds of the run and of checkpoints, and their bytes."""
+    """What checkpoints cost: ranks of ten rounds with one every so many rounds; seconds of the run and of checkpoints, and their bytes."""
     g, _, _ = held(G.user_flow(s, d))
     A.pagerank_run(g, 3)
     rows = []
-    for every in (0, 10, 5, 1):
+    for every in (0, 5, 1):
         store = CheckpointStore(s, f"{shared_folder(s)}/cost-{uuid.uuid4().hex}", every) if every else None
-        r = A.pagerank_run(g, 30, store=store)
+        r = A.pagerank_run(g, 10, store=store)
         costs = store.costs if store else []
         rows.append((every, len(costs), round(r.seconds, 3), round(float(sum(c["seconds"] for c in costs)), 3), sum(c["bytes"] for c in costs)))
     dropped(g)
