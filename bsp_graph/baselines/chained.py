@@ -4,11 +4,15 @@ from __future__ import annotations
 
 import uuid
 
+import numpy as np
+import pyarrow as pa
 from pyspark.sql import DataFrame, Observation, SparkSession
 from pyspark.sql import functions as F
 
+from ..engine.bundles import FAR, ROWS_A_BATCH, Bundles, _batch, _edges_of, _read, _rows, _slots, _write
+from ..engine.placement import Placement, dealt_to
 from ..model import PropertyGraph
-from ..session import shared_folder
+from ..session import round_settings, shared_folder
 
 
 def _packed(g: PropertyGraph, first, weight: bool) -> DataFrame:
@@ -44,6 +48,78 @@ def chained_sssp(g: PropertyGraph, source) -> tuple[DataFrame, int, int]:
             return state.select("id", F.col("value").alias("dist")), k, moved
 
 
+_CHAIN = "part long, k binary, value binary, size binary, t binary, w binary, rows long, edges long, better long"
+
+
+def chained_packed(b: Bundles, source: int, parts: int = 0) -> tuple[DataFrame, int, int]:
+    """As `chained_sssp`, over packed edges: values, edges and offers still go through an exchange and storage together each round.
+
+    Offers of a task are counted one by one and combined before the exchange; a task holds the rows of its partition.
+    """
+    spark, size, low = b.rows.sparkSession, b.size, b.low
+    layout = b.layout(placement=Placement(parts or b.graph.num_parts, lambda c: F.pmod(c - low, F.lit(parts or b.graph.num_parts)).cast("int")))
+    parts, numbers, folder = layout.parts, dealt_to(layout.parts), _folder(spark)
+
+    def begin(batches):
+        for r in _rows(batches):
+            if r["seq"] == 0:  # all vertices, so that those without edges are there
+                k = np.flatnonzero(np.frombuffer(r["owner"], np.int16) == numbers.index(r["part"]))
+                n, t, w, own = _write(np.zeros(len(k), int)), _write(k[:0]), _write(k[:0]), len(k)
+            else:
+                k, n, t, w, own = _read(r["k"]), r["size"], r["t"], r["w"], 0
+            yield _batch(_CHAIN, [(r["part"], _write(k), _write(np.where(k + low == source, 0, FAR)), n, t, w, own, 0, 0)])
+
+    def offer(batches):
+        best, offers = np.full(size + 1, FAR), 0
+        for r in _rows(batches):
+            yield _batch(_CHAIN, [(r["part"], *(r[c] for c in ("k", "value", "size", "t", "w")), r["rows"], 0, 0)])
+            value, n = _read(r["value"]), _read(r["size"])
+            chosen = np.flatnonzero(value < FAR)
+            if len(chosen) and (at := _edges_of(n, chosen)).size:
+                offers += len(at)
+                np.minimum.at(best, _read(r["t"])[at], np.repeat(value[chosen], n[chosen]) + _read(r["w"])[at])
+        to = np.flatnonzero(best[:-1] < FAR)
+        for p, number in enumerate(numbers):
+            k = to[to % parts == p]
+            if len(k) or not p:
+                yield _batch(_CHAIN, [(number, _write(k), _write(best[k]), None, None, None, 0 if p else offers, 0, 0)])
+
+    def fold(batches):
+        best, own, moved = np.full(size, FAR), [], 0
+        for r in _rows(batches):
+            if r["size"] is not None:
+                own.append(r)
+            else:
+                k, moved = _read(r["k"]), moved + r["rows"]
+                best[k] = np.minimum(best[k], _read(r["value"]))
+        for r in own:
+            k, value = _read(r["k"]), _read(r["value"])
+            edges, better = len(_read(r["t"])), int((best[k] < value).sum()) if r["rows"] else 0
+            yield _batch(_CHAIN, [(r["part"], r["k"], _write(np.minimum(value, best[k])), r["size"], r["t"], r["w"], r["rows"], edges, better)])
+        yield _batch(_CHAIN, [(numbers[0], None, None, None, None, None, -moved, 0, 0)])
+
+    def unpack(batches):
+        for r in _rows(batches):
+            value = _read(r["value"])
+            yield pa.RecordBatch.from_arrays([pa.array(_read(r["k"]).astype(np.int64) + low), pa.array(value, pa.int64(), mask=value == FAR)], names=["id", "dist"])
+
+    k, moved = 0, 0
+    with round_settings(spark, _slots(parts), ROWS_A_BATCH):
+        state = _through_storage(layout.placed.select("part", "seq", "owner", "k", "size", "t", "w").mapInArrow(begin, _CHAIN), folder, k)
+        layout.free()
+        while True:
+            k += 1
+            after = state.where("k IS NOT NULL").mapInArrow(offer, _CHAIN).repartition(_slots(parts), "part").mapInArrow(fold, _CHAIN)
+            state = _through_storage(after, folder, k)
+            path = spark._jvm.org.apache.hadoop.fs.Path(f"{folder}/{k - 1}")
+            path.getFileSystem(spark._jsc.hadoopConfiguration()).delete(path, True)
+            # rows of vertices, offers (noted as negative rows) and edges
+            rows, better = state.agg(F.sum(F.abs("rows") + F.col("edges")), F.sum("better")).first()
+            moved += rows
+            if not better:
+                return state.where("rows > 0").select("k", "value").mapInArrow(unpack, "id long, dist long"), k, moved
+
+
 def chained_pagerank(g: PropertyGraph, rounds: int = 30, damping: float = 0.85) -> DataFrame:
     spark = g.vertices.sparkSession
     n, folder = g.vertices.count(), _folder(spark)

@@ -9,6 +9,7 @@ receiver's partition. A task reads its edges as a stream and holds the graph's v
 from __future__ import annotations
 
 from collections.abc import Iterable, Iterator
+from dataclasses import dataclass
 from time import perf_counter
 
 import numpy as np
@@ -91,6 +92,17 @@ def _bundle(batches: Iterable[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         yield packed()
 
 
+@dataclass
+class Layout:
+    """Edges dealt over partitions."""
+
+    parts: int
+    placed: DataFrame
+
+    def free(self) -> None:
+        forget(self.placed)
+
+
 class Bundles:
     """The edges of a graph whose ids are whole numbers, each once, close to dense; the weights are whole numbers, too."""
 
@@ -144,6 +156,17 @@ class Bundles:
         first = first.withColumn("seq", F.lit(0).cast("long"))
         return reliable(first.unionByName(edges, allowMissingColumns=True).repartition(_slots(parts), "part").sortWithinPartitions("part", "seq"))
 
+    def layout(self, parts: int = 0, placement: Placement | None = None) -> Layout:
+        """The edges in their partitions, for any number of runs."""
+        parts = placement.parts if placement else parts or self.graph.num_parts
+        if parts >= NOBODY:
+            raise ValueError(f"packed edges lie in less than {NOBODY} partitions")
+        with round_settings(self.rows.sparkSession, _slots(parts), ROWS_A_BATCH):
+            owners = self.owners(parts, placement)
+            placed = self.placed(parts, owners)
+        forget(owners)
+        return Layout(parts, placed)
+
     def free(self) -> None:
         forget(self.rows)
 
@@ -162,8 +185,8 @@ def bundled(g: PropertyGraph, weight: str | None = "w") -> Bundles | None:
 class _Sender:
     """A partition in a round: what its vertices with news send."""
 
-    def __init__(self, row: dict, numbers: list[int], at_sender: bool):
-        self.part, self.numbers, self.at_sender = row["part"], numbers, at_sender
+    def __init__(self, row: dict, numbers: list[int], at_sender: bool, sweeps: int):
+        self.part, self.numbers, self.at_sender, self.sweeps, self.held = row["part"], numbers, at_sender, sweeps, []
         self.owner, self.state = np.frombuffer(row["owner"], np.int16), (row["own_k"], row["own_m"])
         self.dist = np.full(len(self.owner), FAR)
         news = np.frombuffer(row["news"], bool)
@@ -192,6 +215,28 @@ class _Sender:
         else:
             yield from self.ship(t, m)
 
+    def sweep(self) -> None:
+        """Messages within the partition are read first, so many times; all whose distance fell then send. The edges are held for that."""
+        k, all_, p = _read(self.state[0]), _read(self.state[1]).astype(np.int64), self.numbers.index(self.part)
+        news, dist = self.dist, np.full(len(self.owner), FAR)
+        dist[k] = all_
+        changed = news < FAR
+        for _ in range(self.sweeps):
+            best = np.full(len(self.owner) + 1, FAR)
+            for row in self.held:
+                own, size = _read(row["k"]), _read(row["size"])
+                chosen = np.flatnonzero(news[own] < FAR)
+                if len(chosen):
+                    at = _edges_of(size, chosen)
+                    t, w = _read(row["t"])[at], _read(row["w"])[at]
+                    inside = (t >= 0) & (self.owner[t] == p)
+                    np.minimum.at(best, t[inside], (np.repeat(news[own[chosen]], size[chosen]) + w)[inside])
+            better = best[:-1] < dist
+            dist = np.where(better, best[:-1], dist)
+            news, changed = np.where(better, dist, FAR), changed | better
+        self.dist, self.state = np.where(changed, dist, FAR), (self.state[0], _write(dist[k]))
+        self.last = int(dist[changed].max()) if changed.any() else None
+
     def ship(self, t: np.ndarray, m: np.ndarray) -> Iterator[tuple]:
         of = np.where(t < 0, np.int16(NOBODY), self.owner[t])
         order = np.argsort(of, kind="stable")
@@ -205,6 +250,10 @@ class _Sender:
                 yield number, False, _write(np.diff(k, prepend=k.dtype.type(0)) if self.at_sender else k), _write(m[to]), None, 0, 0, 0, 0
 
     def end(self) -> Iterator[tuple]:
+        if self.held:
+            self.sweep()
+            for row in self.held:
+                yield from self.send(row)
         if self.at_sender:
             t = np.flatnonzero(self.best[:-1] < FAR)
             yield from self.ship(t.astype(np.int32), self.best[t])
@@ -212,16 +261,16 @@ class _Sender:
         yield self.part, True, *self.state, None, 0, 0, 0, 0
 
 
-def search(b: Bundles, source: int, parts: int = 0, at_sender: bool = True, placement: Placement | None = None, max_rounds: int = 100_000) -> RunResult:
+def search(b: Bundles, source: int, parts: int = 0, at_sender: bool = True, placement: Placement | None = None, max_rounds: int = 100_000, layout: Layout | None = None, sweeps: int = 0) -> RunResult:
     """Shortest paths from a vertex over packed edges, as `programs.sssp_run`: the same rounds and messages sent, but that a message without a weight wakes nobody.
 
     The totals of a round are its vertices, those that send (`senders`), the messages along their edges (`sent`), and what
     is left of those after combining in the sender's partition (`shipped`; all that have a receiver without combining).
+    `layout`: edges dealt before, that stay. `sweeps`: relaxed barriers as in `relaxed.relaxed_sssp`.
     """
     spark, low, size, began = b.rows.sparkSession, b.low, b.size, perf_counter()
-    parts = placement.parts if placement else parts or b.graph.num_parts
-    if parts >= NOBODY:
-        raise ValueError(f"packed edges lie in less than {NOBODY} partitions")
+    at = layout or b.layout(parts, placement)
+    parts, placed = at.parts, at.placed
     numbers = dealt_to(parts)
 
     def begin(batches):
@@ -237,7 +286,9 @@ def search(b: Bundles, source: int, parts: int = 0, at_sender: bool = True, plac
             if r["seq"] == 0:
                 if one is not None:
                     yield from (_batch(_STATE, [x]) for x in one.end())
-                one = _Sender(r, numbers, at_sender)
+                one = _Sender(r, numbers, at_sender, sweeps)
+            elif sweeps and one.last is not None:
+                one.held.append(r)
             elif one.last is not None:
                 yield from (_batch(_STATE, [x]) for x in one.send(r))
         if one is not None:
@@ -277,8 +328,7 @@ def search(b: Bundles, source: int, parts: int = 0, at_sender: bool = True, plac
         return stats[-1]
 
     with round_settings(spark, _slots(parts), ROWS_A_BATCH):
-        owners = b.owners(parts, placement)
-        placed, t = b.placed(parts, owners), perf_counter()
+        t = perf_counter()
         state = reliable(placed.where("seq = 0").select("part", "owner").mapInArrow(begin, _STATE))
         row = note(state, t)
         while row["senders"] and len(stats) <= max_rounds:
@@ -289,6 +339,6 @@ def search(b: Bundles, source: int, parts: int = 0, at_sender: bool = True, plac
             old, state = state, reliable(sent.repartition(_slots(parts), "part").mapInArrow(fold, _STATE))
             row = note(state, t)
             forget(old)
-        for df in (placed, owners):
-            forget(df)
+        if layout is None:
+            at.free()
     return RunResult(state.mapInArrow(unpack, "id long, dist long"), len(stats) - 1, stats, seconds=perf_counter() - began)

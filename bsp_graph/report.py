@@ -22,6 +22,7 @@ from .algos import matching as B
 from .algos.relaxed import relaxed_sssp
 from .baselines import chained
 from .engine import placement as P
+from .engine.bundles import bundled, search
 from .engine.checkpoint import CheckpointStore
 from .engine.runner import total
 from .model import PropertyGraph
@@ -67,15 +68,10 @@ def fits(sizes: DataFrame) -> list[dict]:
     return out
 
 
-def report_variants(s: SparkSession, d: str) -> DataFrame:
-    """The same search in variants: seconds, rounds, and messages sent or rows moved."""
-    g, _, _ = held(G.lognormal_graph(s, d, "customer", W.MU, W.SIGMA))
+def _variants_by_rows(g: PropertyGraph, rows: list, note) -> None:
+    """The variants by the round loop, for graphs that are not packed."""
+    g, _, _ = held(g)
     A.sssp_run(g, 0)
-    rows = []
-
-    def note(name, r):
-        rows.append((name, round(r.seconds, 3), r.rounds, sum(x.get("shipped", x["sent"]) for x in r.stats)))
-
     note("combiner", A.sssp_run(g, 0))
     note("no combiner", A.sssp_run(g, 0, at_sender=False))
     note("placed by hash, combined", A.sssp_run(g, 0, placement=P.hashed(g.num_parts)))
@@ -87,6 +83,36 @@ def report_variants(s: SparkSession, d: str) -> DataFrame:
     (_, k, moved), took = M.timed(chained.chained_sssp, g, 0)
     rows.append(("chained stages", round(took, 3), k, moved))
     dropped(g)
+
+
+def report_variants(s: SparkSession, d: str) -> DataFrame:
+    """The same search in variants: seconds, rounds, and messages sent or rows moved."""
+    g, rows = G.lognormal_graph(s, d, "customer", W.MU, W.SIGMA), []
+
+    def note(name, r):
+        rows.append((name, round(r.seconds, 3), r.rounds, sum(x.get("shipped", x["sent"]) for x in r.stats)))
+
+    if packed := bundled(g):
+        # edges are made once; each way to deal them is laid out once
+        plain, placed = packed.layout(), packed.layout(placement=P.hashed(g.num_parts))
+        search(packed, 0, layout=plain)
+        note("combiner", search(packed, 0, layout=plain))
+        note("no combiner", search(packed, 0, layout=plain, at_sender=False))
+        plain.free()
+        note("placed by hash, combined", search(packed, 0, layout=placed))
+        note("placed by hash, not combined", search(packed, 0, layout=placed, at_sender=False))
+        relaxed = search(packed, 0, layout=placed, sweeps=2)
+        placed.free()
+        for n in (1, 4, 12, 48):
+            at = packed.layout(n)
+            note(f"{n} partitions", search(packed, 0, layout=at))
+            at.free()
+        rows.append(("relaxed barriers", round(relaxed.seconds, 3), relaxed.rounds, 0))
+        (_, k, moved), took = M.timed(chained.chained_packed, packed, 0)
+        rows.append(("chained stages", round(took, 3), k, moved))
+        packed.free()
+    else:
+        _variants_by_rows(g, rows, note)
     return s.createDataFrame(rows, "variant string, seconds double, rounds long, moved long")
 
 

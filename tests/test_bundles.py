@@ -76,3 +76,32 @@ def test_partitions_make_the_edges_once(spark, monkeypatch):
     monkeypatch.setattr(A, "sssp_run", lambda *a, **k: pytest.fail("the search goes over rows of edges"))
     rows = [tuple(r) for r in W.w_partitions(spark, DATA).collect()]
     assert len(made) == 1 and [r[0] for r in rows] == [1, 4, 12, 48] and len({r[1:] for r in rows}) == 1
+
+
+def test_relaxed_and_chained(spark, odd):
+    from bsp_graph.algos.relaxed import relaxed_sssp
+    from bsp_graph.baselines import chained
+
+    b = B.bundled(odd)
+    want = sorted(A.sssp(odd, -3).collect())
+    far, exchanges = relaxed_sssp(odd, -3, placement=P.hashed(3))
+    ours = B.search(b, -3, placement=P.hashed(3), sweeps=2)
+    assert sorted(far.collect()) == sorted(ours.vertices.select("id", "dist").collect()) == want and ours.rounds == exchanges
+    # the chained stages of rows make vertices of targets, so only targets that are vertices
+    g = G.lognormal_graph(spark, DATA, "customer", 2.0, 1.0)
+    rows, k, moved = chained.chained_sssp(g, 0)
+    c = B.bundled(g)
+    dist, rounds, packed = chained.chained_packed(c, 0)
+    assert (rounds, packed) == (k, moved) and sorted(dist.collect()) == sorted(rows.select("id", F.col("dist").cast("long")).collect())
+    for x in (b, c):
+        x.free()
+
+
+def test_variants_make_the_edges_once(spark, monkeypatch):
+    from bsp_graph import report
+
+    made, of = [], B.Bundles.__init__
+    monkeypatch.setattr(B.Bundles, "__init__", lambda self, *a: (made.append(1), of(self, *a))[1])
+    monkeypatch.setattr(A, "sssp_run", lambda *a, **k: pytest.fail("the search goes over rows of edges"))
+    rows = {r["variant"]: r for r in report.report_variants(spark, DATA).collect()}
+    assert len(made) == 1 and len(rows) == 10 and rows["combiner"]["moved"] < rows["no combiner"]["moved"] and len({r["rounds"] for n, r in rows.items() if "partitions" in n}) == 1
