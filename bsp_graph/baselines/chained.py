@@ -57,8 +57,9 @@ def chained_packed(b: Bundles, source: int, parts: int = 0) -> tuple[DataFrame,
     Offers of a task are counted one by one and combined before the exchange; a task holds the rows of its partition.
     """
     spark, size, low = b.rows.sparkSession, b.size, b.low
-    layout = b.layout(placement=Placement(parts or b.graph.num_parts, lambda c: F.pmod(c - low, F.lit(parts or b.graph.num_parts)).cast("int")))
-    parts, numbers, folder = layout.parts, dealt_to(layout.parts), _folder(spark)
+    parts = parts or 4 * b.graph.num_parts  # more than cores, as tasks hold their rows
+    layout = b.layout(placement=Placement(parts, lambda c: F.pmod(c - low, F.lit(parts)).cast("int")))
+    numbers, folder = dealt_to(parts), _folder(spark)
 
     def begin(batches):
         for r in _rows(batches):

@@ -69,7 +69,7 @@ def _edges_of(size: np.ndarray, chosen: np.ndarray) -> np.ndarray:
     return np.repeat((np.cumsum(size, dtype=np.int64) - size)[chosen] - np.cumsum(n) + n, n) + np.arange(n.sum())
 
 
-def _bundle(batches: Iterable[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+def _bundle(batches: Iterable[pa.RecordBatch], a_row: int) -> Iterator[pa.RecordBatch]:
     """Packed rows of the edges (k, t, w), those of a source together."""
     held, n = [], 0
 
@@ -85,7 +85,7 @@ def _bundle(batches: Iterable[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         if b.num_rows:
             held.append([c.to_numpy() for c in b.columns])
             n += b.num_rows
-        if n >= EDGES_A_ROW:
+        if n >= a_row:
             yield packed()
             held, n = [], 0
     if n:
@@ -106,7 +106,7 @@ class Layout:
 class Bundles:
     """The edges of a graph whose ids are whole numbers, each once, close to dense; the weights are whole numbers, too."""
 
-    def __init__(self, g: PropertyGraph, low: int, high: int, weight: str | None):
+    def __init__(self, g: PropertyGraph, low: int, high: int, weight: str | None, a_row: int):
         self.graph, self.low, self.size = g, low, high - low + 1
         spark, inside = g.vertices.sparkSession, lambda c: F.col(c).between(low, high)
         w = F.col(weight).cast("long") if weight else F.lit(1).cast("long")
@@ -114,7 +114,7 @@ class Bundles:
         to = F.when(inside("dst") & w.isNotNull(), (F.col("dst") - low).cast("int")).otherwise(-1)
         edges = g.edges.where(inside("src")).select((F.col("src") - low).cast("int").alias("k"), to.alias("t"), F.coalesce(w, F.lit(0)).alias("w"))
         with round_settings(spark, g.num_parts, EDGES_A_BATCH):
-            self.rows = reliable(edges.mapInArrow(_bundle, _BUNDLE))
+            self.rows = reliable(edges.mapInArrow(lambda batches: _bundle(batches, a_row), _BUNDLE))
 
     def owners(self, parts: int, placement: Placement | None) -> DataFrame:
         """One row: the partition of each vertex by its number; by the hash that deals rows without a placement."""
@@ -171,7 +171,7 @@ class Bundles:
         forget(self.rows)
 
 
-def bundled(g: PropertyGraph, weight: str | None = "w") -> Bundles | None:
+def bundled(g: PropertyGraph, weight: str | None = "w", a_row: int = 0) -> Bundles | None:
     """The packed edges of a graph, or None where its ids or weights do not allow it."""
     whole = ("bigint", "int", "smallint", "tinyint")
     if any(dict(df.dtypes)[c] not in whole for df, c in ((g.vertices, "id"), (g.edges, "src"), (g.edges, "dst"), *([(g.edges, weight)] if weight else []))):
@@ -179,7 +179,7 @@ def bundled(g: PropertyGraph, weight: str | None = "w") -> Bundles | None:
     low, high, n, different = g.vertices.agg(F.min("id"), F.max("id"), F.count(F.lit(1)), F.count_distinct("id")).first()
     if low is None or n != different or high - low >= min(SPREAD * n, (1 << 31) - 1):
         return None
-    return Bundles(g, low, high, weight)
+    return Bundles(g, low, high, weight, a_row or EDGES_A_ROW)
 
 
 class _Sender:

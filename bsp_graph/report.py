@@ -92,7 +92,7 @@ def report_variants(s: SparkSession, d: str) -> DataFrame:
     def note(name, r):
         rows.append((name, round(r.seconds, 3), r.rounds, sum(x.get("shipped", x["sent"]) for x in r.stats)))
 
-    if packed := bundled(g):
+    if packed := bundled(g, a_row=250_000):  # short rows, as tasks of the chained stages hold them
         # edges are made once; each way to deal them is laid out once
         plain, placed = packed.layout(), packed.layout(placement=P.hashed(g.num_parts))
         search(packed, 0, layout=plain)
